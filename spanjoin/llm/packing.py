@@ -54,10 +54,9 @@ def _tokenised(vocabulary: str):
         pieces = WordPieces(vocabulary)
         end = np.array([END_ID], pieces.id_type).tobytes()
         for whole in batches:
-            for at in range(0, whole.num_rows, 500):
-                batch = whole.slice(at, 500)
-                texts = [t or "" for t in batch.column(2).to_pylist()]
-                ids = [pieces.ids(t) + end for t in texts]
+            for at in range(0, whole.num_rows, 300):
+                batch = whole.slice(at, 300)
+                ids = [x + end for x in pieces.ids([t or "" for t in batch.column(2).to_pylist()])]
                 counts = pa.array([len(x) // pieces.id_type.itemsize for x in ids], pa.int64())
                 yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), counts, pa.array(ids, pa.binary())], names=["doc_id", "source", "tokens", "ids"])
 

@@ -4,8 +4,14 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
+from spanjoin.llm.decontaminate import contaminated_pairs
+from spanjoin.llm.language_id import identify
+from spanjoin.llm.line_dedup import line_classes
 from spanjoin.llm.packing import pack
+from spanjoin.llm.pairwise_quality import rank_quality
+from spanjoin.llm.quality_rules import judge_quality
 from spanjoin.llm.sharding import shard_documents
+from spanjoin.llm.simhash import simhash_classes
 from spanjoin.llm.tokens import count_tokens
 from spanjoin.llm.url_filter import judge_urls
 
@@ -30,7 +36,37 @@ def op4_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(_table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_url_filter, op2_sharding, op3_token_counts, op4_packing)}
+def op5_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return simhash_classes(_table(spark, sf_dir, "documents"))
+
+
+def op6_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return judge_quality(_table(spark, sf_dir, "documents"))
+
+
+def op7_pairwise_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return rank_quality(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
+
+
+def op8_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_classes(_table(spark, sf_dir, "documents"))
+
+
+def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return identify(_table(spark, sf_dir, "documents"))
+
+
+def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return contaminated_pairs(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"))
+
+
+QUERIES = {
+    f.__name__: f
+    for f in (
+        op1_url_filter, op2_sharding, op3_token_counts, op4_packing, op5_simhash, op6_quality_rules, op7_pairwise_quality, op8_line_dedup, op9_language_id,
+        op10_decontamination,
+    )
+}
 
 ORACLE_SQL = {
     "op1_url_filter": r"""

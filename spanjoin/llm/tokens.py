@@ -20,7 +20,9 @@ VOCABULARY = "word_bpe_49k.json"
 #: Characters of a text that are cut into pre-tokens at once; cuts fall on white space.
 SEGMENT_CHARS = 1 << 20
 #: Entries of a worker's memo before it starts anew.
-MEMO_ENTRIES = 400_000
+MEMO_ENTRIES = 250_000
+#: Pre-tokens that the library gets in one line.
+_LINE_WORDS = 1000
 
 
 def vocabulary_path(name: str) -> str:
@@ -84,30 +86,30 @@ class WordPieces:
         # A capital sigma is lowered on its own by the library; str.lower() would look at its neighbours.
         return self._cut(unicodedata.normalize("NFC", text).replace("Σ", "σ").lower())
 
-    def learn(self, words) -> None:
-        """Put the pieces of ``words`` into the memo."""
-        new = [w for w in words if w not in self.memo]
-        for encoded, word in zip(self.library.encode_batch(new, add_special_tokens=False), new, strict=True):
-            self.memo[word] = np.array(encoded.ids, self.id_type).tobytes()
-
-    def ids(self, text: str) -> bytes:
-        """Ids of a whole text as packed little-endian integers of ``id_type``."""
-        out = []
-        for words in self.pretokens(text):
-            if len(self.memo) > MEMO_ENTRIES:
-                self.memo.clear()
-            try:
-                out.append(b"".join(map(self.memo.__getitem__, words)))
-            except KeyError:
-                self.learn(set(words))
-                out.append(b"".join(map(self.memo.__getitem__, words)))
-        return b"".join(out)
-
-    def prepare(self, texts: list[str]) -> None:
-        """Learn the pre-tokens of many short texts in one call of the library."""
+    def pieces_of(self, words: list[str]) -> Iterator[tuple[str, np.ndarray]]:
+        """Each of the given pre-tokens with its ids; the library sees many in one line, which costs less."""
+        plain = [w for w in words if w not in self.special]
+        yield from ((w, np.array([self.special[w]], self.id_type)) for w in words if w in self.special)
+        for at in range(0, len(plain), _LINE_WORDS):
+            line = plain[at : at + _LINE_WORDS]
+            encoded = self.library.encode_batch([" ".join(line)], add_special_tokens=False)[0]
+            ids, owner = np.array(encoded.ids, self.id_type), np.array(encoded.word_ids, np.int64)
+            cuts = np.searchsorted(owner, np.arange(len(line) + 1))
+            if len(owner) and owner[-1] == len(line) - 1 and (np.diff(cuts) > 0).all():
+                yield from ((w, ids[a:b]) for w, a, b in zip(line, cuts[:-1].tolist(), cuts[1:].tolist(), strict=True))
+            else:  # a pre-token that falls apart or away when it is cut again
+                alone = self.library.encode_batch(line, add_special_tokens=False)
+                yield from ((w, np.array(e.ids, self.id_type)) for w, e in zip(line, alone, strict=True))
+
+    def ids(self, texts: list[str]) -> list[bytes]:
+        """Ids of whole texts as packed little-endian integers of ``id_type``."""
         if len(self.memo) > MEMO_ENTRIES:
             self.memo.clear()
-        self.learn(set(itertools.chain.from_iterable(w for t in texts for w in self.pretokens(t))) - self.memo.keys())
+        cut = [[*self.pretokens(t)] for t in texts]
+        new = set().union(*itertools.chain.from_iterable(cut)) - self.memo.keys()
+        self.memo.update((w, i.tobytes()) for w, i in self.pieces_of([*new]))
+        of = self.memo.__getitem__
+        return [b"".join(map(of, itertools.chain.from_iterable(parts))) for parts in cut]
 
 
 def _pack(numbers: np.ndarray) -> bytes:
@@ -195,7 +197,7 @@ def _count_slices(vocabulary: str):
                 if len(known) > MEMO_ENTRIES:
                     known.clear()
                 new = [w for w in words if w not in known]
-                known.update(zip(new, map(len, pieces.library.encode_batch(new, add_special_tokens=False)), strict=True))
+                known.update((w, len(i)) for w, i in pieces.pieces_of(new))
                 counts.append(np.fromiter(map(known.__getitem__, words), "<u4", len(words)))
             packed = pa.array([_pack(c) for c in counts], pa.binary())
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), packed, pa.array([len(c) for c in counts], pa.int32())], names=["chunk", "bucket", "counts", "words"])
