@@ -127,5 +127,7 @@ def keep_quality(docs: DataFrame) -> DataFrame:
     columns = docs.columns
     boxed = docs.select(F.struct("*").alias("_row"), "lang", "source", "text")
     limits = fences(with_cheap_metrics(boxed.drop("_row")))
-    kept = with_verdict(with_repeats(with_cheap_metrics(boxed)), limits).where("kept")
+    # A row number keeps the optimizer from moving the filter below, into copies of the expressions that it rests on.
+    counted = with_repeats(with_cheap_metrics(boxed)).withColumn("_at", F.monotonically_increasing_id())
+    kept = with_verdict(counted, limits).where("kept AND _at >= 0")
     return kept.select(*(F.col("_row").getField(c).alias(c) for c in columns))
