@@ -11,7 +11,7 @@ from spanjoin.plans.durable import written
 GAP = r"[\x20\x09-\x0D]+"
 WINDOW_WORDS = 8
 #: Metric to slack: a fence never lies nearer to the upper quartile than this.
-FENCES = {"symbol_share": 0.03, "shout_share": 0.15, "dup_line_share": 0.3, "word_length": 3.0}
+FENCES = {"symbol_share": 0.03, "shout_share": 0.15, "dup_line_share": 0.5, "word_length": 3.0}
 SPREADS = 6.0
 SKETCH_K = 400
 #: Rows that a group's own sketch needs; smaller groups use the merged sketch of their language, or of all.
