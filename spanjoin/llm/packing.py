@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from spanjoin.llm.tokens import VOCABULARY, WordPieces
+from spanjoin.llm.tokens import VOCABULARY, word_pieces
 from spanjoin.plans.durable import written
 
 END_ID = 2
@@ -51,7 +51,7 @@ def round_robin(queue: np.ndarray, tokens: np.ndarray, share: np.ndarray, defici
 
 def _tokenised(vocabulary: str):
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        pieces = WordPieces(vocabulary)
+        pieces = word_pieces(vocabulary)
         end = np.array([END_ID], pieces.id_type).tobytes()
         for whole in batches:
             for at in range(0, whole.num_rows, 300):

@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
+import functools
 import itertools
 import json
 import os
+import re
 import unicodedata
 from collections.abc import Iterator
 
@@ -20,9 +22,11 @@ VOCABULARY = "word_bpe_49k.json"
 #: Characters of a text that are cut into pre-tokens at once; cuts fall on white space.
 SEGMENT_CHARS = 1 << 20
 #: Entries of a worker's memo before it starts anew.
-MEMO_ENTRIES = 250_000
+MEMO_ENTRIES = 300_000
 #: Pre-tokens that the library gets in one line.
 _LINE_WORDS = 1000
+#: Separators that str.split() takes for white space and the vocabulary does not.
+_SEPARATORS = re.compile("[\x1c-\x1f]")
 
 
 def vocabulary_path(name: str) -> str:
@@ -60,7 +64,7 @@ class WordPieces:
     def __init__(self, vocabulary: str = VOCABULARY):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         import regex
-        from tokenizers import Tokenizer
+        from tokenizers import Tokenizer, pre_tokenizers
 
         path = vocabulary_path(vocabulary)
         self.library = Tokenizer.from_file(path)
@@ -71,45 +75,84 @@ class WordPieces:
         self._special = regex.compile("(" + "|".join(map(regex.escape, sorted(self.special, key=len, reverse=True))) + ")")
         self._marks = tuple(self.special)
         self.id_type = np.dtype("<u2" if self.library.get_vocab_size() <= 1 << 16 else "<u4")
-        self.memo: dict[str, bytes] = {}
+        # The model alone, for pre-tokens that are normal and cut already.
+        self._model = Tokenizer.from_file(path)
+        self._model.normalizer = None
+        self._model.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
+        suffix = self.library.model.end_of_word_suffix
+        self._ends = np.zeros(self.library.get_vocab_size(), bool)
+        self._ends[[i for t, i in self.library.get_vocab().items() if suffix and t.endswith(suffix)]] = True
+        self._fresh = {m: np.array([i], self.id_type).tobytes() for m, i in self.special.items()}
+        self.memo: dict[str, bytes] = dict(self._fresh)
+
+    def _normal(self, text: str) -> str:
+        # A capital sigma is lowered on its own by the library; str.lower() would look at its neighbours.
+        return unicodedata.normalize("NFC", text).replace("Σ", "σ").lower()
 
-    def pretokens(self, text: str) -> Iterator[list[str]]:
-        """Pre-tokens segment by segment; a special token's string is one of them."""
+    def _parts(self, text: str) -> Iterator[tuple[str, bool]]:
+        """Segments of a text, and whether each is the string of a special token."""
         for part in segments(text):
             if any(m in part for m in self._marks):
-                for piece in self._special.split(part):
-                    yield [piece] if piece in self.special else self._plain(piece)
+                yield from ((p, p in self.special) for p in self._special.split(part))
             else:
-                yield self._plain(part)
+                yield part, False
 
-    def _plain(self, text: str) -> list[str]:
-        # A capital sigma is lowered on its own by the library; str.lower() would look at its neighbours.
-        return self._cut(unicodedata.normalize("NFC", text).replace("Σ", "σ").lower())
-
-    def pieces_of(self, words: list[str]) -> Iterator[tuple[str, np.ndarray]]:
-        """Each of the given pre-tokens with its ids; the library sees many in one line, which costs less."""
-        plain = [w for w in words if w not in self.special]
-        yield from ((w, np.array([self.special[w]], self.id_type)) for w in words if w in self.special)
-        for at in range(0, len(plain), _LINE_WORDS):
-            line = plain[at : at + _LINE_WORDS]
-            encoded = self.library.encode_batch([" ".join(line)], add_special_tokens=False)[0]
-            ids, owner = np.array(encoded.ids, self.id_type), np.array(encoded.word_ids, np.int64)
-            cuts = np.searchsorted(owner, np.arange(len(line) + 1))
-            if len(owner) and owner[-1] == len(line) - 1 and (np.diff(cuts) > 0).all():
-                yield from ((w, ids[a:b]) for w, a, b in zip(line, cuts[:-1].tolist(), cuts[1:].tolist(), strict=True))
-            else:  # a pre-token that falls apart or away when it is cut again
+    def pretokens(self, text: str) -> Iterator[list[str]]:
+        """Pre-tokens segment by segment; a special token's string is one of them."""
+        for part, special in self._parts(text):
+            yield [part] if special else self._cut(self._normal(part))
+
+    def _stretches(self, text: str) -> Iterator[list[str]]:
+        """Stretches between white space, which no pre-token crosses."""
+        for part, special in self._parts(text):
+            plain = self._normal(part) if not special else part
+            yield [part] if special else self._cut(plain) if _SEPARATORS.search(plain) else plain.split()
+
+    def pieces_of(self, words: list[str]) -> list[bytes]:
+        """The packed ids of each of the given pre-tokens; the library sees many in one line, which costs less."""
+        out: list[bytes] = []
+        width = self.id_type.itemsize
+        for at in range(0, len(words), _LINE_WORDS):
+            line = words[at : at + _LINE_WORDS]
+            ids = np.array(self._model.encode_batch_fast([" ".join(line)], add_special_tokens=False)[0].ids, self.id_type)
+            ends = (width * (np.flatnonzero(self._ends[ids]) + 1)).tolist()
+            if len(ends) == len(line) and not any(map(self.special.__contains__, line)):
+                data = ids.tobytes()
+                out += [data[a:b] for a, b in zip([0, *ends], ends, strict=False)]
+            else:  # special tokens, and vocabularies that do not mark the last piece of a word
                 alone = self.library.encode_batch(line, add_special_tokens=False)
-                yield from ((w, np.array(e.ids, self.id_type)) for w, e in zip(line, alone, strict=True))
+                out += [np.array(e.ids, self.id_type).tobytes() for e in alone]
+        return out
+
+    def learn(self, words) -> None:
+        new = [*words]
+        self.memo.update(zip(new, self.pieces_of(new), strict=True))
 
     def ids(self, texts: list[str]) -> list[bytes]:
-        """Ids of whole texts as packed little-endian integers of ``id_type``."""
+        """Ids of whole texts as packed little-endian integers of ``id_type``.
+
+        Most stretches between white space are pre-tokens that the memo knows; the pattern that cuts
+        pre-tokens runs over the others only, once for each in a call.
+        """
         if len(self.memo) > MEMO_ENTRIES:
-            self.memo.clear()
-        cut = [[*self.pretokens(t)] for t in texts]
-        new = set().union(*itertools.chain.from_iterable(cut)) - self.memo.keys()
-        self.memo.update((w, i.tobytes()) for w, i in self.pieces_of([*new]))
-        of = self.memo.__getitem__
-        return [b"".join(map(of, itertools.chain.from_iterable(parts))) for parts in cut]
+            self.memo = dict(self._fresh)
+        cut = [[*self._stretches(t)] for t in texts]
+        known = self.memo
+        new = set().union(*itertools.chain.from_iterable(cut)) - known.keys()
+        mixed = {x: self._cut(x) for x in new if not x.isalpha()}
+        self.learn(new.difference(mixed).union(*mixed.values()) - known.keys())
+        compound = {x: b"".join([known[w] for w in words]) for x, words in mixed.items() if len(words) != 1}
+        known |= compound
+        out = [b"".join(map(known.__getitem__, itertools.chain.from_iterable(parts))) for parts in cut]
+        for x in compound:
+            del known[x]
+        return out
+
+
+@functools.lru_cache(maxsize=1)
+def word_pieces(vocabulary: str) -> WordPieces:
+    """One for each worker process: its memo serves the tasks that follow."""
+    return WordPieces(vocabulary)
 
 
 def _pack(numbers: np.ndarray) -> bytes:
@@ -129,7 +172,7 @@ def _frequency_chunks(vocabulary: str, chunk_bytes: int, buckets: int):
     """Kernel: documents in, a row for each chunk of documents out, with its vocabulary and term frequencies."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        pieces, serial = WordPieces(vocabulary), itertools.count(TaskContext.get().partitionId() << 33)
+        pieces, serial = word_pieces(vocabulary), itertools.count(TaskContext.get().partitionId() << 33)
         numbers: dict[str, int] = {}
         ids, sizes, held, rows = [], [], [], 0
 
@@ -189,7 +232,7 @@ def _count_slices(vocabulary: str):
     """Kernel: vocabulary slices in, the piece count of each of their pre-tokens out."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        pieces, known = WordPieces(vocabulary), {}
+        pieces, known = word_pieces(vocabulary), {}
         for batch in batches:
             counts = []
             for data in batch.column(2).to_pylist():
@@ -197,7 +240,7 @@ def _count_slices(vocabulary: str):
                 if len(known) > MEMO_ENTRIES:
                     known.clear()
                 new = [w for w in words if w not in known]
-                known.update((w, len(i)) for w, i in pieces.pieces_of(new))
+                known.update(zip(new, (len(i) // pieces.id_type.itemsize for i in pieces.pieces_of(new)), strict=True))
                 counts.append(np.fromiter(map(known.__getitem__, words), "<u4", len(words)))
             packed = pa.array([_pack(c) for c in counts], pa.binary())
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), packed, pa.array([len(c) for c in counts], pa.int32())], names=["chunk", "bucket", "counts", "words"])
