@@ -6,7 +6,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from spanjoin.llm.codepoints import char_shingles, chunks, mix
@@ -15,7 +15,7 @@ from spanjoin.plans.durable import written
 
 WIDTH = 9
 JACCARD = 0.8
-BANDS, ROWS = 16, 8
+BANDS, ROWS = 12, 6
 #: Members of a candidate group that one task compares; larger groups are cut into tiles of two blocks.
 BLOCK_LINES = 2048
 _BINS = BANDS * ROWS
@@ -87,15 +87,19 @@ def _distinct_lines(texts: pa.Array) -> dict[bytes, str]:
     return {_digest(x): x for t in texts for x in (t.as_py() or "").split("\n") if x and not x.isspace()}
 
 
+def _key(digest: bytes) -> int:
+    """Signed 64-bit start of a line's hash: short to move; two lines that share it are both candidates, no more."""
+    return int.from_bytes(digest[:8], "little", signed=True)
+
+
 def _band(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Band keys of the lines of a batch, once for equal lines."""
     for batch in batches:
         lines = _distinct_lines(batch.column(0))
-        hashes, texts = list(lines), list(lines.values())
+        hashes, texts = np.frombuffer(b"".join(lines), "<i8")[::2], list(lines.values())
         for a, b in chunks(texts):
             keys = band_keys(signatures(texts[a:b])).view(np.int64)
-            owner = pa.array(np.repeat(np.arange(a, b), BANDS))
-            yield pa.RecordBatch.from_arrays([pa.array(keys.ravel()), pa.array(hashes, pa.binary()).take(owner)], names=["band", "line"])
+            yield pa.RecordBatch.from_arrays([pa.array(keys.ravel()), pa.array(np.repeat(hashes[a:b], BANDS))], names=["band", "key"])
 
 
 def _runs(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[pa.Table, np.ndarray]]:
@@ -125,21 +129,24 @@ def _starts(parts: list[pa.RecordBatch]) -> tuple[pa.Table, np.ndarray]:
 
 
 def _groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows sorted by band and line in; the distinct lines of each band key that has two or more out.
+    """Rows sorted by band in; the distinct lines of each band key that has two or more out.
 
     The group is named by a hash of its members, so that the bands that two lines share name one group.
     """
-    from xxhash import xxh3_64_intdigest
-
-    for table, starts in _runs(batches):
-        names, lines = [], []
-        column = table.column(1)
-        for a, b in zip(starts[:-1][np.diff(starts) > 1], starts[1:][np.diff(starts) > 1], strict=True):
-            members = sorted(set(column.slice(a, b - a).to_pylist()))
-            if len(members) > 1:
-                names += [xxh3_64_intdigest(b"".join(members)) - (1 << 63)] * len(members)
-                lines += members
-        yield pa.RecordBatch.from_arrays([pa.array(names, pa.int64()), pa.array(lines, pa.binary())], names=["group", "line"])
+    for table, _ in _runs(batches):
+        bands, keys = (table.column(n).to_numpy() for n in ("band", "key"))
+        order = np.lexsort((keys, bands))
+        bands, keys = bands[order], keys[order]
+        first = np.ones(len(bands), bool)
+        first[1:] = (bands[1:] != bands[:-1]) | (keys[1:] != keys[:-1])
+        bands, keys = bands[first], keys[first]
+        starts = np.flatnonzero(np.concatenate([[True], bands[1:] != bands[:-1]]))
+        size = np.diff(starts, append=len(bands))
+        names = mix(np.add.reduceat(mix(keys.view(np.uint64)), starts) + size.astype(np.uint64))
+        many = np.repeat(size > 1, size)
+        group, line = np.repeat(names, size)[many].view(np.int64), keys[many]
+        once = np.unique(np.stack([group, line]), axis=1)
+        yield pa.RecordBatch.from_arrays([pa.array(once[0]), pa.array(once[1])], names=["group", "key"])
 
 
 def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -177,42 +184,42 @@ def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array(left, pa.binary()), pa.array(right, pa.binary())], names=["a", "b"])
 
 
-def _bit(line: Column, bits: int) -> Column:
-    return F.conv(F.hex(F.substring(line, 1, 4)), 16, 10).cast("long").bitwiseAND(F.lit((1 << bits) - 1))
-
-
-def _texts_of(docs: DataFrame, lines: DataFrame) -> DataFrame:
-    """``line, text`` for the wanted lines and a few more: a bitmap of bounded size spares the others the shuffle."""
-    bits = int(np.clip(int(16 * lines.count()).bit_length(), *_MAP_BITS))
-    at = _bit(F.col("line"), bits) + 1
-    parts = lines.groupBy(F.bitmap_bucket_number(at).alias("k")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(at)).alias("map")).collect()
+def _texts_of(docs: DataFrame, keys: DataFrame) -> DataFrame:
+    """``key, line, text`` for the wanted lines and a few more: a bitmap of bounded size spares the others the shuffle."""
+    bits = int(np.clip(int(16 * keys.count()).bit_length(), *_MAP_BITS))
+    mask = (1 << bits) - 1
+    at = F.col("key").bitwiseAND(F.lit(mask)) + 1
+    parts = keys.groupBy(F.bitmap_bucket_number(at).alias("k")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(at)).alias("map")).collect()
     wanted = np.zeros((1 << bits) // 8, np.uint8)
     for part in parts:
         wanted[(part["k"] - 1) * 4096 : part["k"] * 4096] = np.frombuffer(part["map"], np.uint8)
-    shared = docs.sparkSession.sparkContext.broadcast(wanted.tobytes())
-    mask = (1 << bits) - 1
+    shared = docs.sparkSession.sparkContext.broadcast(wanted)
 
     def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = shared.value
         for batch in batches:
-            found = {h: x for h, x in _distinct_lines(batch.column(0)).items() if known[(p := int.from_bytes(h[:4], "big") & mask) >> 3] >> (p & 7) & 1}
-            yield pa.RecordBatch.from_arrays([pa.array(list(found), pa.binary()), pa.array(list(found.values()), pa.string())], names=["line", "text"])
+            lines = _distinct_lines(batch.column(0))
+            keys = np.frombuffer(b"".join(lines), "<i8")[::2]
+            place = keys & mask
+            hit = np.flatnonzero(known[place >> 3] >> (place & 7).astype(np.uint8) & 1)
+            hashes, texts = pa.array(list(lines), pa.binary()), pa.array(list(lines.values()), pa.string())
+            yield pa.RecordBatch.from_arrays([pa.array(keys[hit]), hashes.take(pa.array(hit)), texts.take(pa.array(hit))], names=["key", "line", "text"])
 
-    return docs.select("text").mapInArrow(pick, "line binary, text string").dropDuplicates(["line"])
+    return docs.select("text").mapInArrow(pick, "key long, line binary, text string").dropDuplicates(["key", "line"])
 
 
 def _alike(docs: DataFrame) -> DataFrame:
     """Verified links ``a, b`` between distinct lines."""
-    bands = docs.select("text").mapInArrow(_band, "band long, line binary")
-    met = bands.repartition("band").sortWithinPartitions("band", "line").mapInArrow(_groups, "group long, line binary")
-    groups = written(met.dropDuplicates(["group", "line"]), "line-groups")
+    bands = docs.select("text").mapInArrow(_band, "band long, key long")
+    met = bands.repartition("band").sortWithinPartitions("band").mapInArrow(_groups, "group long, key long")
+    groups = written(met.dropDuplicates(["group", "key"]), "line-groups")
     sizes = groups.groupBy("group").agg(F.ceil(F.count("*") / BLOCK_LINES).cast("int").alias("blocks"))
-    mine = F.pmod(F.xxhash64("line"), F.col("blocks")).cast("int")
+    mine = F.pmod(F.xxhash64("key"), F.col("blocks")).cast("int")
     others = F.sequence(F.lit(0), F.col("blocks") - 1)
     tiles = F.transform(others, lambda j: F.xxhash64("group", F.least(mine, j), F.greatest(mine, j)))
-    dealt = groups.join(sizes, "group").select("line", F.explode(tiles).alias("tile"))
-    texts = _texts_of(docs, groups.select("line").distinct())
-    full = dealt.join(texts, "line").select("tile", "line", "text")
+    dealt = groups.join(sizes, "group").select("key", F.explode(tiles).alias("tile"))
+    texts = _texts_of(docs, groups.select("key").distinct())
+    full = dealt.join(texts, "key").select("tile", "line", "text")
     return full.repartition("tile").sortWithinPartitions("tile").mapInArrow(_verify, "a binary, b binary")
 
 
