@@ -250,8 +250,8 @@ def _count_slices(vocabulary: str):
 
 def _document_sums(left: pa.Table, right: pa.Table) -> pa.Table:
     """Cogroup of a chunk: its frequencies and the piece counts of its vocabulary give its documents' sums."""
-    order = np.argsort(right["bucket"].to_numpy()) if right.num_rows else np.zeros(0, np.int64)
-    data, sizes = right["counts"].to_pylist(), right["words"].to_pylist()
+    order = np.argsort(right["bucket"].to_numpy()) if right.num_rows and right.num_columns else np.zeros(0, np.int64)
+    data, sizes = (right[n].to_pylist() if right.num_rows and right.num_columns else [] for n in ("counts", "words"))
     count = np.concatenate([_unpack(data[i], sizes[i]) for i in order]) if len(order) else np.zeros(0, np.uint32)
     out = []
     for row in left.to_pylist():
