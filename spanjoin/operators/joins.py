@@ -55,8 +55,11 @@ def brute(outer: DataFrame, inner: DataFrame, relation: Relation = INSIDE) -> Da
 # --- the multi-predicate merge -------------------------------------------------------------------
 
 
-def _columns(table: pa.Table) -> dict[str, np.ndarray]:
-    return {n: table[n].to_numpy(zero_copy_only=False) for n in table.column_names}
+def _columns(table: pa.Table, side: tuple[str, ...]) -> dict[str, np.ndarray]:
+    """Arrays by name; a cogroup without rows on one side brings no columns there."""
+    if not table.num_rows:
+        return {n: np.zeros(0, object if n.endswith("term") else np.int64) for n in side}
+    return {n: table[n].to_numpy(zero_copy_only=False) for n in side}
 
 
 def _reach(o: dict[str, np.ndarray], relation: Relation) -> tuple[np.ndarray, np.ndarray]:
@@ -83,7 +86,8 @@ class _Lists:
     """Both lists of a bucket in (document, position) order, positions made comparable over documents."""
 
     def __init__(self, outer: pa.Table, inner: pa.Table, relation: Relation):
-        self.o, self.i = _columns(outer), _columns(inner)
+        self.o, self.i = _columns(outer, RESULT[:5]), _columns(inner, ("i_doc", *RESULT[5:]))
+        self.i = {"doc_id": self.i.pop("i_doc"), **self.i}
         by_outer, by_inner = (np.lexsort((x[p], x["doc_id"])) for x, p in ((self.o, "o_start"), (self.i, "i_pos")))
         self.o, self.i = ({n: v[order] for n, v in x.items()} for x, order in ((self.o, by_outer), (self.i, by_inner)))
         docs = np.unique(np.concatenate([self.o["doc_id"], self.i["doc_id"]]))
@@ -107,7 +111,7 @@ class _Lists:
         return at[keep], to[keep]
 
     def rows(self, at: np.ndarray, to: np.ndarray) -> pa.Table:
-        taken = {n: v[at] for n, v in self.o.items() if n in RESULT} | {n: v[to] for n, v in self.i.items() if n in RESULT and n != "doc_id"}
+        taken = {n: v[at] for n, v in self.o.items()} | {n: v[to] for n, v in self.i.items() if n != "doc_id"}
         kinds = {"outer_term": pa.string(), "inner_term": pa.string(), "o_depth": pa.int32(), "i_depth": pa.int32()}
         return pa.table({n: pa.array(taken[n], kinds.get(n, pa.int64())) for n in RESULT})
 
@@ -153,11 +157,12 @@ def _walk_words(lists: _Lists) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _bucketed(outer: DataFrame, inner: DataFrame, buckets: int | None):
-    o, i = as_outer(outer), as_inner(inner)
+    # Both lists may come from one table; a new name keeps their document columns apart.
+    o, i = as_outer(outer), as_inner(inner).withColumnRenamed("doc_id", "i_doc")
     if buckets is None:
         buckets = 4 * int(outer.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    bucket = F.pmod(F.xxhash64("doc_id"), F.lit(buckets)).alias("bucket")
-    return o.select("*", bucket).groupBy("bucket").cogroup(i.select("*", bucket).groupBy("bucket"))
+    bucket = lambda doc: F.pmod(F.xxhash64(doc), F.lit(buckets)).alias("bucket")
+    return o.select("*", bucket("doc_id")).groupBy("bucket").cogroup(i.select("*", bucket("i_doc")).groupBy("bucket"))
 
 
 def multi_merge(outer: DataFrame, inner: DataFrame, relation: Relation = INSIDE, mode: str = "vector", side: str = "elements", buckets: int | None = None) -> DataFrame:
@@ -270,7 +275,8 @@ def seek_loop(outer: DataFrame, inner: DataFrame, relation: Relation = INSIDE) -
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             if batch.num_rows:
-                lists = _Lists(shared.value, pa.Table.from_batches([batch]), relation)
+                table = pa.Table.from_batches([batch])
+                lists = _Lists(shared.value, table.rename_columns(["i_doc", *table.column_names[1:]]), relation)
                 yield from lists.rows(*lists.pairs(relation)).to_batches()
 
     return pruned.mapInArrow(kernel, _SCHEMA)
@@ -353,18 +359,17 @@ def dyadic(outer: DataFrame, inner: DataFrame, relation: Relation = INSIDE) -> D
     scales = F.sequence(F.lit(0), F.lit(_CELL_BITS))
 
     def cells(s):
-        size = F.shiftleft(F.lit(1).cast("long"), s)
+        size = F.call_function("shiftleft", F.lit(1).cast("long"), s)
         up, down = F.ceil(F.col("_a") / size), F.floor(F.col("_b") / size)
         nonempty = up < down
         left = F.when(nonempty & (up % 2 == 1), F.struct(s.alias("s"), up.alias("c")))
         right = F.when(nonempty & (down % 2 == 1), F.struct(s.alias("s"), (down - 1).alias("c")))
-        # An odd border cell belongs to this size; where the borders have no common larger cell both are cut here.
-        return F.array_distinct(F.array_compact(F.array(left, right)))
+        return F.array_compact(F.array(left, right))  # a border that is not on the next larger grid ends here
 
     cut = o.withColumn("_cell", F.explode(F.flatten(F.transform(scales, cells))))
     outer_cells = cut.select("doc_id", "outer_term", "o_start", "o_end", "o_depth", F.col("_cell.s").alias("_s"), F.col("_cell.c").alias("_c"))
     used = [r[0] for r in outer_cells.select("_s").distinct().orderBy("_s").collect()]  # at most 41 sizes
-    i = as_inner(inner).withColumn("_s", F.explode(F.lit(used).cast("array<int>"))).withColumn("_c", F.floor(F.col("i_pos") / F.shiftleft(F.lit(1).cast("long"), F.col("_s"))))
+    i = as_inner(inner).withColumn("_s", F.explode(F.lit(used).cast("array<int>"))).withColumn("_c", F.floor(F.col("i_pos") / F.call_function("shiftleft", F.lit(1).cast("long"), F.col("_s"))))
     return outer_cells.join(i, ["doc_id", "_s", "_c"]).where(relation.condition()).select(*RESULT)
 
 
