@@ -1,4 +1,385 @@
-"""Registered queries over the given tables."""
+"""Registered queries over the given tables, each with its DuckDB twin where SQL can express it."""
 
-QUERIES: dict = {}
-ORACLE_SQL: dict = {}
+from __future__ import annotations
+
+from collections.abc import Callable
+from functools import partial
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from spanjoin import oracle as sql
+from spanjoin.measure import counters
+from spanjoin.operators import engines, layouts, search
+from spanjoin.operators.encode import Index, count_words_only
+from spanjoin.operators.joins import ALGORITHMS, brute, count_by_prefix, holds, layered_asof, merge_counters, multi_merge
+from spanjoin.operators.relations import CHILD, EXACT, INSIDE, Relation, contained_in, exact_join, exact_phrase, near, near_by_cells, phrase, root, same_content, translate
+from spanjoin.path.execute import path_query, regular_by_iteration
+from spanjoin.workloads import SIMPLE, corpus, rarest_word, table
+
+Query = Callable[[SparkSession, str], DataFrame]
+QUERIES: dict[str, Query] = {}
+ORACLE_SQL: dict[str, str] = {}
+
+_LAYERS = {"sections": None}
+
+
+def register(name: str, query: Query, oracle: str | None = None) -> None:
+    if name in QUERIES:
+        raise ValueError(f"two queries named {name}")
+    QUERIES[name] = query
+    if oracle:
+        ORACLE_SQL[name] = oracle
+
+
+def over(name: str, build: Callable[[Index], DataFrame]) -> Query:
+    return lambda spark, sf_dir: build(corpus(spark, sf_dir, name))
+
+
+def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
+    index = corpus(spark, sf_dir, "prose")
+    return layered_asof(index.element("sent"), index.word("the"), layers=1)
+
+
+# --- encoders, layouts, statistics ---------------------------------------------------------------
+
+for _c in ("prose", "prose_meta", "sections", "chat", "catalog", "sessions", "trade_order", "trade_customer", "trade_nation"):
+    register(f"enc_{_c}_elements", over(_c, lambda x: x.elements), f"{sql.CORPUS[_c]} {sql.ELEMENTS}")
+    register(f"enc_{_c}_words", over(_c, lambda x: x.words), f"{sql.CORPUS[_c]} {sql.WORDS}")
+
+_PROSE = sql.CORPUS["prose"]
+register(
+    "enc_words_numbering", over("prose", lambda x: count_words_only(x).words),
+    f"{_PROSE} SELECT term, doc_id, row_number() OVER (PARTITION BY doc_id ORDER BY pos) AS pos, CAST(depth AS INT) AS depth FROM t",
+)
+register(
+    "enc_words_numbering_elements", over("chat", lambda x: count_words_only(x).elements),
+    f"""{sql.CORPUS["chat"]} SELECT e.term, e.doc_id, CAST(count(t.pos) FILTER (t.pos < e.start_pos) AS BIGINT) AS start_pos, CAST(count(t.pos) FILTER (t.pos < e.end_pos) + 1 AS BIGINT) AS end_pos,
+        CAST(e.depth AS INT) AS depth FROM e LEFT JOIN t ON e.doc_id = t.doc_id GROUP BY e.term, e.doc_id, e.start_pos, e.end_pos, e.depth""",
+)
+register("check_postings", over("sections", layouts.check_postings), "SELECT CAST(0 AS BIGINT) AS doc_id, '' AS rule, CAST(0 AS BIGINT) AS example WHERE false")
+register("layout_cover", over("chat", lambda x: layouts.layout_cover(x.words)), f"{sql.CORPUS['chat']} {sql.WORDS}")
+register("layout_two_col", over("prose", lambda x: layouts.fetch(*layouts.layout_two_col(x.words), "thing")), f"{_PROSE} {sql.WORDS} WHERE term = 'thing'")
+register(
+    "layout_packed", over("chat", lambda x: layouts.unpack(layouts.layout_packed(x, 64))),
+    f"""{sql.CORPUS["chat"]} SELECT term, doc_id, CAST(start_pos AS BIGINT) AS start_pos, CAST(end_pos AS BIGINT) AS end_pos, CAST(depth AS INT) AS depth FROM e
+        UNION ALL SELECT term, doc_id, CAST(pos AS BIGINT), NULL, CAST(depth AS INT) FROM t""",
+)
+_STATS = """SELECT term, kind, CAST(sum(n) AS BIGINT) AS postings, count(*) AS docs, max(n) AS max_per_doc
+    FROM (SELECT term, 'element' AS kind, doc_id, count(*) AS n FROM e GROUP BY ALL UNION ALL SELECT term, 'word', doc_id, count(*) FROM t GROUP BY ALL) GROUP BY term, kind"""
+register("index_stats", over("prose", layouts.index_stats), f"{_PROSE} {_STATS}")
+register(
+    "corpus_stats", over("prose", layouts.corpus_stats),
+    f"""{_PROSE} SELECT (SELECT count(DISTINCT term) FROM e) AS distinct_elements, (SELECT count(DISTINCT term) FROM t) AS distinct_words,
+        (SELECT count(*) FROM e) AS total_elements, (SELECT count(*) FROM t) AS total_words""",
+)
+
+
+def _refreshed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Conversations with the first turn taken away replace their postings."""
+    old = corpus(spark, sf_dir, "chat")
+    from spanjoin.operators.encode import encode_chat
+
+    changed = encode_chat(table(spark, sf_dir, "conversations").where("turn > 0 AND conv_id % 2 = 0"))
+    return layouts.refresh_index(old.words, changed.words)
+
+
+register(
+    "refresh_index", _refreshed,
+    f"""WITH full_t AS ({sql.CORPUS["chat"]} {sql.WORDS}), new_t AS ({sql.CORPUS["chat"].replace("FROM conversations", "FROM (SELECT * FROM conversations WHERE turn > 0 AND conv_id % 2 = 0)")} {sql.WORDS})
+        SELECT * FROM full_t WHERE doc_id NOT IN (SELECT doc_id FROM new_t) UNION ALL SELECT * FROM new_t""",
+)
+
+
+# --- occurrence relations -------------------------------------------------------------------------
+
+
+def relation_query(name: str, c: str, outer: tuple[str, str], inner: tuple[str, str], relation: Relation, test: str, join=multi_merge) -> None:
+    def lists(x: Index, side: tuple[str, str]) -> DataFrame:
+        return x.element(side[1]) if side[0] == "e" else x.word(side[1])
+
+    register(name, over(c, lambda x: join(lists(x, outer), lists(x, inner), relation)), sql.pairs(c, outer[1], inner[1], test, outer[0], inner[0]))
+
+
+def _e(term: str) -> tuple[str, str]:
+    return ("e", term)
+
+
+def _w(term: str) -> tuple[str, str]:
+    return ("w", term)
+
+
+relation_query("rel_inside_word", "prose", _e("sent"), _w("the"), INSIDE, "inside")
+relation_query("rel_inside_elem", "prose", _e("para"), _e("sent"), INSIDE, "inside")
+relation_query("rel_inside_elem_chat", "chat", _e("turn"), _e("line"), INSIDE, "inside")
+relation_query("rel_inside_elem_trade", "trade_customer", _e("customer"), _e("item"), INSIDE, "inside")
+relation_query("rel_inside_elem_nested", "sections", _e("section"), _e("section"), INSIDE, "inside")
+relation_query("rel_inside_word_nested", "sections", _e("section"), _w("thing"), INSIDE, "inside")
+relation_query("rel_child_word", "trade_order", _e("order"), _w("o"), CHILD, "child")
+relation_query("rel_child_elem", "sections", _e("section"), _e("para"), CHILD, "child")
+relation_query("rel_child_elem_catalog", "catalog", _e("entry"), _e("brand"), CHILD, "child")
+relation_query("rel_exact_word", "prose", _e("sent"), _w("the"), EXACT, "exact", lambda o, i, _: exact_join(o, i))
+relation_query("rel_exact_word_chat", "chat", _e("role"), _w("user"), EXACT, "exact", lambda o, i, _: exact_join(o, i))
+relation_query("rel_exact_elem", "sections", _e("section"), _e("para"), EXACT, "exact", lambda o, i, _: exact_join(o, i))
+for _order, _test in (("strict", "i.a - o.a BETWEEN 1 AND 2"), ("weak", "i.a - o.a BETWEEN 0 AND 2"), ("any", "abs(i.a - o.a) <= 2 AND i.a <> o.a")):
+    relation_query(f"rel_near_{_order}", "prose", _w("of"), _w("the"), near(2, _order), _test, near_by_cells)
+    relation_query(f"rel_near_{_order}_merge", "prose", _w("of"), _w("the"), near(2, _order), _test, multi_merge)
+relation_query("rel_near_elem_gap", "chat", _e("role"), _e("line"), near(3, "strict", True), "i.a - o.b BETWEEN 1 AND 3", near_by_cells)
+relation_query("w_near_1", "prose", _w("of"), _w("the"), near(1, "strict"), "i.a - o.a = 1", near_by_cells)
+relation_query("w_fit", "prose", _e("sent"), _w("the"), EXACT, "exact", lambda o, i, _: exact_join(o, i))
+register("rel_contained_in", over("prose", lambda x: contained_in(x.word("idiot"), x.element("para"))), sql.pairs("prose", "para", "idiot", "inside"))
+register("rel_root", over("prose", lambda x: root(x.elements)), f"{_PROSE} {sql.ELEMENTS} WHERE depth = 0")
+_OUTER = "SELECT o.doc_id, o.term AS outer_term, CAST(o.a AS BIGINT) AS o_start, CAST(o.b AS BIGINT) AS o_end, CAST(o.depth AS INT) AS o_depth"
+_THE = f"FROM {sql.side('e', 'sent')} o LEFT JOIN {sql.side('w', 'the')} i ON o.doc_id = i.doc_id AND i.a > o.a AND i.a < o.b GROUP BY o.doc_id, o.term, o.a, o.b, o.depth"
+register("rel_count", over("prose", lambda x: count_by_prefix(x.element("sent"), x.word("the"))), f"{_PROSE} {_OUTER}, CAST(count(i.a) AS BIGINT) AS matches {_THE}")
+register("rel_semi", over("prose", lambda x: holds(x.element("sent"), x.word("the"))), f"{_PROSE} {_OUTER} {_THE} HAVING count(i.a) > 0")
+register("rel_anti", over("prose", lambda x: holds(x.element("sent"), x.word("the"), False)), f"{_PROSE} {_OUTER} {_THE} HAVING count(i.a) = 0")
+register(
+    "rel_same_content", over("catalog", lambda x: same_content(x.element("name"), x.element("name"), x.words)),
+    f"""{sql.CORPUS["catalog"]}, c AS (SELECT e.doc_id, e.start_pos, string_agg(t.term, ' ' ORDER BY t.pos) AS content FROM e JOIN t ON e.doc_id = t.doc_id AND t.pos > e.start_pos AND t.pos < e.end_pos WHERE e.term = 'name' GROUP BY ALL)
+        SELECT l.doc_id AS l_doc, CAST(l.start_pos AS BIGINT) AS l_start, r.doc_id AS r_doc, CAST(r.start_pos AS BIGINT) AS r_start, l.content FROM c l JOIN c r ON l.content = r.content""",
+)
+_PHRASE = "FROM t a JOIN t b ON a.doc_id = b.doc_id AND b.pos = a.pos + 1 AND a.term = 'of' AND b.term = 'the'"
+register(
+    "q5_phrase", over("prose", lambda x: phrase([x.word("of"), x.word("the")])),
+    f"{_PROSE} SELECT a.doc_id, CAST(a.pos AS BIGINT) AS pos, CAST(b.pos AS BIGINT) AS end_pos, CAST(a.depth AS INT) AS depth {_PHRASE} WHERE a.depth = b.depth",
+)
+register(
+    "q5_exact_phrase", over("catalog", lambda x: exact_phrase(x.element("name"), [x.word("small"), x.word("widget")])),
+    f"""{sql.CORPUS["catalog"]} {sql.ELEMENTS} WHERE term = 'name' AND EXISTS (SELECT 1 FROM t a JOIN t b ON a.doc_id = b.doc_id WHERE a.doc_id = e.doc_id AND a.pos = e.start_pos + 1
+        AND b.pos = a.pos + 1 AND e.end_pos = b.pos + 1 AND a.term = 'small' AND b.term = 'widget')""",
+)
+
+
+def _translated(relation: Relation, outer: str, inner: str, outer_kind: str = "e") -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        x = corpus(spark, sf_dir, "prose")
+        x.elements.createOrReplaceTempView("element_postings")
+        x.words.createOrReplaceTempView("word_postings")
+        text = translate(relation, "element_postings" if outer_kind == "e" else "word_postings")
+        return spark.sql(text, args={"outer_term": outer, "inner_term": inner})
+
+    return run
+
+
+for _n, _r, _o, _k, _t in (("inside", INSIDE, "sent", "e", "inside"), ("child", CHILD, "sent", "e", "child"), ("exact", EXACT, "sent", "e", "exact"), ("near", near(2), "of", "w", "i.a - o.a BETWEEN 1 AND 2")):
+    register(
+        f"sql_{_n}", _translated(_r, _o, "the", _k),
+        f"{_PROSE} SELECT o.doc_id, CAST(o.a AS BIGINT) AS o_start, CAST(o.b AS BIGINT) AS o_end, CAST(i.a AS BIGINT) AS i_pos FROM {sql.side(_k, _o)} o JOIN {sql.side('w', 'the')} i ON o.doc_id = i.doc_id AND {sql.TESTS.get(_t, _t)}",
+    )
+
+
+# --- join algorithms on one workload, and the workloads ------------------------------------------
+
+_WS3 = sql.pairs("prose", "sent", "thing", "inside")
+for _a, _f in ALGORITHMS.items():
+    register(f"join_{_a}", over("prose", lambda x, f=_f: f(x.element("sent"), x.word("thing"))), _WS3)
+register("join_multi_merge_cursor", over("prose", lambda x: multi_merge(x.element("sent"), x.word("thing"), mode="cursor")), _WS3)
+register("join_multi_merge_words_outer", over("prose", lambda x: multi_merge(x.element("sent"), x.word("thing"), mode="cursor", side="words")), _WS3)
+register("join_multi_merge_shorter", over("prose", lambda x: multi_merge(x.element("sent"), x.word("thing"), mode="cursor", side="shorter")), _WS3)
+register("join_brute", over("prose", lambda x: brute(x.element("headline"), x.word("idiot"))), sql.pairs("prose", "headline", "idiot", "inside"))
+register("join_list_engine", over("prose", lambda x: engines.ListEngine(layouts.layout_packed(x)).merge("sent", "thing")), _WS3)
+register("join_native_cover", over("prose", lambda x: engines.native_cover(x.elements, x.words, "sent", "thing")), _WS3)
+register("join_native_two_col", over("prose", lambda x: engines.native_two_col(layouts.layout_two_col(x.element("sent")), layouts.layout_two_col(x.word("thing")), "sent", "thing")), _WS3)
+register("join_chosen", over("prose", lambda x: engines.contains(layouts.index_stats(x), x.elements, x.words, "sent", "thing", layers=1)), _WS3)
+
+
+def _coupled(spark: SparkSession, sf_dir: str) -> DataFrame:
+    x = corpus(spark, sf_dir, "prose")
+    good = table(spark, sf_dir, "labels").where("quality = 1 AND toxic = 0").select("doc_id")
+    return engines.coupled(engines.ListEngine(layouts.layout_packed(x)), "sent", "thing", good)[0]
+
+
+_MIX2 = f"SELECT * FROM ({_WS3}) WHERE doc_id IN (SELECT doc_id FROM labels WHERE quality = 1 AND toxic = 0)"
+register("join_coupled", _coupled, _MIX2)
+register("measure_boundary_rows", lambda s, d: engines.coupled(engines.ListEngine(layouts.layout_packed(corpus(s, d, "prose"))), "sent", "thing", table(s, d, "labels"))[1], f"SELECT count(*) AS boundary_rows FROM ({_WS3})")
+
+
+def _run_simple(w, spark: SparkSession, sf_dir: str) -> DataFrame:
+    x = corpus(spark, sf_dir, w.corpus)
+    return layered_asof(x.element(w.element), x.word(w.word), layers=1)
+
+
+for _n, _wl in SIMPLE.items():
+    register(_n, partial(_run_simple, _wl), sql.pairs(_wl.corpus, _wl.element, _wl.word, "inside"))
+
+
+def _wd4(spark: SparkSession, sf_dir: str) -> DataFrame:
+    x = corpus(spark, sf_dir, "prose")
+    return layered_asof(x.element("sent"), x.word(rarest_word(x) or ""), layers=1)
+
+
+register(
+    "wd4", _wd4,
+    f"""{_PROSE}, rare AS (SELECT min(r.term) AS w FROM (SELECT term, any_value(doc_id) AS doc_id, any_value(pos) AS pos FROM t WHERE regexp_full_match(term, '[a-z]{{5,9}}') GROUP BY term HAVING count(*) = 1) r
+        JOIN e ON e.doc_id = r.doc_id AND e.term = 'sent' AND r.pos > e.start_pos AND r.pos < e.end_pos)
+        SELECT o.doc_id, o.term AS outer_term, CAST(o.start_pos AS BIGINT) AS o_start, CAST(o.end_pos AS BIGINT) AS o_end, CAST(o.depth AS INT) AS o_depth, i.term AS inner_term, CAST(i.pos AS BIGINT) AS i_pos,
+        CAST(i.pos AS BIGINT) AS i_end, CAST(i.depth AS INT) AS i_depth FROM e o JOIN t i ON o.doc_id = i.doc_id AND o.term = 'sent' AND i.pos > o.start_pos AND i.pos < o.end_pos JOIN rare ON i.term = rare.w""",
+)
+
+
+# --- measures -------------------------------------------------------------------------------------
+
+_NPAIRS = "SELECT CAST(coalesce(sum(e * t), 0) AS BIGINT) AS doc_pairs FROM (SELECT doc_id, count(*) AS e FROM {o} GROUP BY 1) JOIN (SELECT doc_id, count(*) AS t FROM {i} GROUP BY 1) USING (doc_id)"
+for _n in ("ws3", "wd3", "wg2", "wg3", "wg6"):
+    _wl = SIMPLE[_n]
+    register(
+        f"measure_doc_pairs_{_n}", over(_wl.corpus, lambda x, w=_wl: counters.doc_pairs(x.element(w.element), x.word(w.word))),
+        f"{sql.CORPUS[_wl.corpus]} {_NPAIRS.format(o=sql.side('e', _wl.element), i=sql.side('w', _wl.word))}",
+    )
+_TESTS_SQL = f"""{_PROSE} SELECT CAST(sum(n) AS BIGINT) AS merge_tests FROM (SELECT count(*) FILTER (i.a > o.a AND i.a < o.b) + max(CASE WHEN i.a >= o.b THEN 1 ELSE 0 END) AS n
+    FROM {sql.side("e", "sent")} o JOIN {sql.side("w", "thing")} i ON o.doc_id = i.doc_id GROUP BY o.doc_id, o.a, o.b)"""
+for _mode in ("vector", "cursor"):
+    register(f"measure_merge_tests_{_mode}", over("prose", lambda x, m=_mode: merge_counters(x.element("sent"), x.word("thing"), mode=m).agg(F.sum("merge_tests").alias("merge_tests"))), _TESTS_SQL)
+register("measure_merge_tests_closed", over("prose", lambda x: counters.merge_tests_closed(x.element("sent"), x.word("thing"))), _TESTS_SQL)
+register("measure_merge_work", over("prose", lambda x: counters.merge_work(x.element("sent"), x.word("thing"))))
+register(
+    "measure_term_counts", over("prose", lambda x: counters.term_counts(x.element("sent"), x.word("thing"), layered_asof(x.element("sent"), x.word("thing"), layers=1))),
+    f"{_PROSE} SELECT (SELECT count(*) FROM e WHERE term = 'sent') AS n_outer, (SELECT count(*) FROM t WHERE term = 'thing') AS n_inner, (SELECT count(*) FROM {sql.side('e', 'sent')} o JOIN {sql.side('w', 'thing')} i ON o.doc_id = i.doc_id AND {sql.TESTS['inside']}) AS result_rows",
+)
+register(
+    "measure_selectivity_class", over("prose", lambda x: counters.selectivity_class(layouts.index_stats(x))),
+    f"""{_PROSE}, st AS ({_STATS}), cuts AS (SELECT kind, quantile_cont(postings, 1/3) AS a, quantile_cont(postings, 2/3) AS b FROM st GROUP BY kind)
+        SELECT term, kind, postings, CASE WHEN postings <= a THEN 'small' WHEN postings <= b THEN 'medium' ELSE 'large' END AS size_class FROM st JOIN cuts USING (kind)""",
+)
+register("measure_same_rows", over("prose", lambda x: counters.same_rows(multi_merge(x.element("sent"), x.word("idiot")), layered_asof(x.element("sent"), x.word("idiot"), layers=1))), f"SELECT *, '' AS side FROM ({_WS3}) WHERE false")
+
+
+def _formulas(spark: SparkSession, _: str) -> DataFrame:
+    worst, mean = counters.index_seek_len(4)
+    return spark.createDataFrame([(worst, mean, round(counters.bindout_bound(21, 809, 36), 6))], "worst_seek double, mean_seek double, bindout_ms double")
+
+
+register("measure_formulas", _formulas, "SELECT 32.0::DOUBLE AS worst_seek, 16.0::DOUBLE AS mean_seek, round(21.0::DOUBLE / 809 * 36, 6) AS bindout_ms")
+
+
+def _caches(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Cache model of the merge and of seeking on one document's lists, a bounded sample by design."""
+    x = corpus(spark, sf_dir, "prose")
+    doc = x.element("sent").groupBy("doc_id").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "doc_id").first()["doc_id"]
+    outer = sorted((r["start_pos"], r["end_pos"]) for r in x.element("sent").where(F.col("doc_id") == doc).collect())
+    inner = sorted(r["pos"] for r in x.words.where(F.col("doc_id") == doc).collect())
+    rows = [(name, *counters.cache_model(trace(outer, inner)).values()) for name, trace in (("merge", counters.merge_trace), ("seek", counters.seek_trace))]
+    return spark.createDataFrame(rows, "algorithm string, l1_accesses long, l1_misses long, l2_accesses long, l2_misses long")
+
+
+register("measure_cache_model", _caches)
+
+
+def _plans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    x = corpus(spark, sf_dir, "prose")
+    rows = [(n, ",".join(counters.plan_shape(f(x.element("sent"), x.word("thing"))))) for n, f in ALGORITHMS.items() if n != "seek_loop"]
+    return spark.createDataFrame(rows, "algorithm string, nodes string")
+
+
+register("measure_plan_shape", _plans)
+
+
+# --- path queries and complex workloads -----------------------------------------------------------
+
+_LAST = "doc_id, term, CAST(start_pos AS BIGINT) AS start_pos, CAST(end_pos AS BIGINT) AS end_pos, CAST(depth AS INT) AS depth"
+
+
+def path(name: str, c: str, text: str, oracle: str | None, **options) -> None:
+    register(name, over(c, lambda x: path_query(x, text, **options)), f"{sql.CORPUS[c]} {oracle}" if oracle else None)
+
+
+_META = sql.CORPUS["prose_meta"]
+_SRC3 = """x.doc_id IN (SELECT d.doc_id FROM e d JOIN e s ON d.doc_id = s.doc_id AND d.term = 'document' AND s.term = 'source' AND s.depth = 1 JOIN t w ON w.doc_id = s.doc_id AND w.pos = s.start_pos + 1
+    AND s.end_pos = w.pos + 1 AND w.term = 'src3')"""
+path("q1_root_predicate", "prose_meta", "/document[source='src3']//sent", f"SELECT {_LAST} FROM e x WHERE term = 'sent' AND {_SRC3}")
+_HOLDS = "(SELECT o.doc_id, o.start_pos FROM e o JOIN t i ON o.doc_id = i.doc_id AND o.term = 'sent' AND i.term = '{w}' AND i.pos > o.start_pos AND i.pos < o.end_pos)"
+path(
+    "q2_boolean_near", "prose_meta", "/document[.//sent/('of' NOT 'the') AND near('of', 'the') <= 5]".replace(".//", "//"),
+    f"""SELECT {_LAST} FROM e x WHERE term = 'document'
+        AND doc_id IN (SELECT s.doc_id FROM e s WHERE s.term = 'sent' AND (s.doc_id, s.start_pos) IN {_HOLDS.format(w="of")} AND (s.doc_id, s.start_pos) NOT IN {_HOLDS.format(w="the")})
+        AND doc_id IN (SELECT a.doc_id FROM t a JOIN t b ON a.doc_id = b.doc_id AND a.term = 'of' AND b.term = 'the' AND abs(a.pos - b.pos) <= 5)""",
+)
+path("q2_not", "prose", "/document['of' AND NOT 'the']", f"SELECT {_LAST} FROM e x WHERE term = 'document' AND doc_id IN (SELECT doc_id FROM t WHERE term = 'of') AND doc_id NOT IN (SELECT doc_id FROM t WHERE term = 'the')")
+path("q2b_or", "prose", "//para['idiot' OR ('heed' AND 'thing')]", f"""SELECT {_LAST} FROM e x WHERE term = 'para' AND (EXISTS (SELECT 1 FROM t WHERE t.doc_id = x.doc_id AND t.term = 'idiot' AND t.pos > x.start_pos AND t.pos < x.end_pos)
+    OR (EXISTS (SELECT 1 FROM t WHERE t.doc_id = x.doc_id AND t.term = 'heed' AND t.pos > x.start_pos AND t.pos < x.end_pos) AND EXISTS (SELECT 1 FROM t WHERE t.doc_id = x.doc_id AND t.term = 'thing' AND t.pos > x.start_pos AND t.pos < x.end_pos)))""")
+path("q2b_not_path", "sections", "/document[NOT section]", f"SELECT {_LAST} FROM e x WHERE term = 'document' AND doc_id NOT IN (SELECT doc_id FROM e WHERE term = 'section')")
+for _n, _rep, _low, _high in (("star", "*", 0, 9), ("plus", "+", 1, 9), ("opt", "?", 0, 1)):
+    path(
+        f"q3_regular_{_n}", "sections", f"document/section{_rep}/para",
+        f"""SELECT {_LAST} FROM e x WHERE term = 'para' AND (SELECT count(*) FROM e s WHERE s.doc_id = x.doc_id AND s.term = 'section' AND s.start_pos < x.start_pos AND s.end_pos > x.end_pos) = x.depth - 1
+            AND x.depth - 1 BETWEEN {_low} AND {_high}""",
+    )
+path("q3b_two_repeats", "sections", "document/section*/para+/sent", f"SELECT {_LAST} FROM e x WHERE term = 'sent'")
+path("q4_contrast", "sections", "document/section//para", f"SELECT {_LAST} FROM e x WHERE term = 'para' AND depth >= 2")
+register(
+    "q3_by_iteration", over("sections", lambda x: regular_by_iteration(x, x.element("document"), "section", "para", 1)),
+    f"{sql.CORPUS['sections']} SELECT {_LAST} FROM e WHERE term = 'para' AND depth >= 2",
+)
+path("q6_exact", "chat", "//turn[role='assistant']/line", f"""SELECT {_LAST} FROM e x WHERE term = 'line' AND EXISTS (SELECT 1 FROM e r JOIN t w ON r.doc_id = w.doc_id AND w.pos = r.start_pos + 1 AND r.end_pos = w.pos + 1
+    WHERE r.term = 'role' AND w.term = 'assistant' AND r.doc_id = x.doc_id AND r.end_pos + 1 = x.start_pos)""")
+path("q_count", "prose", "//headline", "SELECT count(*) AS n FROM e WHERE term = 'headline'", output="count")
+path("q_exists", "prose", "//nothing_like_this", "SELECT false AS found", output="exists")
+path("q_outer", "prose", "//para/sent", f"SELECT {_LAST} FROM e x WHERE term = 'para' AND EXISTS (SELECT 1 FROM e s WHERE s.doc_id = x.doc_id AND s.term = 'sent' AND s.start_pos > x.start_pos AND s.end_pos < x.end_pos)", output="outer")
+
+_SPOKEN = f"""{sql.CORPUS["chat"]} SELECT DISTINCT {", ".join("l." + c for c in ("term", "doc_id"))}, CAST(l.start_pos AS BIGINT) AS start_pos, CAST(l.end_pos AS BIGINT) AS end_pos, CAST(l.depth AS INT) AS depth
+    FROM e g JOIN e r ON g.doc_id = r.doc_id AND g.term = 'turn' AND r.term = 'role' AND r.start_pos > g.start_pos AND r.end_pos < g.end_pos
+    JOIN t n ON n.doc_id = r.doc_id AND n.term = 'assistant' AND n.pos = r.start_pos + 1 AND r.end_pos = n.pos + 1
+    JOIN e l ON l.doc_id = g.doc_id AND l.term = 'line' AND l.start_pos > g.start_pos AND l.end_pos < g.end_pos JOIN t w ON w.doc_id = l.doc_id AND w.term = 'the' AND w.pos > l.start_pos AND w.pos < l.end_pos"""
+register("w_spoken_line", over("chat", lambda x: search.lines_said_by(x, "turn", "role", "assistant", "line", "the")), _SPOKEN)
+_KINDS = ("headline", "lead", "sent")
+register(
+    "w_near", over("prose", lambda x: search.names_close(x, x.elements.where(F.col("term").isin(*_KINDS)), "of", "the", 2)),
+    f"""{_PROSE} SELECT s.doc_id, s.term, CAST(s.start_pos AS BIGINT) AS start_pos, CAST(s.end_pos AS BIGINT) AS end_pos, CAST(a.pos AS BIGINT) AS first_pos, CAST(b.pos AS BIGINT) AS second_pos
+        FROM e s JOIN t a ON s.doc_id = a.doc_id AND a.term = 'of' AND s.depth = 2 AND a.pos > s.start_pos JOIN t b ON b.doc_id = a.doc_id AND b.term = 'the' AND b.pos < s.end_pos AND b.pos - a.pos BETWEEN 0 AND 2""",
+)
+
+
+def _cite(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Items, each with its one part reference, that cite an entry of the wanted brand."""
+    trade, catalog = corpus(spark, sf_dir, "trade_order"), corpus(spark, sf_dir, "catalog")
+    return search.joined_search(trade, "item", "partref", catalog, "entry", "key", ("brand", "brand#6"))
+
+
+register(
+    "w_cite", _cite,
+    f"""{sql.CORPUS["trade_order"]} SELECT i.doc_id, CAST(i.start_pos AS BIGINT) AS p_start, CAST(i.end_pos AS BIGINT) AS p_end, w.term AS content
+        FROM e i JOIN e r ON i.doc_id = r.doc_id AND i.term = 'item' AND r.term = 'partref' AND r.start_pos > i.start_pos AND r.end_pos < i.end_pos JOIN t w ON w.doc_id = r.doc_id AND w.pos = r.start_pos + 1
+        JOIN part ON w.term = 'p' || p_partkey WHERE lower(p_brand) = 'brand#6'""",
+)
+register(
+    "w_mix1_catalog", lambda s, d: search.mixed_search(corpus(s, d, "catalog"), "name", table(s, d, "part").select(F.split("p_name", " ")[0].alias("first"), F.split("p_name", " ")[1].alias("second")).distinct(), ["first", "second"]),
+    "SELECT DISTINCT split_part(p_name, ' ', 1) AS first, split_part(p_name, ' ', 2) AS second FROM part",
+)
+register(
+    "w_mix1_prose", lambda s, d: search.mixed_search(corpus(s, d, "prose"), "sent", table(s, d, "part").select(F.split("p_name", " ")[0].alias("first"), F.split("p_name", " ")[1].alias("second")).distinct(), ["first", "second"]),
+    f"""{_PROSE}, n AS (SELECT DISTINCT split_part(p_name, ' ', 1) AS first, split_part(p_name, ' ', 2) AS second FROM part)
+        SELECT DISTINCT first, second FROM n JOIN t a ON a.term = first JOIN t b ON b.term = second AND a.doc_id = b.doc_id JOIN e s ON s.doc_id = a.doc_id AND s.term = 'sent' AND a.pos > s.start_pos AND a.pos < s.end_pos
+        AND b.pos > s.start_pos AND b.pos < s.end_pos""",
+)
+register(
+    "w_mix2", lambda s, d: search.filter_by_table(_run_simple(SIMPLE["ws3"], s, d), table(s, d, "labels").where("quality = 1 AND toxic = 0")), _MIX2,
+)
+
+
+def _mix3(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sentence-level elements that hold the first two words of a benchmark item, counted by item."""
+    from spanjoin.functions.text import tokens
+
+    x = corpus(spark, sf_dir, "prose")
+    items = table(spark, sf_dir, "benchmark").select("item_id", tokens(F.col("text")).alias("w")).where("size(w) >= 2").select("item_id", F.col("w")[0].alias("first"), F.col("w")[1].alias("second"))
+    sents = Index(x.elements.where(F.col("term").isin(*_KINDS)).withColumn("term", F.lit("any")), x.words)
+    return search.mixed_search(sents, "any", items.where("first <> second"), ["first", "second"], distinct=False).groupBy("item_id").agg(F.count("*").alias("elements"))
+
+
+register(
+    "w_mix3", _mix3,
+    f"""{_PROSE}, b AS (SELECT item_id, {sql.words_of("text")} AS w FROM benchmark), p AS (SELECT item_id, w[1] AS first, w[2] AS second FROM b WHERE len(w) >= 2 AND w[1] <> w[2]),
+        pl AS (SELECT DISTINCT s.doc_id, s.start_pos, t.term FROM e s JOIN t ON s.doc_id = t.doc_id AND s.depth = 2 AND t.pos > s.start_pos AND t.pos < s.end_pos WHERE t.term IN (SELECT first FROM p UNION SELECT second FROM p))
+        SELECT item_id, count(*) AS elements FROM p JOIN pl a ON a.term = first JOIN pl c ON c.term = second AND a.doc_id = c.doc_id AND a.start_pos = c.start_pos GROUP BY item_id""",
+)
+register(
+    "w_mix4", lambda s, d: corpus(s, d, "prose").word("thing").join(table(s, d, "embeddings"), F.col("doc_id") == F.col("vec_id")).groupBy("label").agg(F.count("*").alias("postings")),
+    f"{_PROSE} SELECT label, count(*) AS postings FROM t JOIN embeddings ON doc_id = vec_id WHERE term = 'thing' GROUP BY label",
+)
+register(
+    "q_ranked_tfidf", over("prose", lambda x: search.ranked(x, ["thing", "heed", "idiot"], 10)),
+    f"""{_PROSE}, f AS (SELECT term, doc_id, count(*) AS tf FROM t WHERE term IN ('thing', 'heed', 'idiot') GROUP BY ALL), n AS (SELECT count(DISTINCT doc_id) AS d FROM t), q AS (SELECT term, count(*) AS df FROM f GROUP BY term)
+        SELECT doc_id, round(sum(tf * ln(d / df)), 6) AS score FROM f JOIN q USING (term) CROSS JOIN n GROUP BY doc_id ORDER BY score DESC, doc_id LIMIT 10""",
+)
+register("q_ranked_bm25", over("prose", lambda x: search.ranked(x, ["thing", "heed", "idiot"], 10, "bm25")))
