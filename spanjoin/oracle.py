@@ -26,10 +26,10 @@ _SENT = "CASE WHEN si > 1 THEN 'sent' WHEN li = 1 THEN 'headline' ELSE 'lead' EN
 
 _NUMBERED = f"""
     ev AS (SELECT doc_id, path AS key FROM nodes UNION ALL SELECT doc_id, list_append(path, {_LAST}) FROM nodes UNION ALL SELECT doc_id, path FROM points),
-    num AS (SELECT doc_id, key, row_number() OVER (PARTITION BY doc_id ORDER BY key) AS pos FROM ev),
-    e AS (SELECT n.term, n.doc_id, a.pos AS start_pos, b.pos AS end_pos, n.depth FROM nodes n JOIN num a ON a.doc_id = n.doc_id AND a.key = n.path
+    num AS MATERIALIZED (SELECT doc_id, key, row_number() OVER (PARTITION BY doc_id ORDER BY key) AS pos FROM ev),
+    e AS MATERIALIZED (SELECT n.term, n.doc_id, a.pos AS start_pos, b.pos AS end_pos, n.depth FROM nodes n JOIN num a ON a.doc_id = n.doc_id AND a.key = n.path
           JOIN num b ON b.doc_id = n.doc_id AND b.key = list_append(n.path, {_LAST})),
-    t AS (SELECT p.term, p.doc_id, a.pos, p.depth FROM points p JOIN num a ON a.doc_id = p.doc_id AND a.key = p.path)
+    t AS MATERIALIZED (SELECT p.term, p.doc_id, a.pos, p.depth FROM points p JOIN num a ON a.doc_id = p.doc_id AND a.key = p.path)
 """
 
 _META_NODES = "".join(f" UNION ALL SELECT doc_id, [{n}], '{c}', 1 FROM docs" for n, c in ((-2, "source"), (-1, "lang")))

@@ -13,6 +13,7 @@ from spanjoin.operators.encode import Index
 from spanjoin.operators.joins import count_by_prefix, multi_merge
 from spanjoin.operators.relations import CHILD, INSIDE, exact_phrase, near, near_by_cells, phrase
 from spanjoin.path.parser import Both, Either, Equals, Negation, Path, Scoped, Step, Within, Words, parse
+from spanjoin.plans.durable import written
 
 Join = Callable[..., DataFrame]
 _ORIGIN = ["f_start", "f_end", "f_depth", "f_term"]
@@ -180,7 +181,7 @@ def regular_by_iteration(index: Index, outer: DataFrame, name: str, target: str,
     for n in range(limit):
         if n >= least:
             found.append(plan.step(layer, Step(True, target)))
-        layer = plan.step(layer, Step(True, name)).distinct()
+        layer = written(plan.step(layer, Step(True, name)).distinct(), "layer")
         if layer.isEmpty():
             break
     return reduce(DataFrame.union, found).select("doc_id", "term", "start_pos", "end_pos", "depth").distinct()
