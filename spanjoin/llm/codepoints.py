@@ -13,7 +13,7 @@ _INVERSE = pow(_MULTIPLIER, -1, 1 << 64)
 _TABLE = 0x20000  # characters above count as letters without case
 _STEPS = [np.uint64(x) for x in (0xBF58476D1CE4E5B9, 0x94D049BB133111EB)]
 #: Characters of text that one call works on; a longer text is worked on alone.
-CHUNK_CHARS = 1_500_000
+CHUNK_CHARS = 400_000
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -45,6 +45,11 @@ class RangeHash:
         self._sums = np.zeros(len(numbers) + 1, np.uint64)
         np.cumsum((numbers.astype(np.uint64) + np.uint64(1)) * up[: len(numbers)], out=self._sums[1:])
 
+    def windows(self, width: int) -> np.ndarray:
+        """Hashes of all ranges of ``width`` numbers, in order."""
+        count = max(0, len(self._sums) - width)
+        return mix((self._sums[width:] - self._sums[:count]) * self._down[:count])
+
     def of(self, start: np.ndarray, end: np.ndarray) -> np.ndarray:
         return mix((self._sums[end] - self._sums[start]) * self._down[start])
 
@@ -83,14 +88,22 @@ def word_shingles(texts: Sequence[str], width: int) -> Shingles:
     return Shingles(hashes[whole], owner[:count][whole])
 
 
-def char_shingles(texts: Sequence[str], width: int) -> Shingles:
-    """Shingles of ``width`` characters, case aside; a shorter text is one shingle."""
+def char_shingles(texts: Sequence[str], width: int, ordered: bool = True) -> Shingles:
+    """Shingles of ``width`` characters, case aside; a shorter text is one shingle.  If ``ordered``, in the order of the texts."""
     codes, begin = lowered(texts)
-    size = np.diff(begin) - 1
-    count = np.maximum(1, size - width + 1)
-    owner = np.repeat(np.arange(len(texts)), count)
-    start = begin[:-1][owner] + np.arange(len(owner)) - (np.cumsum(count) - count)[owner]
-    return Shingles(RangeHash(codes).of(start, np.minimum(start + width, begin[1:][owner] - 1)), owner)
+    ranges, size = RangeHash(codes), np.diff(begin)
+    owner = np.repeat(np.arange(len(texts), dtype=np.int32), size)
+    whole = owner[:-width] == owner[width:] if len(owner) > width else np.zeros(0, bool)  # the break after a text is its own
+    hashes, owners = ranges.windows(width)[: len(whole)][whole], owner[: len(whole)][whole]
+    short = np.flatnonzero(size <= width)
+    if not len(short):
+        return Shingles(hashes, owners)
+    hashes = np.concatenate([hashes, ranges.of(begin[:-1][short], begin[1:][short] - 1)])
+    owners = np.concatenate([owners, short.astype(np.int32)])
+    if not ordered:
+        return Shingles(hashes, owners)
+    order = np.argsort(owners, kind="stable")
+    return Shingles(hashes[order], owners[order])
 
 
 def chunks(texts: Sequence[str], limit: int = CHUNK_CHARS) -> Iterator[tuple[int, int]]:

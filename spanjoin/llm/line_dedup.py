@@ -29,11 +29,14 @@ def signatures(texts: list[str]) -> np.ndarray:
     Bins that no shingle fell into borrow from others in an order that depends on the bin alone, so
     like texts borrow alike.
     """
-    found = char_shingles(texts, WIDTH)
-    high = found.hashes >> np.uint64(32)
-    bins = ((high * np.uint64(_BINS)) >> np.uint64(32)).astype(np.int64) + found.owner * _BINS
+    found = char_shingles(texts, WIDTH, ordered=False)
+    halves = found.hashes.astype("<u8", copy=False).view("<u4")
+    bins = halves[1::2].astype(np.int64)
+    bins *= _BINS
+    bins >>= 32
+    bins += found.owner.astype(np.int64) * _BINS
     flat = np.full(len(texts) * _BINS, _EMPTY, np.uint32)
-    np.minimum.at(flat, bins, (found.hashes & np.uint64(0xFFFFFFFE)).astype(np.uint32))
+    np.minimum.at(flat, bins, halves[::2] & np.uint32(0xFFFFFFFE))
     first = flat.reshape(-1, _BINS)
     out, row, column = first.copy(), *np.nonzero(first == _EMPTY)
     for attempt in range(1, 64):
