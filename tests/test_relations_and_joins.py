@@ -155,7 +155,7 @@ def test_chooser_on_the_printed_sizes():
 
 def test_cache_model_favours_the_merge():
     outer, inner = [(i * 10, i * 10 + 9) for i in range(2000)], list(range(1, 20000, 3))
-    merge, seek = (counters.cache_model(t(outer, inner)) for t in (counters.merge_trace, counters.seek_trace))
+    merge, seek = (counters.cache_model(t(outer, inner), l1=512) for t in (counters.merge_trace, counters.seek_trace))
     assert merge["l1_misses"] < seek["l1_misses"] and merge["l1_accesses"] < seek["l1_accesses"]
 
 
