@@ -9,15 +9,16 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StringType, StructType
 
 
-@F.arrow_udf("string")
+@F.arrow_udf(StringType())
 def decode_entities(text: pa.Array) -> pa.Array:
     """Mark-up entities as characters."""
     return pa.array([None if t is None else html.unescape(t) for t in text.to_pylist()], pa.string())
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def mean_log2(lengths: pd.Series) -> float:
     """Mean of log2(1 + x): the shape of seek lengths in one number."""
     import numpy as np
@@ -25,7 +26,7 @@ def mean_log2(lengths: pd.Series) -> float:
     return float(np.log2(1 + lengths).mean()) if len(lengths) else 0.0
 
 
-@F.udtf(returnType="term string, start_pos long, end_pos long, depth int")
+@F.udtf(returnType=StructType().add("term", "string").add("start_pos", "long").add("end_pos", "long").add("depth", "integer"))
 class TokenizePage:
     """``FROM pages, LATERAL tokenize_page(html)``: the elements of each page."""
 
