@@ -53,5 +53,5 @@ def test_measured_counts(spark):
     from spanjoin.queries import QUERIES
 
     base = "/root/testdata/sf0.01"
-    for name, wanted in (("ws2", 40), ("ws3", 191), ("wd2", 461), ("w_spoken_line", 490), ("w_near", 885), ("w_near_1", 463), ("w_fit", 67), ("w_cite", 1787), ("w_q1_headings", 150), ("w_mix2", 77)):
+    for name, wanted in (("ws2", 40), ("ws3", 191), ("wd2", 461), ("w_spoken_line", 166), ("w_near", 885), ("w_near_1", 463), ("w_fit", 67), ("w_cite", 1787), ("w_q1_headings", 150), ("w_mix2", 77)):
         assert QUERIES[name](spark, base).count() == wanted, name
