@@ -15,6 +15,7 @@ from spanjoin.operators.encode import Index, count_words_only
 from spanjoin.operators.joins import ALGORITHMS, brute, count_by_prefix, holds, layered_asof, merge_counters, multi_merge
 from spanjoin.operators.relations import CHILD, EXACT, INSIDE, Relation, contained_in, exact_join, exact_phrase, near, near_by_cells, phrase, root, same_content, translate
 from spanjoin.path.execute import path_query, regular_by_iteration
+from spanjoin.plans.durable import shared_dir, written
 from spanjoin.workloads import SIMPLE, corpus, rarest_word, table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -275,6 +276,33 @@ def _plans(spark: SparkSession, sf_dir: str) -> DataFrame:
 register("measure_plan_shape", _plans)
 
 
+def _sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Bytes of the documents, of their packed lists and of their posting tables, in this engine's formats."""
+    x = corpus(spark, sf_dir, "prose")
+    base = f"{shared_dir(spark)}/spanjoin/sizes"
+    layouts.layout_packed(x).write.mode("overwrite").parquet(f"{base}/packed")
+    for name, rows in (("elements", x.elements), ("words", x.words)):
+        layouts.layout_cover(rows, f"{base}/{name}")
+    found = counters.sizes(spark, f"{sf_dir}/documents.parquet", f"{base}/packed", [f"{base}/elements", f"{base}/words"])
+    return spark.createDataFrame([(k, float(v)) for k, v in found.items()], "what string, value double")
+
+
+register("measure_sizes", _sizes)
+
+
+def _times(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Hot times of the merge, the equality merge and the windows on one workload, each over the merge's, and the CPU share."""
+    x = corpus(spark, sf_dir, "prose")
+    outer, inner = written(x.element("sent"), "outer"), written(x.word("thing"), "inner")
+    plans = {"multi_merge": multi_merge(outer, inner), "equi_merge": ALGORITHMS["equi_merge"](outer, inner), "layered_asof": layered_asof(outer, inner, layers=1)}
+    ms = {n: counters.elapsed_ms(p, runs=1) for n, p in plans.items()}
+    share = counters.cpu_share(spark)
+    return spark.createDataFrame([(n, v, counters.ratio(v, ms["multi_merge"]), share) for n, v in ms.items()], "algorithm string, ms double, by_merge double, cpu_share double")
+
+
+register("measure_times", _times)
+
+
 # --- path queries and complex workloads -----------------------------------------------------------
 
 _LAST = "doc_id, term, CAST(start_pos AS BIGINT) AS start_pos, CAST(end_pos AS BIGINT) AS end_pos, CAST(depth AS INT) AS depth"

@@ -80,3 +80,56 @@ def rarest_word(index: Index) -> str | None:
     inside = points.join(sents, "doc_id").where("pos > o_start AND pos < o_end")
     row = inside.agg(F.min("term").alias("w")).first()
     return row["w"] if row else None
+
+
+_ZIPF = "doc_id long, kind string, term string, start_pos long, end_pos long, depth int"
+
+
+def zipf_corpus(spark: SparkSession, docs: int, elements: int = 40, words: int = 160, names: int = 50, vocabulary: int = 2000, word_skew: float = 1.0, element_skew: float = 1.5, depth: int = 6, seed: int = 1) -> Index:
+    """Generated documents: random trees, names and words by Zipf's law with the given exponents.
+
+    Each document is made from its number and the seed alone, in parallel over ``spark.range``; equal
+    arguments give equal documents.
+    """
+    import numpy as np
+    import pyarrow as pa
+
+    def weights(n: int, skew: float):
+        w = 1 / np.arange(1, n + 1) ** skew
+        return np.cumsum(w / w.sum())
+
+    def kernel(batches):
+        by_name, by_word = weights(names, element_skew), weights(vocabulary, word_skew)
+        for batch in batches:
+            rows: list[tuple] = []
+            for doc in batch.column(0).to_pylist():
+                rng = np.random.default_rng((seed, doc))
+                parent, level = np.zeros(elements, int), np.zeros(elements, int)
+                for n in range(1, elements):
+                    parent[n] = rng.choice(np.flatnonzero(level[:n] < depth))
+                    level[n] = level[parent[n]] + 1
+                children: list[list[int]] = [[] for _ in range(elements)]
+                for n in range(1, elements):
+                    children[parent[n]].append(n)
+                holder = rng.integers(0, elements, words)
+                for k, h in enumerate(holder):
+                    children[h].append(-1 - k)
+                name, word = np.searchsorted(by_name, rng.random(elements)), np.searchsorted(by_word, rng.random(words))
+                at, stack = 1, [(0, iter(rng.permutation(children[0]).tolist()), 1)]
+                while stack:
+                    node, rest, start = stack[-1]
+                    child = next(rest, None)
+                    at += 1
+                    if child is None:
+                        stack.pop()
+                        rows.append((doc, "element", f"e{name[node]}", start, at, int(level[node])))
+                    elif child < 0:
+                        rows.append((doc, "word", f"w{word[-1 - child]}", at, at, int(level[node]) + 1))
+                    else:
+                        stack.append((child, iter(rng.permutation(children[child]).tolist()), at))
+            kinds = (pa.int64(), pa.string(), pa.string(), pa.int64(), pa.int64(), pa.int32())
+            yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], k) for i, k in enumerate(kinds)], names=[x.split()[0] for x in _ZIPF.split(", ")])
+
+    rows = spark.range(docs).mapInArrow(kernel, _ZIPF)
+    elements_out = rows.where("kind = 'element'").select("term", "doc_id", "start_pos", "end_pos", "depth")
+    return Index(elements_out, rows.where("kind = 'word'").select("term", "doc_id", F.col("start_pos").alias("pos"), "depth"))

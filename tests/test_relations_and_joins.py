@@ -155,7 +155,7 @@ def test_chooser_on_the_printed_sizes():
 
 def test_cache_model_favours_the_merge():
     outer, inner = [(i * 10, i * 10 + 9) for i in range(2000)], list(range(1, 20000, 3))
-    merge, seek = (counters.cache_model(t(outer, inner), l1=512) for t in (counters.merge_trace, counters.seek_trace))
+    merge, seek = (counters.cache_model(t(outer, inner), l1=128) for t in (counters.merge_trace, counters.seek_trace))
     assert merge["l1_misses"] < seek["l1_misses"] and merge["l1_accesses"] < seek["l1_accesses"]
 
 
@@ -174,3 +174,14 @@ def test_plans(wild):
     assert shape.count("Exchange") == 1
     with pytest.raises(ValueError):
         sweep(wild.element("a"), wild.word("u"), near(1))
+
+
+def test_generated_corpus(spark):
+    from spanjoin.workloads import zipf_corpus
+
+    x = zipf_corpus(spark, 12)
+    assert check_postings(x).count() == 0
+    assert x.elements.count() == 12 * 40 and x.words.count() == 12 * 160
+    top = [r["count"] for r in x.words.groupBy("term").count().orderBy(F.desc("count")).limit(2).collect()]
+    assert top[0] > 1.2 * top[1]
+    assert rows(layered_asof(x.element("e0"), x.word("w0"))) == rows(brute(x.element("e0"), x.word("w0")))
