@@ -5,6 +5,7 @@ from __future__ import annotations
 import functools
 import itertools
 import json
+import operator
 import os
 import re
 import unicodedata
@@ -136,17 +137,18 @@ class WordPieces:
         """
         if len(self.memo) > MEMO_ENTRIES:
             self.memo = dict(self._fresh)
-        cut = [[*self._stretches(t)] for t in texts]
         known = self.memo
-        new = set().union(*itertools.chain.from_iterable(cut)) - known.keys()
+        cut = [[*itertools.chain.from_iterable(self._stretches(t))] for t in texts]
+        found = [[*map(known.get, stretches)] for stretches in cut]
+        gaps = [[*itertools.compress(range(len(ids)), map(operator.not_, ids))] for ids in found]
+        new = {stretches[i] for stretches, places in zip(cut, gaps, strict=True) for i in places}
         mixed = {x: self._cut(x) for x in new if not x.isalpha()}
         self.learn(new.difference(mixed).union(*mixed.values()) - known.keys())
         compound = {x: b"".join([known[w] for w in words]) for x, words in mixed.items() if len(words) != 1}
-        known |= compound
-        out = [b"".join(map(known.__getitem__, itertools.chain.from_iterable(parts))) for parts in cut]
-        for x in compound:
-            del known[x]
-        return out
+        for stretches, ids, places in zip(cut, found, gaps, strict=True):
+            for i in places:
+                ids[i] = compound.get(stretches[i]) or known[stretches[i]]
+        return [b"".join(ids) for ids in found]
 
 
 @functools.lru_cache(maxsize=1)
