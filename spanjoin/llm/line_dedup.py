@@ -72,9 +72,15 @@ def _digest(line: str) -> bytes:
     return xxh3_128_digest(line.encode("utf-8", "surrogatepass"))
 
 
+def _slices(batches: Iterator[pa.RecordBatch], rows: int = 1000) -> Iterator[pa.RecordBatch]:
+    """Smaller batches, so that the lines of few documents are Python objects at once."""
+    for batch in batches:
+        yield from (batch.slice(at, rows) for at in range(0, batch.num_rows, rows))
+
+
 def _split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Lines with a word: owner, number and hash."""
-    for batch in batches:
+    for batch in _slices(batches):
         rows, numbers, hashes = [], [], []
         for i, text in enumerate(batch.column(2)):
             for n, line in enumerate((text.as_py() or "").split("\n")):
@@ -97,7 +103,7 @@ def _key(digest: bytes) -> int:
 
 def _band(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Band keys of the lines of a batch, once for equal lines."""
-    for batch in batches:
+    for batch in _slices(batches):
         lines = _distinct_lines(batch.column(0))
         hashes, texts = np.frombuffer(b"".join(lines), "<i8")[::2], list(lines.values())
         for a, b in chunks(texts):
@@ -200,7 +206,7 @@ def _texts_of(docs: DataFrame, keys: DataFrame) -> DataFrame:
 
     def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = shared.value
-        for batch in batches:
+        for batch in _slices(batches):
             lines = _distinct_lines(batch.column(0))
             keys = np.frombuffer(b"".join(lines), "<i8")[::2]
             place = keys & mask
