@@ -26,6 +26,8 @@ SEGMENT_CHARS = 1 << 20
 MEMO_ENTRIES = 300_000
 #: Pre-tokens that the library gets in one line.
 _LINE_WORDS = 1000
+#: Marks that begin no contraction.
+_MARKS = ".,;:!?"
 #: Separators that str.split() takes for white space and the vocabulary does not.
 _SEPARATORS = re.compile("[\x1c-\x1f]")
 
@@ -109,6 +111,11 @@ class WordPieces:
             plain = self._normal(part) if not special else part
             yield [part] if special else self._cut(plain) if _SEPARATORS.search(plain) else plain.split()
 
+    def _cut_stretch(self, stretch: str) -> list[str]:
+        """Pre-tokens of a stretch; letters and then marks are two, for which the pattern need not run."""
+        core = stretch.rstrip(_MARKS)
+        return [core, stretch[len(core) :]] if core.isalpha() and len(core) < len(stretch) else self._cut(stretch)
+
     def pieces_of(self, words: list[str]) -> list[bytes]:
         """The packed ids of each of the given pre-tokens; the library sees many in one line, which costs less."""
         out: list[bytes] = []
@@ -142,7 +149,7 @@ class WordPieces:
         found = [[*map(known.get, stretches)] for stretches in cut]
         gaps = [[*itertools.compress(range(len(ids)), map(operator.not_, ids))] for ids in found]
         new = {stretches[i] for stretches, places in zip(cut, gaps, strict=True) for i in places}
-        mixed = {x: self._cut(x) for x in new if not x.isalpha()}
+        mixed = {x: self._cut_stretch(x) for x in new if not x.isalpha()}
         self.learn(new.difference(mixed).union(*mixed.values()) - known.keys())
         compound = {x: b"".join([known[w] for w in words]) for x, words in mixed.items() if len(words) != 1}
         for stretches, ids, places in zip(cut, found, gaps, strict=True):
