@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from spanjoin.llm.decontaminate import drop_contaminated
 from spanjoin.llm.line_dedup import drop_repeated_lines
-from spanjoin.llm.packing import pack
+from spanjoin.llm.packing import sequences
 from spanjoin.llm.quality_rules import keep_quality
 from spanjoin.llm.simhash import keep_first_of_class
 from spanjoin.plans.durable import written
@@ -37,8 +37,8 @@ def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The pieces of all documents left, in sequences of fixed length."""
-    return pack(docs)
+    """The token ids of all documents left, as pieces of sequences of fixed length."""
+    return sequences(docs)
 
 
 STAGES: list[tuple[str, Stage]] = [

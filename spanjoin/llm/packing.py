@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import zlib
 from collections.abc import Iterator, Mapping
 
 import numpy as np
@@ -15,7 +14,7 @@ from spanjoin.plans.durable import written
 
 END_ID = 2
 MAX_QUEUES = 256
-_PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, queue int"
+_PIECES = "doc_id long, start long, length long, ids binary, doc_tokens long, sequence_id long, offset long, queue int"
 
 
 def round_robin(queue: np.ndarray, tokens: np.ndarray, share: np.ndarray, deficit: np.ndarray, window: int, segment: int) -> Iterator[tuple[int, int, int]]:
@@ -89,15 +88,15 @@ def _lay_out(window: int, segment: int, queues: int):
                 held = doc, np.frombuffer(ids[int(order[doc])].as_buffer(), kind).astype("<u4")
             while length:
                 take = min(length, window - position % window)
-                out.append((names[doc], start, take, zlib.crc32(held[1][start : start + take]), tokens[doc], position // window, position % window, queue[doc]))
+                out.append((names[doc], start, take, held[1][start : start + take].tobytes(), tokens[doc], position // window, position % window, queue[doc]))
                 start, length, position = start + take, length - take, position + take
-        kinds = [pa.int64()] * 7 + [pa.int32()]
+        kinds = [*[pa.int64()] * 3, pa.binary(), *[pa.int64()] * 3, pa.int32()]
         return pa.table([pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)], names=[c.split()[0] for c in _PIECES.split(", ")])
 
     return kernel
 
 
-def pack(
+def sequences(
     docs: DataFrame,
     window: int = 4096,
     vocabulary: str = VOCABULARY,
@@ -105,8 +104,10 @@ def pack(
     segment: int = 1024,
     part_tokens: int = 2_000_000,
 ) -> DataFrame:
-    """Return the pieces of all documents: ``doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset, queue``.
+    """Return the pieces of all documents with their ids: ``doc_id, start, length, ids, doc_tokens, sequence_id, offset, queue``.
 
+    ``ids`` are ``length`` little-endian numbers of four bytes; the pieces of a sequence in the order
+    of ``offset`` are the sequence.
     A document is its ids and the end id 2.  Sources are queues; ``targets`` gives token shares (the
     sources it leaves out share what is left to 1), else each source's share of all tokens is aimed
     at in every window.  At most ``MAX_QUEUES`` sources (the largest, or those of ``targets``) have
@@ -141,3 +142,8 @@ def pack(
     starts = grid.withColumn("deficit", F.col("share") * F.col("offset") - F.coalesce(F.sum("t").over(served), F.lit(0))).select("part", "queue", "share", "deficit", "offset")
     kernel = _lay_out(window, segment, len(named) + 1)
     return dealt.select("part", "place", "queue", "doc_id", "tokens", "ids").groupBy("part").cogroup(starts.groupBy("part")).applyInArrow(kernel, _PIECES)
+
+
+def pack(docs: DataFrame, **options) -> DataFrame:
+    """The pieces of ``sequences`` with a checksum of the ids in the place of the ids; takes the same options."""
+    return sequences(docs, **options).select("doc_id", "start", "length", F.crc32("ids").alias("ids_crc32"), "doc_tokens", "sequence_id", "offset", "queue")

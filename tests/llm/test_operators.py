@@ -172,6 +172,26 @@ def test_mixture_follows_the_targets(docs, library):
             assert all(abs(got[q] - share[q] * done) <= 1024 + 128 for q in share)
 
 
+def test_sequences_hold_the_ids(docs, odd, library):
+    """The ids that come out are the ids of all texts: pieces join to documents, offsets to whole windows."""
+    for frame, options in ((odd, {}), (docs, {"window": 1024, "segment": 256, "part_tokens": 30_000})):
+        texts = Counter()
+        for r in frame.select("doc_id", "text").collect():
+            texts[r["doc_id"], np.array([*library.encode(r["text"] or "", add_special_tokens=False).ids, packing.END_ID], "<u4").tobytes()] += 1
+        whole, filled = defaultdict(list), Counter()
+        for p in packing.sequences(frame, **options).collect():
+            assert len(p["ids"]) == 4 * p["length"]
+            whole[p["doc_id"]].append((p["start"], bytes(p["ids"])))
+            filled[p["sequence_id"]] += p["length"]
+        for d in whole:
+            mine = [ids for (doc, ids), n in texts.items() if doc == d for _ in range(n)]
+            assert sorted(whole[d])[0][0] == 0 and sum(len(x) for _, x in whole[d]) == sum(map(len, mine))
+            if len(mine) == 1:
+                assert b"".join(x for _, x in sorted(whole[d])) == mine[0]
+        assert {d for d, _ in texts} == whole.keys()
+        assert all(n == options.get("window", 4096) for s, n in filled.items() if s < max(filled))
+
+
 def test_round_robin_carries_credit():
     queue, sizes = np.array([0] * 50 + [1] * 50), np.full(100, 30)
     share = np.array([0.75, 0.25])
@@ -454,3 +474,15 @@ def test_pipeline(spark, sf):
     pieces = corpus_pipeline.run(spark, sf).collect()
     assert {p["doc_id"] for p in pieces} == {r["doc_id"] for r in kept.collect()}
     assert 0 < kept.count() < docs.count()
+
+
+def test_pipeline_ends_in_token_ids(spark, sf, library):
+    import corpus_pipeline
+
+    docs = spark.read.parquet(f"{sf}/documents.parquet").limit(20)
+    whole = defaultdict(list)
+    for p in corpus_pipeline.STAGES[-1][1](spark, docs, sf).collect():
+        whole[p["doc_id"]].append((p["start"], bytes(p["ids"])))
+    for r in docs.collect():
+        ids = np.frombuffer(b"".join(x for _, x in sorted(whole[r["doc_id"]])), "<u4")
+        assert ids.tolist() == [*library.encode(r["text"] or "", add_special_tokens=False).ids, packing.END_ID]
