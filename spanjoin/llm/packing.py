@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Iterator, Mapping
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -13,7 +14,6 @@ from spanjoin.llm.tokens import VOCABULARY, word_pieces
 from spanjoin.plans.durable import written
 
 END_ID = 2
-MAX_QUEUES = 256
 _PIECES = "doc_id long, start long, length long, ids binary, doc_tokens long, sequence_id long, offset long, queue int"
 
 
@@ -49,32 +49,41 @@ def round_robin(queue: np.ndarray, tokens: np.ndarray, share: np.ndarray, defici
 
 
 def _tokenised(vocabulary: str):
+    """Kernel from texts to ids; ``before`` is what the source's texts earlier in the same task came to."""
+
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         pieces = word_pieces(vocabulary)
         end = np.array([END_ID], pieces.id_type).tobytes()
+        sums: dict[str, int] = {}
         for whole in batches:
             for at in range(0, whole.num_rows, 300):
                 batch = whole.slice(at, 300)
                 ids = [x + end for x in pieces.ids([t or "" for t in batch.column(2).to_pylist()])]
-                counts = pa.array([len(x) // pieces.id_type.itemsize for x in ids], pa.int64())
-                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), counts, pa.array(ids, pa.binary())], names=["doc_id", "source", "tokens", "ids"])
+                counts = [len(x) // pieces.id_type.itemsize for x in ids]
+                before = []
+                for source, n in zip(batch.column(1).to_pylist(), counts, strict=True):
+                    before.append(sums.get(source, 0))
+                    sums[source] = before[-1] + n
+                columns = [batch.column(0), batch.column(1), pa.array(counts, pa.int64()), pa.array(before, pa.int64()), pa.array(ids, pa.binary())]
+                yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "source", "tokens", "before", "ids"])
 
     return kernel
 
 
-def _lay_out(window: int, segment: int, queues: int):
-    """Kernel of one packing partition: its documents and its queues' credits in, pieces out."""
+def _lay_out(window: int, segment: int):
+    """Kernel of one packing partition: its stretches of documents and its place in the whole in, pieces out."""
 
-    def kernel(docs: pa.Table, starts: pa.Table) -> pa.Table:
-        share, deficit = np.zeros(queues), np.zeros(queues)
-        at = starts["queue"].to_numpy()
-        share[at], deficit[at] = starts["share"].to_numpy(), starts["deficit"].to_numpy()
-        position = int(starts["offset"][0].as_py())
-        order = np.argsort(docs["place"].to_numpy(), kind="stable")
-        tokens, queue, names = docs["tokens"].to_numpy()[order], docs["queue"].to_numpy()[order], docs["doc_id"].to_numpy(zero_copy_only=False)[order]
+    def kernel(docs: pa.Table, place: pa.Table) -> pa.Table:
+        position, clock = place["offset"][0].as_py(), place["clock"][0].as_py()
+        names, queue = np.unique(docs["queue"].to_numpy(), return_inverse=True)
+        at = docs["at"].to_numpy()
+        order = np.lexsort([docs["start"].to_numpy(), at, queue])
+        queue, at, tokens = queue[order], at[order], docs["length"].to_numpy()[order]
+        first = np.searchsorted(queue, np.arange(len(names)))
+        share, begin = docs["share"].to_numpy()[order][first], docs["begin"].to_numpy()[order][first]
+        deficit = share * (clock - begin) - at[first]
+        doc_id, start_of, doc_tokens = (docs[c].to_numpy(zero_copy_only=False)[order] for c in ("doc_id", "start", "tokens"))
         ids = docs["ids"].combine_chunks()
-        width = len(ids[int(order[0])].as_py()) // int(tokens[0])
-        kind = {2: "<u2", 4: "<u4"}[width]
         held: tuple[int, np.ndarray] = (-1, np.zeros(0, np.uint32))
         runs: list[list[int]] = []
         for doc, start, length in round_robin(queue, tokens, share, deficit, window, segment):
@@ -85,10 +94,11 @@ def _lay_out(window: int, segment: int, queues: int):
         out: list[tuple] = []
         for doc, start, length in runs:
             if held[0] != doc:
-                held = doc, np.frombuffer(ids[int(order[doc])].as_buffer(), kind).astype("<u4")
+                raw = ids[int(order[doc])].as_buffer()
+                held = doc, np.frombuffer(raw, {2: "<u2", 4: "<u4"}[len(raw) // int(tokens[doc])]).astype("<u4")
             while length:
                 take = min(length, window - position % window)
-                out.append((names[doc], start, take, held[1][start : start + take].tobytes(), tokens[doc], position // window, position % window, queue[doc]))
+                out.append((doc_id[doc], start_of[doc] + start, take, held[1][start : start + take].tobytes(), doc_tokens[doc], position // window, position % window, names[queue[doc]]))
                 start, length, position = start + take, length - take, position + take
         kinds = [*[pa.int64()] * 3, pa.binary(), *[pa.int64()] * 3, pa.int32()]
         return pa.table([pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)], names=[c.split()[0] for c in _PIECES.split(", ")])
@@ -96,6 +106,68 @@ def _lay_out(window: int, segment: int, queues: int):
     return kernel
 
 
+def _queues(sums: DataFrame, targets: Mapping[str, float] | None) -> DataFrame:
+    """``source, queue, total, share, begin`` of every source: its tokens, its share, and when its turn begins.
+
+    The clock counts tokens as long as every queue waits: at clock ``c`` a queue is due
+    ``share * (c - begin)`` tokens.  Sources without a share begin when all others have ended.
+    """
+    queues = sums.groupBy("source").agg(F.sum("t").alias("total"))
+    everything = Window.partitionBy(F.lit(0))
+    if targets:
+        if min(targets.values()) < 0:
+            raise ValueError("a share is not negative")
+        whole = max(1.0, sum(targets.values()))
+        aims = sums.sparkSession.createDataFrame([(s, w / whole) for s, w in targets.items()], "source string, aim double")
+        queues = queues.join(F.broadcast(aims), "source", "left")
+        rest = F.when(F.col("aim").isNull(), F.col("total"))
+        queues = queues.withColumn("share", F.coalesce("aim", F.lit(max(0.0, 1 - sum(targets.values()))) * rest / F.sum(rest).over(everything)))
+    else:
+        queues = queues.withColumn("share", F.col("total") / F.sum("total").over(everything))
+    idle = F.col("share") <= 0
+    ends = F.max(F.when(~idle, F.col("total") / F.col("share"))).over(everything)
+    late = F.col("total") / F.sum(F.when(idle, F.col("total"))).over(everything)
+    queues = queues.withColumn("begin", F.when(idle, F.coalesce(ends, F.lit(0.0))).otherwise(0.0)).withColumn("share", F.when(idle, late).otherwise(F.col("share")))
+    return queues.withColumn("queue", F.row_number().over(Window.orderBy(F.desc("total"), "source")) - 1)
+
+
+def _borders(queues: DataFrame, part_tokens: int) -> np.ndarray:
+    """Clock at which each packing partition begins, so that each is due ``part_tokens`` tokens.
+
+    What is due in all grows by the shares of the queues that wait, a line that bends where one begins or ends.
+    """
+    bends = queues.select(F.inline(F.array(F.struct(F.col("begin").alias("clock"), F.col("share").alias("turn")), F.struct((F.col("begin") + F.col("total") / F.col("share")).alias("clock"), (-F.col("share")).alias("turn")))))
+    bends = bends.groupBy("clock").agg(F.sum("turn").alias("turn"))
+    along = Window.orderBy("clock")
+    lines = bends.select("clock", F.sum("turn").over(along).alias("slope"), F.lead("clock").over(along).alias("next")).where("next IS NOT NULL AND slope > 0")
+    lines = lines.withColumn("due", F.coalesce(F.sum(F.expr("slope * (next - clock)")).over(along.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0.0)))
+    lines = lines.withColumn("k0", F.ceil(F.col("due") / part_tokens)).withColumn("k1", F.ceil(F.expr("due + slope * (next - clock)") / part_tokens) - 1).where("k1 >= k0")
+    found = lines.select(F.explode(F.sequence("k0", "k1")).alias("k"), "due", "clock", "slope").select(F.expr(f"clock + (k * {part_tokens} - due) / slope").alias("border")).collect()
+    return np.array([0.0, *sorted(r["border"] for r in found if r["border"] > 0)])
+
+
+def _stretches(borders: np.ndarray, segment: int):
+    """Function of a document's place in its queue: the stretches of whole segments that each packing partition gets."""
+
+    @F.pandas_udf("array<struct<part: int, start: long, length: long>>")
+    def stretches(at: pd.Series, tokens: pd.Series, share: pd.Series, begin: pd.Series) -> pd.Series:
+        at, tokens, share, begin = (x.to_numpy() for x in (at, tokens, share, begin))
+        count = -(-tokens // segment)
+        low = np.maximum(np.searchsorted(borders, begin + at / share, side="right") - 2, 0)
+        high = np.minimum(np.searchsorted(borders, begin + (at + tokens) / share, side="right"), len(borders) - 1)
+        out = []
+        for i in range(len(at)):
+            parts = np.arange(low[i], high[i] + 1)
+            cuts = np.clip(np.ceil((share[i] * (borders[parts] - begin[i]) - at[i]) / segment), 0, count[i]).astype(np.int64)
+            cuts = np.append(cuts, count[i]) * segment
+            cuts[0] = 0
+            cuts = np.minimum(cuts, tokens[i])
+            out.append([{"part": int(p), "start": int(a), "length": int(b - a)} for p, a, b in zip(parts, cuts[:-1], cuts[1:], strict=True) if b > a])
+        return pd.Series(out)
+
+    return stretches
+
+
 def sequences(
     docs: DataFrame,
     window: int = 4096,
@@ -107,41 +179,41 @@ def sequences(
     """Return the pieces of all documents with their ids: ``doc_id, start, length, ids, doc_tokens, sequence_id, offset, queue``.
 
     ``ids`` are ``length`` little-endian numbers of four bytes; the pieces of a sequence in the order
-    of ``offset`` are the sequence.
-    A document is its ids and the end id 2.  Sources are queues; ``targets`` gives token shares (the
-    sources it leaves out share what is left to 1), else each source's share of all tokens is aimed
-    at in every window.  At most ``MAX_QUEUES`` sources (the largest, or those of ``targets``) have
-    a queue each, all others one together.  Documents are dealt by hash over packing partitions of
-    about ``part_tokens``; each begins with the credit that the ones before leave to each queue and
-    with the position that they end at, both from prefix sums over partition totals, so windows run
-    on over the borders and only the very last one is padded.
+    of ``offset`` are the sequence.  A document is its ids and the end id 2.  Every source is a
+    queue, in the order of the table; ``targets`` gives token shares (the sources it leaves out share
+    what is left to 1, by their tokens; without a share they come last), else each source's share of
+    all tokens is aimed at in every window.
+
+    The work is cut into packing partitions of about ``part_tokens``.  A segment's place in its queue
+    (a prefix sum) says when it is due, hence its partition, so each partition holds what every queue
+    is due in it, to a segment; a long document goes on in the next ones.  A partition begins with the
+    credit that each queue's place leaves it and the position at which the ones before end, so windows run on
+    over the borders and only the very last one is padded.
 
     Null and empty texts are one id (the end); null sources form a queue; repeated rows are packed
     each; an empty table gives no pieces.  Long texts are served in segments of ``segment`` ids.
     """
-    spark = docs.sparkSession
     texts = docs.select(F.col("doc_id").cast("long"), F.coalesce("source", F.lit("")).alias("source"), "text")
-    ids = texts.mapInArrow(_tokenised(vocabulary), "doc_id long, source string, tokens long, ids binary")
-    table = written(ids.withColumn("place", F.xxhash64(F.monotonically_increasing_id())), "tokens")
-    by_source = table.groupBy("source").agg(F.sum("tokens").alias("t")).orderBy(F.desc("t"), "source").limit(MAX_QUEUES - 1).collect()
-    total = table.agg(F.coalesce(F.sum("tokens"), F.lit(0))).first()[0]
-    named = [(s, float(w)) for s, w in targets.items()] if targets else [(r["source"], r["t"] / total) for r in by_source]
-    if len(named) >= MAX_QUEUES:
-        raise ValueError(f"at most {MAX_QUEUES - 1} sources can have a target")
-    rest = max(0.0, 1 - sum(w for _, w in named))
-    queues = spark.createDataFrame([(s, i) for i, (s, _) in enumerate(named)], "source string, queue int") if named else spark.createDataFrame([], "source string, queue int")
-    shares = F.array(*(F.struct(F.lit(i).alias("queue"), F.lit(w).alias("share")) for i, w in enumerate([*(w for _, w in named), rest])))
-    parts = max(1, -(-total // part_tokens))
-    dealt = table.join(F.broadcast(queues), "source", "left").withColumn("queue", F.coalesce("queue", F.lit(len(named)))).withColumn("part", F.pmod("place", F.lit(parts)))
-
-    sums = written(dealt.groupBy("part", "queue").agg(F.sum("tokens").alias("t")), "queues")
+    ids = texts.mapInArrow(_tokenised(vocabulary), "doc_id long, source string, tokens long, before long, ids binary")
+    table = written(ids.withColumn("task", F.spark_partition_id()), "tokens")
+    sums = written(table.groupBy("source", "task").agg(F.sum("tokens").alias("t")), "queues")
+    queues = written(_queues(sums, targets), "shares")
+    earlier = Window.partitionBy("source").orderBy("task").rowsBetween(Window.unboundedPreceding, -1)
+    bases = sums.withColumn("base", F.coalesce(F.sum("t").over(earlier), F.lit(0))).join(queues, "source").select("source", "task", "base", "queue", "share", "begin")
+    bases = written(bases, "places")
+    borders = _borders(queues, part_tokens)
+    cut = _stretches(borders, segment)
+
+    placed = table.join(bases, ["source", "task"]).withColumn("at", F.col("base") + F.col("before"))
+    dealt = placed.select("doc_id", "queue", "share", "begin", "at", "tokens", "ids", F.explode(cut("at", "tokens", "share", "begin")).alias("cut"))
+    width = F.expr("octet_length(ids) div tokens")
+    bytes_of = F.col("ids").substr((F.col("cut.start") * width + 1).cast("int"), (F.col("cut.length") * width).cast("int"))
+    dealt = dealt.select("cut.part", "doc_id", "queue", "share", "begin", (F.col("at") + F.col("cut.start")).alias("at"), "cut.start", "cut.length", "tokens", bytes_of.alias("ids"))
+    sizes = placed.select(F.explode(cut("at", "tokens", "share", "begin")).alias("cut")).groupBy("cut.part").agg(F.sum("cut.length").alias("size"))
     before = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
-    sizes = sums.groupBy("part").agg(F.sum("t").alias("size")).withColumn("offset", F.coalesce(F.sum("size").over(before), F.lit(0)))
-    served = Window.partitionBy("queue").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
-    grid = sizes.select("part", "offset", F.inline(shares)).join(sums, ["part", "queue"], "left")
-    starts = grid.withColumn("deficit", F.col("share") * F.col("offset") - F.coalesce(F.sum("t").over(served), F.lit(0))).select("part", "queue", "share", "deficit", "offset")
-    kernel = _lay_out(window, segment, len(named) + 1)
-    return dealt.select("part", "place", "queue", "doc_id", "tokens", "ids").groupBy("part").cogroup(starts.groupBy("part")).applyInArrow(kernel, _PIECES)
+    clocks = docs.sparkSession.createDataFrame([(k, float(x)) for k, x in enumerate(borders)], "part int, clock double")
+    starts = sizes.withColumn("offset", F.coalesce(F.sum("size").over(before), F.lit(0))).join(clocks, "part")
+    return dealt.groupBy("part").cogroup(starts.groupBy("part")).applyInArrow(_lay_out(window, segment), _PIECES)
 
 
 def pack(docs: DataFrame, **options) -> DataFrame:

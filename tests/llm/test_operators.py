@@ -172,6 +172,57 @@ def test_mixture_follows_the_targets(docs, library):
             assert all(abs(got[q] - share[q] * done) <= 1024 + 128 for q in share)
 
 
+def mixture_errors(pieces, due, window):
+    """Largest distance of any source from what it is due, over the ends of all windows."""
+    got, worst = Counter(), 0.0
+    for n, p in enumerate(sorted(pieces, key=lambda p: (p["sequence_id"], p["offset"]))):
+        got[p["source"]] += p["length"]
+        if (p["offset"] + p["length"]) == window:
+            worst = max(worst, *(abs(got[s] - x) for s, x in due(sum(got.values())).items()))
+    return worst
+
+
+def test_mixture_holds_over_many_partitions(spark, docs, library):
+    """Every window of every packing partition is on target, with a document that spans many partitions."""
+    giant = docs.limit(1).select(F.lit(10**6).alias("doc_id"), F.lit("giant words of one text " * 20_000).alias("text"), "lang", F.lit("src0").alias("source"), "n_chars")
+    frame = docs.unionByName(giant)
+    source = {r["doc_id"]: r["source"] for r in frame.select("doc_id", "source").collect()}
+    for targets in (None, {"src1": 0.5, "src2": 0.2}, {"src1": 0.6, "src2": 0.4}):
+        pieces = [p.asDict() | {"source": source[p["doc_id"]]} for p in packing.sequences(frame, window=1024, segment=128, part_tokens=20_000, targets=targets).collect()]
+        totals = Counter()
+        for p in pieces:
+            totals[p["source"]] += p["length"]
+        whole = sum(totals.values())
+        assert whole > 10 * 20_000 and len({p["queue"] for p in pieces}) == len(totals)
+        left = 1 - sum((targets or {}).values())
+        others = sum(n for s, n in totals.items() if s not in (targets or {}))
+        shares = {s: targets[s] if targets and s in targets else left * n / others for s, n in totals.items()}
+
+        def due(done, totals=totals, shares=shares):
+            """What a fluid scheduler has served: the waiting sources share each step by weight."""
+            out, waiting = dict.fromkeys(totals, 0.0), {s for s in totals if shares[s] > 1e-9}
+            while done > 1e-6:
+                waiting = {s for s in waiting if totals[s] - out[s] > 1e-6} or {s for s in totals if totals[s] - out[s] > 1e-6}
+                if not waiting:
+                    break
+                weights = {s: shares[s] if shares[s] > 1e-9 else totals[s] for s in waiting}
+                step = min(done / sum(weights.values()), *((totals[s] - out[s]) / weights[s] for s in waiting), np.inf)
+                for s in waiting:
+                    out[s] += step * weights[s]
+                done -= step * sum(weights.values())
+            return out
+
+        assert mixture_errors(pieces, due, 1024) <= 1024 + 128
+
+
+def test_every_source_has_its_queue(spark):
+    frame = spark.createDataFrame([(i, f"words of text {i}", "en", f"source {i % 400}", 20) for i in range(1200)], DOCS)
+    queues = defaultdict(set)
+    for p in packing.sequences(frame, part_tokens=3_000).collect():
+        queues[p["queue"]].add(p["doc_id"] % 400)
+    assert len(queues) == 400 and all(len(x) == 1 for x in queues.values())
+
+
 def test_sequences_hold_the_ids(docs, odd, library):
     """The ids that come out are the ids of all texts: pieces join to documents, offsets to whole windows."""
     for frame, options in ((odd, {}), (docs, {"window": 1024, "segment": 256, "part_tokens": 30_000})):
