@@ -17,31 +17,47 @@ WIDTH = 5
 CONTAINMENT = 0.8
 #: Item shingles of one block of queries; its index (about 40 bytes a shingle) is all that is broadcast.
 BLOCK_SHINGLES = 1_000_000
+#: Items of at most this many shingles are looked for among all shingles of a text, longer ones in its sketch.
+SHORT_SHINGLES = 8
 _FILTER_BITS = 22
 _SPARE_BITS = 2
 
 
 @dataclass
 class Index:
-    """Shingles of a block of items: sorted hashes, the items of each, and a bit filter over the hashes."""
+    """Shingles of a block of items: sorted hashes, the items of each, and bit filters over the hashes of all items and of the short ones."""
 
     ids: list
     sizes: np.ndarray
     hashes: np.ndarray
     items: np.ndarray
     filter: np.ndarray
+    short: np.ndarray
 
     @classmethod
     def of(cls, ids: list, owners: np.ndarray, hashes: np.ndarray) -> Index:
         order = np.argsort(hashes, kind="stable")
         hashes, items = hashes[order], owners[order]
-        bits = np.zeros(1 << _FILTER_BITS, bool)
-        bits[(hashes & np.uint64((1 << _FILTER_BITS) - 1)).astype(np.int64)] = True
-        return cls(ids, np.bincount(owners, minlength=len(ids)), hashes, items, bits)
-
-    def find(self, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """``(place in hashes, item)`` for every hash that an item has."""
-        maybe = np.flatnonzero(self.filter[(hashes & np.uint64((1 << _FILTER_BITS) - 1)).astype(np.int64)])
+        sizes = np.bincount(owners, minlength=len(ids))
+        bits, short = np.zeros(1 << _FILTER_BITS, bool), np.zeros(1 << _FILTER_BITS, bool)
+        bits[cls._bit(hashes)] = True
+        short[cls._bit(hashes[sizes[items] <= SHORT_SHINGLES])] = True
+        return cls(ids, sizes, hashes, items, bits, short)
+
+    @staticmethod
+    def _bit(hashes: np.ndarray) -> np.ndarray:
+        return (hashes & np.uint64((1 << _FILTER_BITS) - 1)).astype(np.int64)
+
+    def find(self, hashes: np.ndarray, short: bool = False) -> tuple[np.ndarray, np.ndarray]:
+        """``(place in hashes, item)`` for every hash that an item has; only short items if ``short``."""
+        place, item = self._find(hashes, self.short if short else self.filter)
+        if short and len(place):
+            kept = self.sizes[item] <= SHORT_SHINGLES
+            place, item = place[kept], item[kept]
+        return place, item
+
+    def _find(self, hashes: np.ndarray, bits: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        maybe = np.flatnonzero(bits[self._bit(hashes)])
         low, high = (np.searchsorted(self.hashes, hashes[maybe], side=s) for s in ("left", "right"))
         many = high - low
         place = np.repeat(maybe, many)
@@ -74,7 +90,8 @@ def contained_items(texts: list[str], index: Index, share: float, width: int = W
             continue
         minima, of = sketch_minima(found.hashes, found.owner, b - a)
         place, item = index.find(minima)
-        candidates = np.unique(np.stack([of[place], item]), axis=1)
+        exactly, brief = index.find(found.hashes, short=True)
+        candidates = np.unique(np.stack([np.concatenate([of[place], found.owner[exactly]]), np.concatenate([item, brief])]), axis=1)
         if not candidates.shape[1]:
             continue
         chosen = np.zeros(b - a, bool)
@@ -115,9 +132,12 @@ def contaminated_pairs(docs: DataFrame, items: DataFrame, share: float = CONTAIN
 
     Items are the query set, broadcast in blocks of checked size; documents are scanned, not
     shuffled.  Found means: at least ``share`` of the item's distinct five-word shingles are in the
-    document (words are runs of letters and digits, case aside), candidates coming from the sketches
-    and each verified by its exact shingles.  An item of fewer than five words has no shingles and
-    is never found, nor is anything in null or empty texts.  Repeated document rows give repeated
+    document (words are runs of letters and digits, case aside).  Candidates among the items of at
+    most ``SHORT_SHINGLES`` shingles come from all shingles of the document, so none is missed; those
+    among the longer ones come from the sketches, where one shingle that survives is enough: with
+    nine or more, at least eight of them shared, an item is missed with probability below 0.115**8,
+    about 3e-8.  Each is verified by its exact shingles.  An item of fewer than five words has no
+    shingles and is never found, nor is anything in null or empty texts.  Repeated document rows give repeated
     pairs; items with the same id count as one.
     """
     found = None

@@ -511,6 +511,19 @@ def test_short_items_in_long_texts(spark, odd):
     assert decontaminate.contaminated_pairs(frame.limit(0), items).count() == 0
 
 
+def test_no_short_item_is_missed(spark):
+    """Items of one to nine shingles, each word for word inside a text of its own."""
+    rng = np.random.default_rng(8)
+    items = [(i, " ".join(f"q{i}x{k}" for k in range(5 + i % 9))) for i in range(450)]
+    filler = [" ".join(f"w{x}" for x in rng.integers(0, 5000, int(rng.integers(50, 500)))) for _ in items]
+    docs = spark.createDataFrame([(i, f"{filler[i]} {text} {filler[-i]}") for i, text in items], "doc_id long, text string")
+    known = spark.createDataFrame(items, "item_id long, text string")
+    wanted = {(i, i, 1 + i % 9, 1 + i % 9) for i, _ in items}
+    assert {tuple(r) for r in decontaminate.contaminated_pairs(docs, known).collect()} == wanted
+    assert {tuple(r) for r in decontaminate.contaminated_pairs(docs, known, block_shingles=900).collect()} == wanted
+    assert decontaminate.drop_contaminated(docs, known).count() == 0
+
+
 # --- the whole ---
 
 
