@@ -6,10 +6,10 @@ from collections.abc import Sequence
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from spanjoin.plans.durable import ranked
+from spanjoin.plans.durable import ranked, scratch
 
 
 def hilbert_index(cells: np.ndarray, bits: int) -> np.ndarray:
@@ -42,7 +42,7 @@ def hilbert_index(cells: np.ndarray, bits: int) -> np.ndarray:
 
 
 def category_cell(column: Column, bits: int) -> Column:
-    """Cell of a category: equal values share one, so equality filters skip whole shards; null is cell 0."""
+    """Cell of a category: equal values share one, so ``read_shards`` skips whole shards for an equality filter; null is cell 0."""
     return F.coalesce(F.pmod(F.xxhash64(column), F.lit(1 << bits)), F.lit(0))
 
 
@@ -55,8 +55,8 @@ def curve_shards(rows: DataFrame, cells: Sequence[Column], ties: Sequence[str],
     """Add ``curve, shard, slot``: rows sorted by curve index and cut into runs of equal row counts.
 
     Counts differ by one at most; slots run gapless from 0 in each shard.  ``ties`` are columns that
-    order rows of one cell, so that a cell with a third of all rows still spreads over tasks.  Only
-    the columns of ``rows`` move, so leave texts out.  Exact repeats get slots of their own.
+    order rows of one cell, so that a cell with a third of all rows still spreads over tasks.  All
+    columns of ``rows`` move, once.  Exact repeats get slots of their own.
     """
     count = len(cells)
 
@@ -72,12 +72,12 @@ def curve_shards(rows: DataFrame, cells: Sequence[Column], ties: Sequence[str],
     return numbered.withColumn("shard", shard.cast("int")).withColumn("slot", F.col("_rank") - first).drop("_rank")
 
 
-def shard_documents(docs: DataFrame, shards: int = 16, bits: int = 6) -> DataFrame:
-    """Return ``doc_id, size, text_crc32, law, shard, slot, grown_shard, curve`` for every document.
+def write_shards(docs: DataFrame, path: str, shards: int = 16, bits: int = 6) -> None:
+    """Write the whole rows of ``docs`` under ``path``, a folder of files for each shard, and the ranges of each shard.
 
-    Size is UTF-8 bytes plus 1; a null text has none and counts as empty for its checksum.  The law
-    is ``rows``.  Language, source and size are the dimensions; equal texts of one cell lie together
-    because the checksum orders a cell.
+    ``rows/shard=N`` holds ``doc_id, size, text_crc32, slot, curve`` and the row itself as ``row``;
+    ``ranges`` has a row for each shard: its count, and least and greatest language, source, size
+    and cells of the first two.  Language, source and size are the dimensions of the curve.
     """
     text = F.coalesce("text", F.lit(""))
     facts = docs.select(
@@ -86,7 +86,56 @@ def shard_documents(docs: DataFrame, shards: int = 16, bits: int = 6) -> DataFra
         F.crc32(text.cast("binary")).alias("text_crc32"),
         category_cell(F.col("lang"), bits).alias("_lang"),
         category_cell(F.col("source"), bits).alias("_source"),
+        F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"),
     )
     cells = [F.col("_lang"), F.col("_source"), measure_cell(F.col("size"), bits)]
     placed = curve_shards(facts, cells, ["text_crc32", "doc_id"], shards, bits)
+    placed.write.option("compression", "zstd").partitionBy("shard").parquet(f"{path}/rows")
+    spark = docs.sparkSession
+    spark.createDataFrame([], placed.schema).coalesce(1).write.parquet(f"{path}/schema")
+    dimensions = {"lang": F.col("row.lang"), "source": F.col("row.source"), "size": F.col("size"), "lang_cell": F.col("_lang"), "source_cell": F.col("_source")}
+    ends = [f(c).alias(f"{n}_{end}") for n, c in dimensions.items() for end, f in (("min", F.min), ("max", F.max))]
+    _rows(spark, path).groupBy("shard").agg(F.count("*").alias("n"), F.lit(bits).alias("bits"), *ends).write.parquet(f"{path}/ranges")
+
+
+def _rows(spark: SparkSession, path: str) -> DataFrame:
+    return spark.read.schema(spark.read.parquet(f"{path}/schema").schema).parquet(f"{path}/rows")
+
+
+def shards_within(spark: SparkSession, path: str, lang: str | None = None, source: str | None = None, size: tuple[int, int] | None = None) -> list[int]:
+    """Numbers of the shards whose ranges leave room for a row of this language, source and size (ends included)."""
+    found = spark.read.parquet(f"{path}/ranges")
+    first = found.first()
+    bits = first["bits"] if first else 0
+    for name, value in (("lang", lang), ("source", source)):
+        if value is not None:
+            found = found.where(F.lit(value).between(F.col(f"{name}_min"), F.col(f"{name}_max")))
+            found = found.where(category_cell(F.lit(value), bits).between(F.col(f"{name}_cell_min"), F.col(f"{name}_cell_max")))
+    if size is not None:
+        found = found.where((F.col("size_max") >= size[0]) & (F.col("size_min") <= size[1]))
+    return sorted(r["shard"] for r in found.select("shard").collect())
+
+
+def read_shards(spark: SparkSession, path: str, lang: str | None = None, source: str | None = None, size: tuple[int, int] | None = None) -> DataFrame:
+    """The whole rows of ``write_shards`` of this language, source and size; only files of shards that can hold one are read."""
+    rows = _rows(spark, path).where(F.col("shard").isin(shards_within(spark, path, lang, source, size)))
+    for name, value in (("lang", lang), ("source", source)):
+        if value is not None:
+            rows = rows.where(F.col(f"row.{name}") == value)
+    if size is not None:
+        rows = rows.where(F.col("size").between(*size))
+    return rows.select("row.*")
+
+
+def shard_documents(docs: DataFrame, shards: int = 16, bits: int = 6) -> DataFrame:
+    """Return ``doc_id, size, text_crc32, law, shard, slot, grown_shard, curve`` of every document, read from the shards written.
+
+    Size is UTF-8 bytes plus 1; a null text has none and counts as empty for its checksum.  The law
+    is ``rows``.  Language, source and size are the dimensions; equal texts of one cell lie together
+    because the checksum orders a cell.  The size and the checksum are of the text as it was placed.
+    """
+    path = scratch(docs.sparkSession, "shards")
+    write_shards(docs, path, shards, bits)
+    text = F.coalesce("row.text", F.lit(""))
+    placed = _rows(docs.sparkSession, path).select(F.col("row.doc_id").alias("doc_id"), (F.octet_length(text).cast("long") + 1).alias("size"), F.crc32(text.cast("binary")).alias("text_crc32"), "shard", "slot", "curve")
     return placed.select("doc_id", "size", "text_crc32", F.lit("rows").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"), "curve")

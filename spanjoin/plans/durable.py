@@ -31,6 +31,13 @@ def shared_dir(spark: SparkSession) -> str:
     return spark.sparkContext._jsc.sc().getCheckpointDir().get().rstrip("/")
 
 
+def scratch(spark: SparkSession, label: str) -> str:
+    """A new path in the shared folder; what is written there goes when the interpreter ends."""
+    path = f"{shared_dir(spark)}/spanjoin/{label}-{uuid.uuid4().hex}"
+    _written.append((spark, path))
+    return path
+
+
 def written(df: DataFrame, label: str, *partition_by: str) -> DataFrame:
     """Write ``df`` as a compressed table in the shared folder and return a scan of it.
 

@@ -97,6 +97,25 @@ def test_shards(docs, odd):
     assert sharding.shard_documents(docs.limit(0)).count() == 0
 
 
+def test_shard_files_are_whole_and_pruned(spark, docs, odd, tmp_path):
+    for name, frame in (("docs", docs), ("odd", odd), ("none", docs.limit(0))):
+        path = f"{tmp_path}/{name}"
+        sharding.write_shards(frame, path)
+        back = sharding.read_shards(spark, path)
+        assert back.columns == frame.columns and Counter(map(tuple, back.collect())) == Counter(map(tuple, frame.collect()))
+    path, rows = f"{tmp_path}/docs", docs.collect()
+    skipped = 0
+    for lang, source, size in [(r["lang"], r["source"], None) for r in rows[:12]] + [("en", None, None), (None, "src1", (0, 400)), (None, None, (3000, 10**9)), ("none", None, None)]:
+        wanted = [tuple(r) for r in rows if lang in (None, r["lang"]) and source in (None, r["source"]) and (size is None or size[0] <= len((r["text"] or "").encode()) + 1 <= size[1])]
+        found = sharding.read_shards(spark, path, lang, source, size)
+        assert Counter(map(tuple, found.collect())) == Counter(wanted)
+        shards = sharding.shards_within(spark, path, lang, source, size)
+        skipped += 16 - len(shards)
+        read = found.select(F.input_file_name().alias("f")).distinct().collect()
+        assert {int(r["f"].split("shard=")[1].split("/")[0]) for r in read} <= set(shards)
+    assert skipped > 5 * 16
+
+
 # --- 3, 4 ---
 
 
