@@ -43,12 +43,18 @@ def with_table(events: DataFrame, table: DataFrame, on: str = "user_id") -> Data
     return events.join(table, on)
 
 
-def inside_sessions(spans: DataFrame, events: DataFrame, late: str = "1 hour") -> DataFrame:
-    """Interval join of session spans and events of the same user: containment over time."""
+def inside_sessions(spans: DataFrame, events: DataFrame, late: str = "1 hour", longest: str = "1 day") -> DataFrame:
+    """Interval join of session spans and events of the same user: containment over time, from start to before the end.
+
+    On a stream ``longest`` bounds the state: it has to cover the longest session, events later in one are lost.  Batch input needs no bound.
+    """
     e = events.withWatermark("ts", late) if events.isStreaming else events
     s = spans.withWatermark("start", late) if spans.isStreaming else spans
     e = e.select(F.col("user_id").alias("e_user"), "event_id", "ts", "event_type")
-    return s.join(e, (F.col("user_id") == F.col("e_user")) & (F.col("ts") >= F.col("start")) & (F.col("ts") <= F.col("start") + F.expr("INTERVAL 30 MINUTES"))).drop("e_user")
+    inside = (F.col("user_id") == F.col("e_user")) & (F.col("ts") >= F.col("start")) & (F.col("ts") < F.col("end"))
+    if spans.isStreaming or events.isStreaming:
+        inside &= F.col("ts") <= F.col("start") + F.expr(f"INTERVAL {longest}")
+    return s.join(e, inside).drop("e_user")
 
 
 def run_to_end(stream: DataFrame, write: Callable[[DataFrame, int], None], checkpoint: str, mode: str = "append") -> StreamingQuery:

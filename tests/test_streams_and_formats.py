@@ -38,6 +38,20 @@ def test_stream_sessions_equal_batch_but_for_the_dropped_row(spark, sf, late_fil
     assert got <= wanted and len(got) > 0.5 * len(wanted)
 
 
+def test_events_of_long_sessions(spark, tmp_path):
+    """Every event is in its session, hours after the start too; the stream agrees with the batch join."""
+    rows = [(u * 1000 + k, f"2024-01-0{1 + u} {k // 3:02d}:{k % 3 * 20:02d}:00", u, "view", 0.0, "{}") for u in range(3) for k in range(30)]
+    events = spark.createDataFrame(rows, "event_id long, ts string, user_id long, event_type string, value double, props string").withColumn("ts", F.col("ts").cast("timestamp"))
+    spans = streaming.sessions(events)
+    batch = {(r["user_id"], r["start"], r["event_id"]) for r in streaming.inside_sessions(spans, events).collect()}
+    assert {x[2] for x in batch} == {r[0] for r in rows} and len(batch) == len(rows)
+    events.coalesce(1).write.parquet(f"{tmp_path}/events")
+    spans.coalesce(1).write.parquet(f"{tmp_path}/spans")
+    read = [spark.readStream.schema(spark.read.parquet(f"{tmp_path}/{n}").schema).parquet(f"{tmp_path}/{n}") for n in ("spans", "events")]
+    streaming.run_to_end(streaming.inside_sessions(*read, longest="12 hours"), lambda b, n: b.write.mode("append").parquet(f"{tmp_path}/out"), f"{tmp_path}/check")
+    assert {(r["user_id"], r["start"], r["event_id"]) for r in spark.read.parquet(f"{tmp_path}/out").collect()} == batch
+
+
 def test_stream_repeats_and_tables(spark, sf, late_files):
     path, _ = late_files
     stream = spark.readStream.schema(streaming.EVENTS).parquet(f"{path}/in")
