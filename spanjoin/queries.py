@@ -76,12 +76,12 @@ register(
 )
 
 
-def _refreshed(spark: SparkSession, sf_dir: str) -> DataFrame:
+def _refreshed(spark: SparkSession, sf_dir: str, batch: str = "turn > 0 AND conv_id % 2 = 0") -> DataFrame:
     """Conversations with the first turn taken away replace their postings."""
     old = corpus(spark, sf_dir, "chat")
     from spanjoin.operators.encode import encode_chat
 
-    changed = encode_chat(table(spark, sf_dir, "conversations").where("turn > 0 AND conv_id % 2 = 0"))
+    changed = encode_chat(table(spark, sf_dir, "conversations").where(batch))
     return layouts.refresh_index(old.words, changed.words)
 
 
@@ -90,6 +90,11 @@ register(
     f"""WITH full_t AS ({sql.CORPUS["chat"]} {sql.WORDS}), new_t AS ({sql.CORPUS["chat"].replace("FROM conversations", "FROM (SELECT * FROM conversations WHERE turn > 0 AND conv_id % 2 = 0)")} {sql.WORDS})
         SELECT * FROM full_t WHERE doc_id NOT IN (SELECT doc_id FROM new_t) UNION ALL SELECT * FROM new_t""",
 )
+register(
+    "refresh_index_whole", lambda spark, sf_dir: _refreshed(spark, sf_dir, "turn > 0"),
+    f"""WITH full_t AS ({sql.CORPUS["chat"]} {sql.WORDS}), new_t AS ({sql.CORPUS["chat"].replace("FROM conversations", "FROM (SELECT * FROM conversations WHERE turn > 0)")} {sql.WORDS})
+        SELECT * FROM full_t WHERE doc_id NOT IN (SELECT doc_id FROM new_t) UNION ALL SELECT * FROM new_t""",
+)
 
 
 # --- occurrence relations -------------------------------------------------------------------------

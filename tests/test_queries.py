@@ -44,6 +44,13 @@ def test_twin(spark, sf, duck, name):
     assert plain(rows, found.columns) == plain(cursor.fetchall(), columns)
 
 
+@pytest.mark.parametrize("name", [*(f"s_join_whole_{h}" for h in ("inner", "left", "right", "full")), "refresh_index_whole"])
+def test_whole_tables(spark, sf, duck, name):
+    test_twin(spark, sf, duck, name)
+    if name == "s_join_whole_inner":
+        assert sum(r["n"] for r in entry.queries()[name](spark, sf).collect()) == spark.read.parquet(f"{sf}/lineitem.parquet").count()
+
+
 def test_entry(spark):
     assert entry.entry(spark).count() > 0
 
