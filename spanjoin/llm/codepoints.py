@@ -12,7 +12,7 @@ _MULTIPLIER = 0x9E3779B97F4A7C15
 _INVERSE = pow(_MULTIPLIER, -1, 1 << 64)
 _TABLE = 0x20000  # characters above count as letters without case
 _STEPS = [np.uint64(x) for x in (0xBF58476D1CE4E5B9, 0x94D049BB133111EB)]
-#: Characters of text that one call works on; a longer text is worked on alone.
+#: Characters of text that one call works on; longer texts are cut into pieces that overlap.
 CHUNK_CHARS = 400_000
 
 
@@ -23,6 +23,23 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
+def distinct(x: np.ndarray) -> np.ndarray:
+    """The different numbers of an array, in order."""
+    x = np.sort(x)
+    first = np.ones(len(x), bool)
+    np.not_equal(x[1:], x[:-1], out=first[1:])
+    return x[first]
+
+
+def distinct_pairs(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The different pairs of two arrays, in order, and how often each occurs."""
+    order = np.lexsort((b, a))
+    a, b = a[order], b[order]
+    first = np.ones(len(a), bool)
+    first[1:] = (a[1:] != a[:-1]) | (b[1:] != b[:-1])
+    return a[first], b[first], np.diff(np.append(np.flatnonzero(first), len(a)))
+
+
 @functools.lru_cache(maxsize=2)
 def _powers(bits: int) -> tuple[np.ndarray, np.ndarray]:
     up, down = (np.cumprod(np.concatenate([np.ones(1, np.uint64), np.full((1 << bits) - 1, m, np.uint64)])) for m in (np.uint64(_MULTIPLIER), np.uint64(_INVERSE)))
@@ -106,6 +123,18 @@ def char_shingles(texts: Sequence[str], width: int, ordered: bool = True) -> Shi
     return Shingles(hashes[order], owners[order])
 
 
+def slide(texts: Sequence[str], overlap: int, limit: int = CHUNK_CHARS) -> tuple[list[str], np.ndarray]:
+    """Texts in pieces of at most ``limit`` characters, each beginning with the last ``overlap`` of the one before, and the text of each."""
+    if max(map(len, texts), default=0) <= limit:
+        return list(texts), np.arange(len(texts))
+    pieces, owner = [], []
+    for i, text in enumerate(texts):
+        starts = range(0, max(1, len(text) - overlap), limit - overlap)
+        pieces += [text[a : a + limit] for a in starts]
+        owner += [i] * len(starts)
+    return pieces, np.array(owner, np.int64)
+
+
 def chunks(texts: Sequence[str], limit: int = CHUNK_CHARS) -> Iterator[tuple[int, int]]:
     """Index ranges of ``texts`` with at most ``limit`` characters, or one text each."""
     at, held = 0, 0

@@ -6,37 +6,49 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+import pyarrow.compute  # noqa: F401  binds pa.compute
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from spanjoin.llm.codepoints import char_shingles, chunks, mix
+from spanjoin.llm.codepoints import char_shingles, chunks, distinct, distinct_pairs, mix, slide
 from spanjoin.plans.components import components
 from spanjoin.plans.durable import written
 
 WIDTH = 9
 JACCARD = 0.8
-BANDS, ROWS = 12, 6
-#: Members of a candidate group that one task compares; larger groups are cut into tiles of two blocks.
-BLOCK_LINES = 2048
+#: A pair at Jaccard 0.8 shares a band with probability 1 - (1 - 0.8**5)**16 = 0.998.
+BANDS, ROWS = 16, 5
+#: Members, and characters of all members, of a candidate group that one task compares; larger groups are cut into blocks.
+BLOCK_LINES, BLOCK_CHARS = 2048, 4_000_000
+#: Members of a large group that all its blocks see first.
+HEADS = 16
+#: A line that holds a character which is not white space.
+_WORD = r"[^\p{IsWhite_Space}\x1C-\x1F]"
 _BINS = BANDS * ROWS
 _EMPTY = np.uint32(0xFFFFFFFF)
 _MAP_BITS = (20, 28)
+#: Keys that a task remembers as banded, and rows of one band that it holds.
+_SEEN_KEYS, _RUN_ROWS = 200_000, 2_000_000
+#: Bytes of text of whole tiles whose shingles are held at once.
+_TILE_CHARS = 1_000_000
 
 
 def signatures(texts: list[str]) -> np.ndarray:
     """One-permutation MinHash of character shingles: a row of 32-bit minima for each text.
 
     Bins that no shingle fell into borrow from others in an order that depends on the bin alone, so
-    like texts borrow alike.
+    like texts borrow alike.  A text longer than a chunk is hashed in overlapping pieces.
     """
-    found = char_shingles(texts, WIDTH, ordered=False)
-    halves = found.hashes.astype("<u8", copy=False).view("<u4")
-    bins = halves[1::2].astype(np.int64)
-    bins *= _BINS
-    bins >>= 32
-    bins += found.owner.astype(np.int64) * _BINS
     flat = np.full(len(texts) * _BINS, _EMPTY, np.uint32)
-    np.minimum.at(flat, bins, halves[::2] & np.uint32(0xFFFFFFFE))
+    pieces, owner = slide(texts, WIDTH - 1)
+    for a, b in chunks(pieces):
+        found = char_shingles(pieces[a:b], WIDTH, ordered=False)
+        halves = found.hashes.astype("<u8", copy=False).view("<u4")
+        bins = halves[1::2].astype(np.int64)
+        bins *= _BINS
+        bins >>= 32
+        bins += owner[a:b][found.owner] * _BINS
+        np.minimum.at(flat, bins, halves[::2] & np.uint32(0xFFFFFFFE))
     first = flat.reshape(-1, _BINS)
     out, row, column = first.copy(), *np.nonzero(first == _EMPTY)
     for attempt in range(1, 64):
@@ -60,59 +72,69 @@ def band_keys(signature: np.ndarray) -> np.ndarray:
     return keys
 
 
-def jaccard(a: np.ndarray, b: np.ndarray) -> float:
-    """Of two sorted sets of shingle hashes."""
-    shared = np.count_nonzero(np.isin(a, b, assume_unique=True)) if len(a) < len(b) else np.count_nonzero(np.isin(b, a, assume_unique=True))
-    return shared / (len(a) + len(b) - shared) if len(a) or len(b) else 1.0
+def shingle_sets(texts: list[str]) -> list[np.ndarray]:
+    """The sorted distinct shingle hashes of each text."""
+    pieces, owner = slide(texts, WIDTH - 1)
+    parts: list[list[np.ndarray]] = [[] for _ in texts]
+    for a, b in chunks(pieces):
+        found = char_shingles(pieces[a:b], WIDTH)
+        cuts = np.searchsorted(found.owner, np.arange(b - a + 1))
+        for i, (x, y) in enumerate(zip(cuts, cuts[1:], strict=False)):
+            parts[owner[a + i]].append(distinct(found.hashes[x:y]))
+    return [p[0] if len(p) == 1 else distinct(np.concatenate(p)) for p in parts]
 
 
-def _digest(line: str) -> bytes:
-    from xxhash import xxh3_128_digest
-
-    return xxh3_128_digest(line.encode("utf-8", "surrogatepass"))
+def jaccard(a: np.ndarray, b: np.ndarray) -> float:
+    """Of two sorted sets of shingle hashes."""
+    few, many = (a, b) if len(a) < len(b) else (b, a)
+    if not len(few):
+        return 0.0 if len(many) else 1.0
+    at = many.searchsorted(few)
+    at[at == len(many)] = 0
+    shared = np.count_nonzero(many[at] == few)
+    return shared / (len(a) + len(b) - shared)
 
 
-def _slices(batches: Iterator[pa.RecordBatch], rows: int = 1000) -> Iterator[pa.RecordBatch]:
-    """Smaller batches, so that the lines of few documents are Python objects at once."""
-    for batch in batches:
-        yield from (batch.slice(at, rows) for at in range(0, batch.num_rows, rows))
+def _alike_sets(a: np.ndarray, b: np.ndarray) -> bool:
+    return len(a) >= JACCARD * len(b) and len(b) >= JACCARD * len(a) and jaccard(a, b) >= JACCARD
 
 
-def _split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Lines with a word: owner, number and hash."""
-    for batch in _slices(batches):
-        rows, numbers, hashes = [], [], []
-        for i, text in enumerate(batch.column(2)):
-            for n, line in enumerate((text.as_py() or "").split("\n")):
-                if line and not line.isspace():
-                    rows.append(i)
-                    numbers.append(n)
-                    hashes.append(_digest(line))
-        take = pa.array(rows, pa.int64())
-        yield pa.RecordBatch.from_arrays([batch.column(0).take(take), batch.column(1).take(take), pa.array(numbers, pa.int32()), pa.array(hashes, pa.binary())], names=["doc_id", "version", "line_no", "line"])
+def _key(line: Column) -> Column:
+    """64-bit hash of a line: short to move; two lines that share it are both candidates, no more."""
+    return F.xxhash64(line).alias("key")
 
 
-def _distinct_lines(texts: pa.Array) -> dict[bytes, str]:
-    return {_digest(x): x for t in texts for x in (t.as_py() or "").split("\n") if x and not x.isspace()}
+def _rest(line: Column) -> Column:
+    """A second hash under another seed: with the key it stands for the line itself."""
+    return F.xxhash64(F.lit(1), line).alias("rest")
 
 
-def _key(digest: bytes) -> int:
-    """Signed 64-bit start of a line's hash: short to move; two lines that share it are both candidates, no more."""
-    return int.from_bytes(digest[:8], "little", signed=True)
+def _each_line(docs: DataFrame, *carried: Column) -> DataFrame:
+    """``line_no, line`` of every line with a word, beside the carried columns; split in the JVM."""
+    flat = docs.select(*carried, F.posexplode(F.split(F.coalesce(F.col("text"), F.lit("")), "\n", -1)).alias("line_no", "line"))
+    return flat.where(F.col("line").rlike(_WORD))
 
 
 def _band(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Band keys of the lines of a batch, once for equal lines."""
-    for batch in _slices(batches):
-        lines = _distinct_lines(batch.column(0))
-        hashes, texts = np.frombuffer(b"".join(lines), "<i8")[::2], list(lines.values())
+    """Band keys of lines, once for equal lines that a task has met lately."""
+    seen: set[int] = set()
+    for batch in batches:
+        keys, at = np.unique(batch.column(0).to_numpy(), return_index=True)
+        at = at[[k not in seen for k in keys.tolist()]]
+        hashes, texts = batch.column(0).to_numpy()[at], batch.column(1).take(pa.array(at)).to_pylist()
+        if len(seen) > _SEEN_KEYS:
+            seen.clear()
+        seen.update(hashes.tolist())
         for a, b in chunks(texts):
-            keys = band_keys(signatures(texts[a:b])).view(np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array(keys.ravel()), pa.array(np.repeat(hashes[a:b], BANDS))], names=["band", "key"])
+            found = band_keys(signatures(texts[a:b])).view(np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(found.ravel()), pa.array(np.repeat(hashes[a:b], BANDS))], names=["band", "key"])
 
 
-def _runs(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[pa.Table, np.ndarray]]:
-    """Rows sorted by their first column, as tables of whole runs with the start of each and the end."""
+def _runs(batches: Iterator[pa.RecordBatch], limit: int | None = None) -> Iterator[tuple[pa.Table, np.ndarray]]:
+    """Rows sorted by their first column, as tables of whole runs with the start of each and the end.
+
+    A run above ``limit`` rows comes in several tables.
+    """
     held: list[pa.RecordBatch] = []
     for batch in batches:
         if not batch.num_rows:
@@ -120,6 +142,9 @@ def _runs(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[pa.Table, np.ndar
         keys = batch.column(0)
         if held and keys[-1] == held[0].column(0)[-1] and keys[0] == keys[-1]:
             held.append(batch)
+            if limit and sum(h.num_rows for h in held) >= limit:
+                yield _starts(held)
+                held = []
             continue
         cut = keys.index(keys[-1]).as_py()
         if held or cut:
@@ -140,61 +165,78 @@ def _starts(parts: list[pa.RecordBatch]) -> tuple[pa.Table, np.ndarray]:
 def _groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Rows sorted by band in; the distinct lines of each band key that has two or more out.
 
-    The group is named by a hash of its members, so that the bands that two lines share name one group.
+    The group is named by a hash of its members, so that the bands that two lines share name one
+    group; a band of more rows than a task holds comes in pieces and is named by its key.
     """
-    for table, _ in _runs(batches):
+    open_band = None
+    for table, _ in _runs(batches, _RUN_ROWS):
         bands, keys = (table.column(n).to_numpy() for n in ("band", "key"))
-        order = np.lexsort((keys, bands))
-        bands, keys = bands[order], keys[order]
-        first = np.ones(len(bands), bool)
-        first[1:] = (bands[1:] != bands[:-1]) | (keys[1:] != keys[:-1])
-        bands, keys = bands[first], keys[first]
+        rows, last = len(bands), bands[-1]
+        bands, keys, _ = distinct_pairs(bands, keys)
         starts = np.flatnonzero(np.concatenate([[True], bands[1:] != bands[:-1]]))
         size = np.diff(starts, append=len(bands))
         names = mix(np.add.reduceat(mix(keys.view(np.uint64)), starts) + size.astype(np.uint64))
-        many = np.repeat(size > 1, size)
+        if rows >= _RUN_ROWS and len(starts) == 1:
+            open_band = last
+        pieces = np.zeros(len(starts), bool) if open_band is None else bands[starts] == open_band
+        names = np.where(pieces, bands[starts].view(np.uint64), names)
+        many = np.repeat((size > 1) | pieces, size)
         group, line = np.repeat(names, size)[many].view(np.int64), keys[many]
-        once = np.unique(np.stack([group, line]), axis=1)
-        yield pa.RecordBatch.from_arrays([pa.array(once[0]), pa.array(once[1])], names=["group", "key"])
+        yield pa.RecordBatch.from_arrays([pa.array(x) for x in distinct_pairs(group, line)[:2]], names=["group", "key"])
+
+
+def _tiles(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[pa.Table, np.ndarray]]:
+    """Whole tiles, as many at once as have the characters of one chunk, or one tile."""
+    for table, starts in _runs(batches):
+        size = np.cumsum(pa.compute.binary_length(table.column("text")).to_numpy())
+        at = 0
+        while at < len(starts) - 1:
+            done = size[starts[at] - 1] if starts[at] else 0
+            to = max(at + 1, int(np.searchsorted(size[starts[1:] - 1], done + _TILE_CHARS, side="right")))
+            yield table.slice(starts[at], starts[to] - starts[at]), starts[at : to + 1] - starts[at]
+            at = to
 
 
 def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows sorted by tile in (tile, line, text); links between lines that are alike out.
+    """Rows sorted by tile in (tile, id, known, text); links between lines that are alike out.
 
     In a tile a line is compared with one line of every class found so far and, where that fails,
     with the class's other lines, so no link is lost and a class of copies costs a comparison each.
+    Lines with the same ``known`` are one class from the start.
     """
-    for table, starts in _runs(batches):
-        hashes, texts = table.column("line").to_pylist(), table.column("text").to_pylist()
-        left, right, sets = [], [], {}
-        for a, b in chunks(texts):
-            found = char_shingles(texts[a:b], WIDTH)
-            cuts = np.searchsorted(found.owner, np.arange(b - a + 1))
-            sets |= {a + i: np.unique(found.hashes[x:y]) for i, (x, y) in enumerate(zip(cuts, cuts[1:], strict=False))}
+    for table, starts in _tiles(batches):
+        ids, known, texts = (table.column(n).to_pylist() for n in ("id", "known", "text"))
+        left, right, sets = [], [], shingle_sets(texts)
         for a, b in zip(starts, starts[1:], strict=False):
             classes: list[list[int]] = []
+            home: dict[int, list[int]] = {}
             for i in range(a, b):
-                joined = None
+                joined = home.get(known[i])
                 for members in list(classes):
-                    near = next((m for m in members if len(sets[m]) >= JACCARD * len(sets[i]) and len(sets[i]) >= JACCARD * len(sets[m]) and jaccard(sets[m], sets[i]) >= JACCARD), None)
+                    if members is joined:
+                        continue
+                    near = next((m for m in members if _alike_sets(sets[m], sets[i])), None)
                     if near is None:
                         continue
-                    left.append(hashes[near])
-                    right.append(hashes[i])
+                    left.append(ids[near])
+                    right.append(ids[i])
                     if joined is None:
                         joined = members
                     else:
                         joined += members
                         classes.remove(members)
+                        home |= {k: joined for k, v in home.items() if v is members}
                 if joined is None:
-                    classes.append([i])
-                else:
-                    joined.append(i)
-        yield pa.RecordBatch.from_arrays([pa.array(left, pa.binary()), pa.array(right, pa.binary())], names=["a", "b"])
+                    joined = []
+                    classes.append(joined)
+                joined.append(i)
+                if known[i] is not None:
+                    home[known[i]] = joined
+        yield pa.RecordBatch.from_arrays([pa.array(left, pa.int64()), pa.array(right, pa.int64())], names=["a", "b"])
 
 
 def _texts_of(docs: DataFrame, keys: DataFrame) -> DataFrame:
-    """``key, line, text`` for the wanted lines and a few more: a bitmap of bounded size spares the others the shuffle."""
+    """``id, key, rest, text`` for the distinct lines with a wanted key and a few more: a bitmap of bounded size spares the others the shuffle."""
     bits = int(np.clip(int(16 * keys.count()).bit_length(), *_MAP_BITS))
     mask = (1 << bits) - 1
     at = F.col("key").bitwiseAND(F.lit(mask)) + 1
@@ -206,63 +248,101 @@ def _texts_of(docs: DataFrame, keys: DataFrame) -> DataFrame:
 
     def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = shared.value
-        for batch in _slices(batches):
-            lines = _distinct_lines(batch.column(0))
-            keys = np.frombuffer(b"".join(lines), "<i8")[::2]
-            place = keys & mask
-            hit = np.flatnonzero(known[place >> 3] >> (place & 7).astype(np.uint8) & 1)
-            hashes, texts = pa.array(list(lines), pa.binary()), pa.array(list(lines.values()), pa.string())
-            yield pa.RecordBatch.from_arrays([pa.array(keys[hit]), hashes.take(pa.array(hit)), texts.take(pa.array(hit))], names=["key", "line", "text"])
+        for batch in batches:
+            place = batch.column(0).to_numpy() & mask
+            hit = known[place >> 3] >> (place & 7).astype(np.uint8) & 1
+            yield batch.filter(pa.array(hit.astype(bool)))
 
-    return docs.select("text").mapInArrow(pick, "key long, line binary, text string").dropDuplicates(["key", "line"])
+    lines = _each_line(docs).select(_key(F.col("line")), _rest(F.col("line")), F.col("line").alias("text"))
+    few = lines.mapInArrow(pick, "key long, rest long, text string").dropDuplicates(["key", "rest"])
+    return written(few.withColumn("id", F.monotonically_increasing_id()), "line-texts")
 
 
-def _alike(docs: DataFrame) -> DataFrame:
-    """Verified links ``a, b`` between distinct lines."""
-    bands = docs.select("text").mapInArrow(_band, "band long, key long")
-    met = bands.repartition("band").sortWithinPartitions("band").mapInArrow(_groups, "group long, key long")
-    groups = written(met.dropDuplicates(["group", "key"]), "line-groups")
-    sizes = groups.groupBy("group").agg(F.ceil(F.count("*") / BLOCK_LINES).cast("int").alias("blocks"))
-    mine = F.pmod(F.xxhash64("key"), F.col("blocks")).cast("int")
-    others = F.sequence(F.lit(0), F.col("blocks") - 1)
-    tiles = F.transform(others, lambda j: F.xxhash64("group", F.least(mine, j), F.greatest(mine, j)))
-    dealt = groups.join(sizes, "group").select("key", F.explode(tiles).alias("tile"))
-    texts = _texts_of(docs, groups.select("key").distinct())
-    full = dealt.join(texts, "key").select("tile", "line", "text")
-    return full.repartition("tile").sortWithinPartitions("tile").mapInArrow(_verify, "a binary, b binary")
+def _links(dealt: DataFrame, texts: DataFrame) -> DataFrame:
+    """Verified links of lines dealt to tiles (``id, tile, known``)."""
+    full = dealt.join(texts.select("id", "text"), "id").select("tile", "id", "known", "text")
+    return full.repartition("tile").sortWithinPartitions("tile").mapInArrow(_verify, "a long, b long")
+
 
+def _tile(block: Column) -> Column:
+    return F.xxhash64("group", block)
 
-def _lines(docs: DataFrame) -> DataFrame:
-    versioned = docs.select(F.col("doc_id").cast("long"), F.xxhash64("text").alias("version"), "text")
-    return written(versioned.mapInArrow(_split, "doc_id long, version long, line_no int, line binary"), "lines")
 
+def _alike(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Verified links ``a, b`` between distinct lines, and the lines that the ids stand for.
 
-def line_classes(docs: DataFrame, lines: DataFrame | None = None) -> DataFrame:
+    A group that one task can compare is one tile.  A larger one is cut into blocks that compare
+    their own lines and a few heads of the group; then only the lines that are still outside the
+    group's main class are compared with all its blocks.  So a group of a million copies costs a few
+    comparisons a line, and no two lines of a group are left unjoined that are alike.
+    """
+    bands = _each_line(docs).select(_key(F.col("line")), "line").mapInArrow(_band, "band long, key long")
+    met = bands.repartition("band").sortWithinPartitions("band").mapInArrow(_groups, "group long, key long")
+    groups = written(met.dropDuplicates(["group", "key"]), "line-groups")
+    texts = _texts_of(docs, groups.select("key").distinct())
+    members = written(groups.join(texts.select("key", "id", F.length("text").alias("size")), "key").drop("key"), "line-members")
+    need = F.greatest(F.ceil(F.count("*") / BLOCK_LINES), F.ceil(F.sum("size") / BLOCK_CHARS), F.lit(1)).cast("int")
+    blocks = members.groupBy("group").agg(need.alias("blocks"))
+    nothing = F.lit(None).cast("long").alias("known")
+    dealt = members.join(blocks, "group").withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
+    own = dealt.select("id", _tile(F.col("block")).alias("tile"), nothing)
+    large = dealt.where("blocks > 1")
+    if blocks.where("blocks > 1").isEmpty():
+        return _links(own, texts), texts
+
+    everywhere = F.explode(F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), _tile)).alias("tile")
+    heads = large.withColumn("_n", F.row_number().over(Window.partitionBy("group").orderBy("id"))).where(F.col("_n") <= HEADS)
+    first = written(_links(own.union(heads.select("id", everywhere, nothing)).distinct(), texts), "line-links")
+    classes = components(first)
+    placed = large.join(classes, F.col("id") == F.col("node"), "left").withColumn("known", F.coalesce("component", "id"))
+    sizes = placed.groupBy("group", "known").agg(F.count("*").alias("n"))
+    main = sizes.groupBy("group").agg(F.max_by("known", F.struct("n", "known")).alias("main"), F.count("*").alias("classes")).where("classes > 1")
+    again = written(placed.join(main, "group").select("group", "blocks", "block", "id", "known", "main"), "line-again")
+    outside = again.where("known <> main").select("id", everywhere, "known")
+    second = _links(again.select("id", _tile(F.col("block")).alias("tile"), "known").union(outside).distinct(), texts)
+    return first.union(second), texts
+
+
+def line_classes(docs: DataFrame) -> DataFrame:
     """Return ``doc_id, version, line_no, class_doc, class_line, kept`` for every line that holds a word.
 
     Lines are alike if at least 0.8 of their distinct 9-character shingles (case aside) are shared;
     classes are what chains of such links join, equal lines always.  A class keeps its first line, by
     document id, then text version (a hash of the text, which tells rows with one id apart), then
     line number; repeated rows of a document keep and lose the same lines.  Lines without a word,
-    null and empty texts give no row.
+    null and empty texts give no row, an empty table an empty result; other columns are not read.  A
+    very long line is hashed in pieces; what a task holds of it is its shingle set.
     """
-    lines = lines if lines is not None else _lines(docs)
     place = F.struct("doc_id", "version", "line_no")
-    firsts = written(lines.groupBy("line").agg(F.min(place).alias("first")), "first-lines")
-    classes = written(components(_alike(docs)), "line-classes")
-    named = firsts.join(classes, F.col("line") == F.col("node"), "left").withColumn("component", F.coalesce("component", "line"))
-    heads = classes.join(firsts, F.col("node") == F.col("line")).groupBy("component").agg(F.min("first").alias("head"))
-    keeper = named.join(heads, "component", "left").select("line", F.coalesce("head", "first").alias("head"))
-    return lines.join(keeper, "line").select(
+    listed = _each_line(docs, F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("version"))
+    lines = written(listed.select("doc_id", "version", "line_no", _key(F.col("line")), _rest(F.col("line"))), "lines")
+    links, texts = _alike(docs)
+    classes = components(links).join(texts.select("id", "key", "rest"), F.col("node") == F.col("id")).select("key", "rest", "component")
+    firsts = lines.groupBy("key", "rest").agg(F.min(place).alias("first"))
+    named = written(firsts.join(classes, ["key", "rest"], "left"), "first-lines")
+    heads = named.where("component IS NOT NULL").groupBy("component").agg(F.min("first").alias("head"))
+    keeper = named.join(heads, "component", "left").select("key", "rest", F.coalesce("head", "first").alias("head"))
+    return lines.join(keeper, ["key", "rest"]).select(
         "doc_id", "version", "line_no", F.col("head.doc_id").alias("class_doc"), F.col("head.line_no").alias("class_line"), (F.col("head") == place).alias("kept")
     )
 
 
 def drop_repeated_lines(docs: DataFrame) -> DataFrame:
-    """``docs`` with every line removed that another line stands for; rows and columns stay, a null text stays null."""
+    """``docs`` with every line removed that another line stands for; rows and columns stay, a null text stays null.
+
+    Columns of any name pass through; a text of many lines takes time in proportion to its length.
+    """
     judged = line_classes(docs).where("NOT kept")
     lost = judged.groupBy(F.col("doc_id").alias("_doc"), F.col("version").alias("_version")).agg(F.collect_set("line_no").alias("_lost"))
-    on = docs["doc_id"].eqNullSafe(F.col("_doc")) & (F.xxhash64(docs["text"]) == F.col("_version"))
-    left = F.filter(F.split("text", "\n", -1), lambda _, i: ~F.array_contains("_lost", i))
-    text = F.when(F.col("_lost").isNull(), F.col("text")).otherwise(F.array_join(left, "\n"))
-    return docs.join(lost, on, "left").withColumn("text", text).select(*docs.columns)
+    boxed = docs.select(F.struct("*").alias("_row"), F.col("doc_id").cast("long").alias("_id"), F.xxhash64("text").alias("_hash"))
+    joined = boxed.join(lost, F.col("_id").eqNullSafe(F.col("_doc")) & (F.col("_hash") == F.col("_version")), "left")
+    text = F.col("_row").getField("text")
+
+    def without(parts: Column) -> Column:
+        kept = F.array_except(F.sequence(F.lit(0), F.size(parts) - 1), F.col("_lost"))
+        return F.array_join(F.transform(kept, lambda i: F.get(parts, i)), "\n")
+
+    # The one-element array binds the split lines, which would else be split again for each line.
+    left = F.element_at(F.transform(F.array(F.split(text, "\n", -1)), without), 1)
+    cleaned = F.when(F.col("_lost").isNull(), text).otherwise(left)
+    return joined.select(*(cleaned.alias(c) if c == "text" else F.col("_row").getField(c).alias(c) for c in docs.columns))
