@@ -43,21 +43,22 @@ def _small_star(edges: DataFrame, count: int) -> DataFrame:
     return moved.union(least.select(F.col("m").alias("a"), "b")).distinct()
 
 
-def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
+def components(edges: DataFrame, max_rounds: int = 60, rows: int | None = None) -> DataFrame:
     """Return ``node, component`` for every node of ``edges(a, b)``; component is its smallest node.
 
     Each round joins on nodes only and is written to the shared folder, so lineage stays short and
     nothing but a row count and a checksum reaches the driver.  Self links and repeated links are
     allowed; nodes may be of any orderable type.  An empty edge table gives an empty result.
+    ``rows`` says about how many links there are, where that is known.
     """
     tidy = edges.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a <> b").distinct()
-    current, before = written(tidy, "edges"), None
+    current, before = written(tidy, "edges", rows=rows), None
     for _ in range(max_rounds):
         seen = current.agg(F.count("*"), F.sum(F.pmod(F.xxhash64("a", "b"), F.lit(1 << 40)))).first()
         if seen == before or not seen[0]:
             break
         before = seen
-        current = written(_small_star(_large_star(current, seen[0]), seen[0]), "edges")
+        current = written(_small_star(_large_star(current, seen[0]), seen[0]), "edges", rows=seen[0])
     else:
         raise RuntimeError(f"components did not settle in {max_rounds} rounds")
     roots = current.select(F.col("a").alias("node"), F.col("a").alias("component")).distinct()

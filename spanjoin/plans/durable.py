@@ -14,6 +14,8 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+#: Rows of a file of a table of known size.
+FILE_ROWS = 20_000
 _ROW_BITS = 33  # monotonically_increasing_id keeps the partition above these bits
 _written: list[tuple[SparkSession, str]] = []
 
@@ -38,18 +40,19 @@ def scratch(spark: SparkSession, label: str) -> str:
     return path
 
 
-def written(df: DataFrame, label: str, *partition_by: str) -> DataFrame:
+def written(df: DataFrame, label: str, *partition_by: str, rows: int | None = None) -> DataFrame:
     """Write ``df`` as a compressed table in the shared folder and return a scan of it.
 
     Later plans read the files, so a lost executor costs no recomputation and every reader sees the
     same rows even where ``df`` is not deterministic.  The files go when the interpreter ends.
+    ``rows``, about how many rows there are where that is known, keeps a small table from being
+    spread over as many tasks and files as a large one.
     """
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/spanjoin/{label}-{uuid.uuid4().hex}"
-    writer = df.write.option("compression", "zstd")
+    path = scratch(df.sparkSession, label)
+    few = df if rows is None else df.coalesce(max(1, -(-rows // FILE_ROWS)))
+    writer = few.write.option("compression", "zstd")
     (writer.partitionBy(*partition_by) if partition_by else writer).parquet(path)
-    _written.append((spark, path))
-    return spark.read.schema(df.schema).parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
 def release(spark: SparkSession | None = None) -> None:
