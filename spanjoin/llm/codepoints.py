@@ -14,6 +14,8 @@ _TABLE = 0x20000  # characters above count as letters without case
 _STEPS = [np.uint64(x) for x in (0xBF58476D1CE4E5B9, 0x94D049BB133111EB)]
 #: Characters of text that one call works on; longer texts are cut into pieces that overlap.
 CHUNK_CHARS = 400_000
+#: Characters after which a run of letters and digits is cut into words.
+WORD_CHARS = 100_000
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -88,15 +90,42 @@ class Shingles:
     owner: np.ndarray
 
 
-def word_shingles(texts: Sequence[str], width: int) -> Shingles:
-    """Shingles of ``width`` words; words are runs of letters and digits, case aside."""
-    codes, begin = lowered(texts)
+def _words(codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Start and end of each run of letters and digits; a run is cut after every ``WORD_CHARS``."""
     _, letter = _classes()
     inside = np.where(codes < _TABLE, letter[np.minimum(codes, _TABLE - 1)], True)
     edge = np.diff(inside.astype(np.int8), prepend=0, append=0)
     start, end = np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)
-    words = RangeHash(codes).of(start, end)
-    owner = np.searchsorted(begin, start, side="right") - 1
+    if len(start) and (end - start).max() > WORD_CHARS:
+        parts = -(-(end - start) // WORD_CHARS)
+        step = np.arange(parts.sum()) - np.repeat(np.cumsum(parts) - parts, parts)
+        start = np.repeat(start, parts) + step * WORD_CHARS
+        end = np.minimum(start + WORD_CHARS, np.repeat(end, parts))
+    return start, end
+
+
+def _long_words(text: str) -> np.ndarray:
+    """Hashes of the words of a text of any length, a piece at a time; a word that a piece cuts goes on in the next."""
+    found, rest = [np.zeros(0, np.uint64)], ""
+    for at in range(0, len(text), CHUNK_CHARS):
+        part = rest + text[at : at + CHUNK_CHARS]
+        codes = lowered([part])[0][:-1]
+        start, end = _words(codes)
+        cut = len(end) and end[-1] == len(codes) and at + CHUNK_CHARS < len(text)
+        rest = part[start[-1] :] if cut else ""
+        found.append(RangeHash(codes).of(start, end)[: -1 if cut else None])
+    return np.concatenate(found)
+
+
+def word_shingles(texts: Sequence[str], width: int) -> Shingles:
+    """Shingles of ``width`` words in the order of the texts; words are runs of letters and digits, case aside."""
+    if max(map(len, texts), default=0) > CHUNK_CHARS:
+        listed = [_long_words(t) for t in texts]
+        words, owner = np.concatenate(listed), np.repeat(np.arange(len(texts)), [len(x) for x in listed])
+    else:
+        codes, begin = lowered(texts)
+        start, end = _words(codes)
+        words, owner = RangeHash(codes).of(start, end), np.searchsorted(begin, start, side="right") - 1
     count = max(0, len(words) - width + 1)
     hashes = np.zeros(count, np.uint64)
     for i in range(width):

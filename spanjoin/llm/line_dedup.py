@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 from spanjoin.llm.codepoints import char_shingles, chunks, distinct, distinct_pairs, mix, slide
 from spanjoin.plans.components import components
 from spanjoin.plans.durable import written
+from spanjoin.plans.skew import join_counted
 
 WIDTH = 9
 JACCARD = 0.8
@@ -109,10 +110,13 @@ def _rest(line: Column) -> Column:
     return F.xxhash64(F.lit(1), line).alias("rest")
 
 
-def _each_line(docs: DataFrame, *carried: Column) -> DataFrame:
-    """``line_no, line`` of every line with a word, beside the carried columns; split in the JVM."""
-    flat = docs.select(*carried, F.posexplode(F.split(F.coalesce(F.col("text"), F.lit("")), "\n", -1)).alias("line_no", "line"))
-    return flat.where(F.col("line").rlike(_WORD))
+def _each_line(docs: DataFrame, **carried: Column) -> DataFrame:
+    """``line_no, line`` of every line with a word, beside the carried columns; split in the JVM.
+
+    What is carried is computed before the split, once for a text and not for each of its lines.
+    """
+    texts = docs.select(*(c.alias(n) for n, c in carried.items()), F.coalesce(F.col("text"), F.lit("")).alias("text"))
+    return texts.select(*carried, F.posexplode(F.split("text", "\n", -1)).alias("line_no", "line")).where(F.col("line").rlike(_WORD))
 
 
 def _band(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -235,9 +239,13 @@ def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array(left, pa.int64()), pa.array(right, pa.int64())], names=["a", "b"])
 
 
-def _texts_of(docs: DataFrame, keys: DataFrame) -> DataFrame:
-    """``id, key, rest, text`` for the distinct lines with a wanted key and a few more: a bitmap of bounded size spares the others the shuffle."""
-    bits = int(np.clip(int(16 * keys.count()).bit_length(), *_MAP_BITS))
+def _texts_of(docs: DataFrame, keys: DataFrame) -> tuple[DataFrame, int]:
+    """``id, key, rest, text`` for the distinct lines with a wanted key and a few more, and about how many.
+
+    A bitmap of bounded size spares the other lines the shuffle.
+    """
+    count = keys.count()
+    bits = int(np.clip(int(16 * count).bit_length(), *_MAP_BITS))
     mask = (1 << bits) - 1
     at = F.col("key").bitwiseAND(F.lit(mask)) + 1
     parts = keys.groupBy(F.bitmap_bucket_number(at).alias("k")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(at)).alias("map")).collect()
@@ -255,13 +263,14 @@ def _texts_of(docs: DataFrame, keys: DataFrame) -> DataFrame:
 
     lines = _each_line(docs).select(_key(F.col("line")), _rest(F.col("line")), F.col("line").alias("text"))
     few = lines.mapInArrow(pick, "key long, rest long, text string").dropDuplicates(["key", "rest"])
-    return written(few.withColumn("id", F.monotonically_increasing_id()), "line-texts")
+    return written(few.withColumn("id", F.monotonically_increasing_id()), "line-texts", rows=count), count
 
 
-def _links(dealt: DataFrame, texts: DataFrame) -> DataFrame:
+def _links(dealt: DataFrame, texts: DataFrame, rows: int) -> DataFrame:
     """Verified links of lines dealt to tiles (``id, tile, known``)."""
     full = dealt.join(texts.select("id", "text"), "id").select("tile", "id", "known", "text")
-    return full.repartition("tile").sortWithinPartitions("tile").mapInArrow(_verify, "a long, b long")
+    found = full.repartition("tile").sortWithinPartitions("tile").mapInArrow(_verify, "a long, b long")
+    return written(found, "line-links", rows=rows)
 
 
 def _tile(block: Column) -> Column:
@@ -279,8 +288,9 @@ def _alike(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     bands = _each_line(docs).select(_key(F.col("line")), "line").mapInArrow(_band, "band long, key long")
     met = bands.repartition("band").sortWithinPartitions("band").mapInArrow(_groups, "group long, key long")
     groups = written(met.dropDuplicates(["group", "key"]), "line-groups")
-    texts = _texts_of(docs, groups.select("key").distinct())
-    members = written(groups.join(texts.select("key", "id", F.length("text").alias("size")), "key").drop("key"), "line-members")
+    rows = groups.count()
+    texts, lines = _texts_of(docs, groups.select("key").distinct())
+    members = written(groups.join(texts.select("key", "id", F.length("text").alias("size")), "key").drop("key"), "line-members", rows=rows)
     need = F.greatest(F.ceil(F.count("*") / BLOCK_LINES), F.ceil(F.sum("size") / BLOCK_CHARS), F.lit(1)).cast("int")
     blocks = members.groupBy("group").agg(need.alias("blocks"))
     nothing = F.lit(None).cast("long").alias("known")
@@ -288,18 +298,18 @@ def _alike(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     own = dealt.select("id", _tile(F.col("block")).alias("tile"), nothing)
     large = dealt.where("blocks > 1")
     if blocks.where("blocks > 1").isEmpty():
-        return _links(own, texts), texts
+        return _links(own, texts, rows), texts
 
     everywhere = F.explode(F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), _tile)).alias("tile")
     heads = large.withColumn("_n", F.row_number().over(Window.partitionBy("group").orderBy("id"))).where(F.col("_n") <= HEADS)
-    first = written(_links(own.union(heads.select("id", everywhere, nothing)).distinct(), texts), "line-links")
-    classes = components(first)
+    first = _links(own.union(heads.select("id", everywhere, nothing)).distinct(), texts, rows)
+    classes = components(first, rows=lines)
     placed = large.join(classes, F.col("id") == F.col("node"), "left").withColumn("known", F.coalesce("component", "id"))
     sizes = placed.groupBy("group", "known").agg(F.count("*").alias("n"))
     main = sizes.groupBy("group").agg(F.max_by("known", F.struct("n", "known")).alias("main"), F.count("*").alias("classes")).where("classes > 1")
-    again = written(placed.join(main, "group").select("group", "blocks", "block", "id", "known", "main"), "line-again")
+    again = written(placed.join(main, "group").select("group", "blocks", "block", "id", "known", "main"), "line-again", rows=rows)
     outside = again.where("known <> main").select("id", everywhere, "known")
-    second = _links(again.select("id", _tile(F.col("block")).alias("tile"), "known").union(outside).distinct(), texts)
+    second = _links(again.select("id", _tile(F.col("block")).alias("tile"), "known").union(outside).distinct(), texts, rows)
     return first.union(second), texts
 
 
@@ -314,15 +324,15 @@ def line_classes(docs: DataFrame) -> DataFrame:
     very long line is hashed in pieces; what a task holds of it is its shingle set.
     """
     place = F.struct("doc_id", "version", "line_no")
-    listed = _each_line(docs, F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("version"))
+    listed = _each_line(docs, doc_id=F.col("doc_id").cast("long"), version=F.xxhash64("text"))
     lines = written(listed.select("doc_id", "version", "line_no", _key(F.col("line")), _rest(F.col("line"))), "lines")
     links, texts = _alike(docs)
-    classes = components(links).join(texts.select("id", "key", "rest"), F.col("node") == F.col("id")).select("key", "rest", "component")
-    firsts = lines.groupBy("key", "rest").agg(F.min(place).alias("first"))
+    classes = components(links, rows=links.count()).join(texts.select("id", "key", "rest"), F.col("node") == F.col("id")).select("key", "rest", "component")
+    firsts = lines.groupBy("key", "rest").agg(F.min(place).alias("first"), F.count("*").alias("n"))
     named = written(firsts.join(classes, ["key", "rest"], "left"), "first-lines")
     heads = named.where("component IS NOT NULL").groupBy("component").agg(F.min("first").alias("head"))
-    keeper = named.join(heads, "component", "left").select("key", "rest", F.coalesce("head", "first").alias("head"))
-    return lines.join(keeper, ["key", "rest"]).select(
+    keeper = written(named.join(heads, "component", "left").select("key", "rest", F.coalesce("head", "first").alias("head"), "n"), "line-heads")
+    return join_counted(lines, keeper, ["key", "rest"], "n").select(
         "doc_id", "version", "line_no", F.col("head.doc_id").alias("class_doc"), F.col("head.line_no").alias("class_line"), (F.col("head") == place).alias("kept")
     )
 
