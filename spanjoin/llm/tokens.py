@@ -13,6 +13,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute  # noqa: F401  binds pa.compute
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -23,7 +24,9 @@ VOCABULARY = "word_bpe_49k.json"
 #: Characters of a text that are cut into pre-tokens at once; cuts fall on white space.
 SEGMENT_CHARS = 1 << 20
 #: Entries of a worker's memo before it starts anew.
-MEMO_ENTRIES = 300_000
+MEMO_ENTRIES = 600_000
+#: Chunks of documents whose vocabularies meet.
+GROUP_CHUNKS = 256
 #: Pre-tokens that the library gets in one line.
 _LINE_WORDS = 1000
 #: Marks that begin no contraction.
@@ -158,6 +161,42 @@ class WordPieces:
         return [b"".join(ids) for ids in found]
 
 
+    def batch_ids(self, texts: list[str], end: int) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts in one array, each text's followed by ``end``, and how many each has.
+
+        Stretches between white space are numbered in one pass outside the interpreter, so a batch
+        asks the memo once for each different stretch; the ids are then gathered by number.
+        """
+        if len(self.memo) > MEMO_ENTRIES:
+            self.memo = dict(self._fresh)
+        odd = [len(t) > SEGMENT_CHARS or any(m in t for m in self._marks) or _SEPARATORS.search(t) is not None for t in texts]
+        lists = pa.compute.utf8_split_whitespace(pa.array(["" if o else self._normal(t).strip() for t, o in zip(texts, odd, strict=True)], pa.large_string()))
+        coded = lists.flatten().dictionary_encode()
+        stretches, known = coded.dictionary.to_numpy(zero_copy_only=False).tolist(), self.memo
+        parts = [*map(known.get, stretches)]
+        gaps = [i for i, x in enumerate(parts) if x is None]
+        new = [x for i in gaps if (x := stretches[i])]
+        mixed = {x: self._cut_stretch(x) for x in new if not x.isalpha()}
+        self.learn({*new}.difference(mixed).union(*mixed.values()) - known.keys())
+        known.update((x, b"".join([known[w] for w in words])) for x, words in mixed.items() if len(words) != 1)
+        for i in gaps:
+            parts[i] = known[stretches[i]] if stretches[i] else b""
+        # The end id is a stretch of its own after each text; a text that is cut otherwise is one too.
+        ends = np.full(len(texts), len(parts), np.int64)
+        parts.append(np.array([end], self.id_type).tobytes())
+        for i in np.flatnonzero(odd):
+            ends[i] = len(parts)
+            parts.append(self.ids([texts[i]])[0] + parts[len(stretches)])
+        size = np.fromiter(map(len, parts), np.int64, len(parts)) // self.id_type.itemsize
+        first = np.cumsum(size) - size
+        after = np.cumsum(pa.compute.list_value_length(lists).to_numpy().astype(np.int64))
+        number = np.insert(coded.indices.to_numpy().astype(np.int64), after, ends)
+        many = size[number]
+        total = np.cumsum(many)
+        place = np.repeat(first[number] - total + many, many) + np.arange(int(total[-1]) if len(total) else 0)
+        return np.frombuffer(b"".join(parts), self.id_type)[place], np.diff(total[after + np.arange(len(texts))], prepend=0)
+
+
 @functools.lru_cache(maxsize=1)
 def word_pieces(vocabulary: str) -> WordPieces:
     """One for each worker process: its memo serves the tasks that follow."""
@@ -282,17 +321,19 @@ def count_tokens(docs: DataFrame, vocabulary: str = VOCABULARY, limit: int = 204
 
     Documents become chunks: per-document frequencies of pre-tokens over a vocabulary that the chunk
     numbers itself.  Vocabulary slices meet by a hash of the pre-token, where each distinct one is
-    counted once; the counts go back to their chunk and are summed by frequency.  What moves between
+    counted once; beyond ``GROUP_CHUNKS`` chunks they meet by a group of chunks as well, so that there are
+    more tasks the larger the corpus, and each counts once for some gigabytes.  The counts go back to their chunk and are summed by frequency.  What moves between
     tasks are compressed vocabularies and frequencies, less than the texts.
 
-    A null or empty text has 0 bytes and 0 tokens; repeated rows give a row each; other columns are
-    not read.  A chunk ends after ``chunk_bytes`` of text, so memory is bounded by that and by the
+    A null or empty text has 0 bytes and 0 tokens; repeated rows give a row each; an empty table gives
+    an empty result; other columns, whatever their names, are not read.  A chunk ends after ``chunk_bytes`` of text, so memory is bounded by that and by the
     longest text.
     """
     kernel = _frequency_chunks(vocabulary, chunk_bytes, buckets)
     chunks = written(docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(kernel, _CHUNK), "frequencies")
-    slices = chunks.select("chunk", F.posexplode("vocabulary").alias("bucket", "slice")).where(F.length("slice") > 0)
-    counted = slices.repartition("bucket").mapInArrow(_count_slices(vocabulary), "chunk long, bucket int, counts binary, words int")
+    groups = max(1, -(-chunks.count() // GROUP_CHUNKS))
+    slices = chunks.select("chunk", F.posexplode("vocabulary").alias("bucket", "slice"), F.pmod(F.xxhash64("chunk"), F.lit(groups)).alias("group")).where(F.length("slice") > 0)
+    counted = slices.repartition("bucket", "group").mapInArrow(_count_slices(vocabulary), "chunk long, bucket int, counts binary, words int")
     sums = (
         chunks.drop("vocabulary").groupBy("chunk").cogroup(counted.groupBy("chunk"))
         .applyInArrow(_document_sums, "doc_id long, n_bytes long, n_tokens long")
