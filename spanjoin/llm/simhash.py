@@ -9,15 +9,18 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from spanjoin.llm.codepoints import distinct_pairs
 from spanjoin.plans.components import components
 from spanjoin.plans.durable import written
+from spanjoin.plans.skew import join_counted
 
 SHINGLE_WORDS = 4
 SEED = 42
 MAX_BITS = 4
 #: First bit of each segment and the end: three segments, so of four differing bits one has at most one.
 SEGMENTS = (0, 21, 42, 64)
-_SHORT_RUN = 12
+#: Runs up to the first are compared pair by pair, those above the second by parts of so many bits.
+_SHORT_RUN, _LONG_RUN, _PART_BITS = 12, 512, 13
 _CHUNK = 1 << 16
 
 
@@ -64,8 +67,11 @@ def _spread(prints: np.ndarray, ids: np.ndarray) -> list[tuple[int, int]]:
     return links
 
 
-def _linked(keys: np.ndarray, prints: np.ndarray, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Verified links inside runs of equal keys."""
+def _linked(keys: np.ndarray, prints: np.ndarray, ids: np.ndarray, parts: bool = True) -> tuple[np.ndarray, np.ndarray]:
+    """Verified links inside runs of equal keys.
+
+    Of prints within reach one of five parts is equal, so a long run is taken apart by each part in turn.
+    """
     starts = np.flatnonzero(np.diff(keys, prepend=keys[0] - 1))
     size = np.diff(starts, append=len(keys))
     short = np.repeat(size <= _SHORT_RUN, size)
@@ -77,7 +83,14 @@ def _linked(keys: np.ndarray, prints: np.ndarray, ids: np.ndarray) -> tuple[np.n
         left.append(ids[at])
         right.append(ids[at + step])
     for a, n in zip(starts[size > _SHORT_RUN], size[size > _SHORT_RUN], strict=True):
-        if links := _spread(prints[a : a + n], ids[a : a + n]):
+        if parts and n > _LONG_RUN:
+            for low in range(0, 64, _PART_BITS):
+                part = (prints[a : a + n] >> np.uint64(low)) & np.uint64((1 << _PART_BITS) - 1)
+                order = np.argsort(part, kind="stable")
+                x, y = _linked(part[order].astype(np.int64), prints[a : a + n][order], ids[a : a + n][order], parts=False)
+                left.append(x)
+                right.append(y)
+        elif links := _spread(prints[a : a + n], ids[a : a + n]):
             x, y = np.array(links, np.int64).T
             left.append(x)
             right.append(y)
@@ -86,19 +99,26 @@ def _linked(keys: np.ndarray, prints: np.ndarray, ids: np.ndarray) -> tuple[np.n
 
 def _verified(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Rows sorted by key in, links out; the last run of a batch waits for the next."""
-    held = [np.zeros(0, np.int64)] * 3
+    held: list[list[np.ndarray]] = []
 
-    def emit(parts: list[np.ndarray]) -> pa.RecordBatch:
-        a, b = _linked(parts[0], parts[1].view(np.uint64), parts[2])
-        pairs = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)], axis=1), axis=0)
-        return pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1])], names=["a", "b"])
+    def emit(parts: list[list[np.ndarray]]) -> pa.RecordBatch:
+        keys, prints, ids = (np.concatenate(x) for x in zip(*parts, strict=True))
+        a, b = _linked(keys, prints.view(np.uint64), ids)
+        a, b, _ = distinct_pairs(np.minimum(a, b), np.maximum(a, b))
+        return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
 
     for batch in batches:
-        held = [np.concatenate([h, c.to_numpy()]) for h, c in zip(held, batch.columns, strict=True)]
-        if len(held[0]) and (cut := int(np.searchsorted(held[0], held[0][-1]))):
-            yield emit([h[:cut] for h in held])
-            held = [h[cut:] for h in held]
-    if len(held[0]):
+        columns = [c.to_numpy() for c in batch.columns]
+        if not batch.num_rows:
+            continue
+        cut = int(np.searchsorted(columns[0], columns[0][-1]))
+        if held and (cut or held[-1][0][-1] != columns[0][0]):
+            yield emit([*held, [c[:cut] for c in columns]])
+            held = []
+        elif cut:
+            yield emit([[c[:cut] for c in columns]])
+        held.append([c[cut:] for c in columns])
+    if held:
         yield emit(held)
 
 
@@ -121,26 +141,32 @@ def simhash_classes(docs: DataFrame) -> DataFrame:
     """Return ``doc_id, fingerprint, component_id`` for every row.
 
     Equal fingerprints stand as one print with their smallest id, so groups of copies cost one row
-    from there on.  Null and empty texts have the fingerprint zero, which links like any other;
-    texts of fewer than four words are one shingle; repeated rows get the same class; an empty table
-    gives an empty result.
+    from there on, and a print that many rows share stays where its rows are.  Null and empty texts
+    have the fingerprint zero, which links like any other; texts of fewer than four words are one
+    shingle; a very long text is hashed shingle by shingle; repeated rows get the same class; rows
+    without an id link nothing and are in the class of their print, if a row with an id has it, else
+    in none (null); an empty table gives an empty result; other columns are not read.
     """
     prints = written(docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(_fingerprints, "doc_id long, fp long"), "fingerprints")
-    distinct = written(prints.groupBy("fp").agg(F.min("doc_id").alias("id")).where("id IS NOT NULL"), "distinct-prints")
-    classes = components(near_links(distinct))
-    named = distinct.join(classes, F.col("id") == F.col("node"), "left").select("fp", F.coalesce("component", "id").alias("component_id"))
-    return prints.join(named, "fp", "left").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+    distinct = written(prints.groupBy("fp").agg(F.min("doc_id").alias("id"), F.count("*").alias("n")), "distinct-prints")
+    rows = distinct.count()
+    classes = components(near_links(distinct.where("id IS NOT NULL").select("fp", "id")), rows=rows)
+    named = distinct.join(classes, F.col("id") == F.col("node"), "left").select("fp", F.coalesce("component", "id").alias("component_id"), "n")
+    joined = join_counted(prints, written(named, "named-prints", rows=rows), ["fp"], "n")
+    return joined.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
 def keep_first_of_class(docs: DataFrame) -> DataFrame:
     """One document of each near-duplicate class: the one with the smallest id, once if it is repeated.
 
-    Rows without an id are in no class and stay.
+    Rows without an id stay; columns of any name pass through.
     """
     heads = simhash_classes(docs).where("doc_id = component_id").groupBy(F.col("doc_id").alias("_head")).agg(F.count("*").alias("_rows"))
     heads = written(heads, "heads")
-    kept = docs.join(heads, F.col("doc_id") == F.col("_head"), "left").where("_head IS NOT NULL OR doc_id IS NULL")
+    boxed = docs.select(F.struct("*").alias("_row"), F.col("doc_id").cast("long").alias("_id"))
+    kept = boxed.join(heads, F.col("_id") == F.col("_head"), "left").where("_head IS NOT NULL OR _id IS NULL")
+    whole = [F.col("_row").getField(c).alias(c) for c in docs.columns]
     if heads.where("_rows > 1").isEmpty():
-        return kept.select(*docs.columns)
-    again = kept.where("_rows > 1").dropDuplicates(["doc_id"])
-    return kept.where("coalesce(_rows, 1) = 1").union(again).select(*docs.columns)
+        return kept.select(*whole)
+    again = kept.where("_rows > 1").dropDuplicates(["_id"])
+    return kept.where("coalesce(_rows, 1) = 1").union(again).select(*whole)
