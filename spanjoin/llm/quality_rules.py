@@ -14,8 +14,8 @@ WINDOW_WORDS = 8
 FENCES = {"symbol_share": 0.03, "shout_share": 0.15, "dup_line_share": 0.5, "word_length": 3.0}
 SPREADS = 6.0
 SKETCH_K = 400
-#: Rows that a group's own sketch needs; smaller groups use the merged sketch of their language, or of all.
-LEAST_ROWS = 200
+#: Rows at which a group's own fence and that of the level above weigh alike; there is no size at which a group changes sides.
+EVEN_ROWS = 200
 #: Fence rows that may be broadcast; beyond, the join shuffles.
 BROADCAST_ROWS = 50_000
 
@@ -76,7 +76,8 @@ def fences(metrics: DataFrame) -> DataFrame:
     """Return ``lang, source`` and an upper fence for each metric, from one sketch pass and two merges.
 
     Partial sketches are built where the rows are, so a source with a third of all rows sends as
-    little as any.  A null language or source is a group like any other.
+    little as any.  A group's fence is the mean of its own and its language's, weighted by its rows and
+    ``EVEN_ROWS``; a language's is so with that of all.  A null language or source is a group like any other.
     """
     sketches = [F.kll_sketch_agg_double(m, F.lit(SKETCH_K)).alias(m) for m in FENCES]
     groups = written(metrics.groupBy("lang", "source").agg(F.count("*").alias("n"), *sketches), "sketches")
@@ -86,10 +87,12 @@ def fences(metrics: DataFrame) -> DataFrame:
     overall = groups.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), *merged).where("n > 0").select(*levels).first()
     own = groups.select("lang", "source", *levels).alias("own")
     lang = by_lang.select("lang", *levels).alias("lang")
-    pick = [
-        F.when(F.col("own._n") >= LEAST_ROWS, F.col(f"own._{m}")).when(F.col("lang._n") >= LEAST_ROWS, F.col(f"lang._{m}")).otherwise(F.lit(overall[f"_{m}"] if overall else 0.0)).alias(f"_fence_{m}")
-        for m in FENCES
-    ]
+
+    def blend(name: str, m: str, above: Column) -> Column:
+        n = F.col(f"{name}._n")
+        return (n * F.col(f"{name}._{m}") + EVEN_ROWS * above) / (n + EVEN_ROWS)
+
+    pick = [F.round(blend("own", m, blend("lang", m, F.lit(overall[f"_{m}"] if overall else 0.0))), 4).alias(f"_fence_{m}") for m in FENCES]
     joined = own.join(lang, F.col("own.lang").eqNullSafe(F.col("lang.lang")))
     return joined.select(F.col("own.lang").alias("_lang"), F.col("own.source").alias("_source"), *pick)
 
@@ -110,8 +113,9 @@ def judge_quality(docs: DataFrame) -> DataFrame:
     """Return ``doc_id``, the counts, ``base_failed`` and ``kept`` for every row.
 
     Texts are read once; the metrics are written and both the sketches and the verdicts come from
-    them.  Null and empty texts have no words and fail the base rules; repeated rows are judged each
-    and alike; other columns are not read; an empty table gives an empty result.
+    them.  Null and empty texts have no words and fail the base rules; a very long text is judged in
+    its row, with a hash for each of its words; repeated rows are judged each and alike; other columns
+    are not read; an empty table gives an empty result.
     """
     metrics = written(with_repeats(with_cheap_metrics(docs.select("doc_id", "lang", "source", "text"))).drop("text"), "metrics")
     judged = with_verdict(metrics, fences(metrics))
@@ -119,15 +123,12 @@ def judge_quality(docs: DataFrame) -> DataFrame:
 
 
 def keep_quality(docs: DataFrame) -> DataFrame:
-    """The rows of ``docs`` that the rules keep, with their columns.
+    """The rows of ``docs`` that the rules keep, with their columns, whatever their names.
 
-    One cheap pass fills the sketches, a second judges and filters, so texts are not shuffled while
-    the fences fit a broadcast.
+    Texts are judged once: the rows that the base rules leave are written beside the metrics of all
+    rows, and the fences then filter what was written.
     """
-    columns = docs.columns
-    boxed = docs.select(F.struct("*").alias("_row"), "lang", "source", "text")
-    limits = fences(with_cheap_metrics(boxed.drop("_row")))
-    # A row number keeps the optimizer from moving the filter below, into copies of the expressions that it rests on.
-    counted = with_repeats(with_cheap_metrics(boxed)).withColumn("_at", F.monotonically_increasing_id())
-    kept = with_verdict(counted, limits).where("kept AND _at >= 0")
-    return kept.select(*(F.col("_row").getField(c).alias(c) for c in columns))
+    counted = with_repeats(with_cheap_metrics(docs.select(F.struct("*").alias("_row"), "lang", "source", "text")))
+    table = written(counted.select(F.when(~F.col("base_failed"), F.col("_row")).alias("_row"), "lang", "source", "base_failed", *FENCES), "metrics")
+    kept = with_verdict(table, fences(table)).where("kept")
+    return kept.select(*(F.col("_row").getField(c).alias(c) for c in docs.columns))
