@@ -15,8 +15,8 @@ WINDOW = 256
 WIDTHS = (2, 3, 4)
 FILTERS = 12
 EMBEDDING = 8
-#: Bounds of the training sample: languages, documents of each, windows of each document.
-MAX_LANGUAGES, MAX_DOCUMENTS, MAX_WINDOWS = 64, 1200, 4
+#: Bounds of the training sample: documents of all languages and of each, windows of each document.  Every language has its part.
+MAX_SAMPLE, MAX_DOCUMENTS, MAX_WINDOWS = 80_000, 1000, 4
 UNKNOWN = "und"
 _SPLIT = 4
 _BATCH = 256
@@ -133,12 +133,16 @@ def _training_windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBa
 
 
 def train(docs: DataFrame) -> ByteNet:
-    """Fit on a bounded, balanced sample: for each language the documents with the smallest hashes of their id, outside the held-out quarter."""
+    """Fit on a bounded, balanced sample: for each language the documents with the smallest hashes of their id, outside the held-out quarter.
+
+    All languages are learned.  Each gives at most ``MAX_DOCUMENTS`` documents and, where there are
+    many languages, its equal part of ``MAX_SAMPLE``, one at least.
+    """
     usable = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & ~held_out(F.col("doc_id")))
-    common = usable.groupBy("lang").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "lang").limit(MAX_LANGUAGES)
-    languages = sorted(r["lang"] for r in common.collect())
+    languages = sorted(r["lang"] for r in usable.select("lang").distinct().collect())
+    most = max(1, min(MAX_DOCUMENTS, MAX_SAMPLE // max(1, len(languages))))
     order = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    chosen = usable.where(F.col("lang").isin(languages)).select("doc_id", "lang").distinct().withColumn("_k", F.row_number().over(order)).where(F.col("_k") <= MAX_DOCUMENTS)
+    chosen = usable.select("doc_id", "lang").distinct().withColumn("_k", F.row_number().over(order)).where(F.col("_k") <= most)
     sample = usable.select("doc_id", "lang", "text").join(F.broadcast(chosen.select("doc_id", "lang")), ["doc_id", "lang"]).select("lang", "text")
     table = sample.mapInArrow(_training_windows, "lang string, bytes binary").toArrow()
     raw, names = table["bytes"].to_pylist(), table["lang"].to_pylist()
@@ -152,7 +156,8 @@ def identify(docs: DataFrame) -> DataFrame:
     """Return ``doc_id, held_out, lang_pred, score`` for every row, from all windows of the whole text.
 
     A null text, one without a letter, and any text where no language could be learned are ``und``
-    with score 0; repeated rows get equal results; other columns are not read.
+    with score 0; a very long text is taken 256 bytes at a time; repeated rows get equal results; an
+    empty table gives an empty result; other columns, whatever their names, are not read.
     """
     model = train(docs).tables()
 
