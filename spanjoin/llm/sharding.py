@@ -133,6 +133,8 @@ def shard_documents(docs: DataFrame, shards: int = 16, bits: int = 6) -> DataFra
     Size is UTF-8 bytes plus 1; a null text has none and counts as empty for its checksum.  The law
     is ``rows``.  Language, source and size are the dimensions; equal texts of one cell lie together
     because the checksum orders a cell.  The size and the checksum are of the text as it was placed.
+    Repeated rows get slots of their own; long texts move once, with their row; other columns go to
+    the files and not to the result, whatever their names; an empty table gives an empty result.
     """
     path = scratch(docs.sparkSession, "shards")
     write_shards(docs, path, shards, bits)

@@ -132,7 +132,8 @@ def judge_urls(pages: DataFrame, rules=PRODUCTION_RULES, id_col: str = "page_id"
 
     The longest fitting rule decides (of equally long ones the first given); urls that fit none get
     ``default`` and a null rule, as do null urls and such without ``://``.  Row-local: no shuffle,
-    memory bounded by an Arrow batch; repeated rows are judged each; other columns are not read.
+    memory bounded by an Arrow batch and the longest url; repeated rows are judged each; an empty table
+    gives an empty result; other columns, whatever their names, are not read.
     """
     rules = sorted(rules, key=lambda r: -len(r.text))
     machine = GlobAutomaton([r.glob for r in rules])

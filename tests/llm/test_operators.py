@@ -21,7 +21,7 @@ ODD = [
 @pytest.fixture(scope="module")
 def odd(spark):
     frame = spark.createDataFrame(ODD, DOCS)
-    for name in ("shard", "kept", "size", "rank", "fp", "line", "band", "queue", "part", "tokens"):
+    for name in ("shard", "kept", "size", "rank", "fp", "line", "band", "queue", "part", "tokens", "_head", "_rows", "_doc", "_version", "_lost", "_row", "_at", "_id", "key", "item_id", "_fence_symbol_share", "n_words"):
         frame = frame.withColumn(name, F.lit("clash"))
     return frame
 
@@ -97,6 +97,16 @@ def test_shards(docs, odd):
     assert sharding.shard_documents(docs.limit(0)).count() == 0
 
 
+def test_shards_follow_the_curve(docs):
+    """The order of shards and slots is that of a plain sort by Hilbert index, checksum and id."""
+    bits = 6
+    cells = docs.select("doc_id", "text", sharding.category_cell(F.col("lang"), bits), sharding.category_cell(F.col("source"), bits), sharding.measure_cell(F.octet_length("text") + 1, bits)).collect()
+    places = sharding.hilbert_index(np.array([[r[2], r[3], r[4]] for r in cells], np.int64), bits)
+    wanted = [r[0] for _, r in sorted(zip(places, cells, strict=True), key=lambda x: (x[0], zlib.crc32(x[1][1].encode()), x[1][0]))]
+    got = sorted(sharding.shard_documents(docs).collect(), key=lambda r: (r["shard"], r["slot"]))
+    assert [r["doc_id"] for r in got] == wanted and [r["curve"] for r in got] == sorted(places.tolist())
+
+
 def test_shard_files_are_whole_and_pruned(spark, docs, odd, tmp_path):
     for name, frame in (("docs", docs), ("odd", odd), ("none", docs.limit(0))):
         path = f"{tmp_path}/{name}"
@@ -129,13 +139,29 @@ def test_ids_are_the_librarys(library):
         assert np.frombuffer(pieces.ids([text])[0], pieces.id_type).tolist() == library.encode(text, add_special_tokens=False).ids, repr(text)
 
 
+def test_ids_of_batches_are_the_librarys(library, monkeypatch):
+    import random
+
+    rng, pieces = random.Random(2), tokens.WordPieces()
+    alphabet = list("aé'sSTtÉ09.,!?²½Σσςİıß\x1c\x85\u3000\u00a0\n\t 中´’̈<|\x1d\x0b\x0c\u200b\u180e\ufeff") + ["<|endoftext|>", "<|startoftext|>", "'ll", "'RE", " ", "  "]
+    monkeypatch.setattr(tokens, "SEGMENT_CHARS", 30)
+    monkeypatch.setattr(tokens, "MEMO_ENTRIES", 400)
+    for _ in range(60):
+        texts = ["".join(rng.choice(alphabet) for _ in range(rng.randint(0, 40))) for _ in range(20)]
+        got, counts = pieces.batch_ids(texts, packing.END_ID)
+        wanted = [[*library.encode(t, add_special_tokens=False).ids, packing.END_ID] for t in texts]
+        assert counts.tolist() == [len(w) for w in wanted] and got.tolist() == [i for w in wanted for i in w]
+    assert [len(x) for x in pieces.batch_ids([], 2)] == [0, 0]
+
+
 def test_segments_join_to_the_text():
     text = "word " * 100 + "x" * 50 + " tail\nend"
     assert "".join(tokens.segments(text, 20)) == text and max(map(len, tokens.segments(text, 20))) <= 70
 
 
-def test_token_counts(docs, odd, library):
+def test_token_counts(docs, odd, library, monkeypatch):
     for frame in (docs, odd):
+        monkeypatch.setattr(tokens, "GROUP_CHUNKS", 2)
         got = Counter(tuple(r) for r in tokens.count_tokens(frame, chunk_bytes=50_000).collect())
         wanted = Counter()
         for r in frame.select("doc_id", "text").collect():
@@ -191,6 +217,19 @@ def test_mixture_follows_the_targets(docs, library):
             assert all(abs(got[q] - share[q] * done) <= 1024 + 128 for q in share)
 
 
+def test_every_window_has_the_mixture(docs, library):
+    """Each window, not only their sum, holds every source that waits, within two segments of its share."""
+    window, segment = 1024, 8
+    pieces = packed(docs, library, window=window, segment=segment, part_tokens=25_000)
+    total, windows = Counter(), defaultdict(Counter)
+    for p in pieces:
+        total[p["queue"]] += p["length"]
+        windows[p["sequence_id"]][p["queue"]] += p["length"]
+    whole = sum(total.values())
+    for k in range(int(0.97 * whole) // window):
+        assert all(abs(windows[k][q] - window * n / whole) <= 2 * segment + 1 for q, n in total.items()), k
+
+
 def mixture_errors(pieces, due, window):
     """Largest distance of any source from what it is due, over the ends of all windows."""
     got, worst = Counter(), 0.0
@@ -329,6 +368,45 @@ def test_links_within_four_bits(spark):
     assert {i: got.get(i, i) for i in kept} == brute_classes(kept)
 
 
+def test_long_runs_by_parts(monkeypatch):
+    """Runs taken apart by equal parts give the same classes as all pairs."""
+    rng = np.random.default_rng(3)
+    centres = rng.integers(0, 1 << 63, 60).astype(np.uint64)
+    prints = np.unique(np.concatenate([centres ^ np.uint64(sum(1 << int(b) for b in rng.choice(64, int(rng.integers(0, 5)), replace=False))) for _ in range(20)]))
+    ids, keys = np.arange(len(prints)), np.zeros(len(prints), np.int64)
+
+    def classes(links):
+        root = list(range(len(prints)))
+
+        def find(x):
+            while root[x] != x:
+                x = root[x]
+            return x
+
+        for a, b in zip(*links, strict=True):
+            root[find(int(a))] = find(int(b))
+        out = defaultdict(set)
+        for i in range(len(prints)):
+            out[find(i)].add(i)
+        return sorted(map(sorted, out.values()))
+
+    monkeypatch.setattr(simhash, "_LONG_RUN", 10**9)
+    plain = classes(simhash._linked(keys, prints, ids))
+    monkeypatch.setattr(simhash, "_LONG_RUN", 100)
+    assert classes(simhash._linked(keys, prints, ids)) == plain and len(plain) < len(prints)
+
+
+def test_prints_that_many_rows_share(spark, monkeypatch):
+    from spanjoin.plans import skew
+
+    rows = [(i, None if i % 3 else f"some words that number {i} has alone", "en", "s", 1) for i in range(300)] + [(None, "some words that no id has", "en", "s", 1)]
+    frame = spark.createDataFrame(rows, DOCS)
+    plain = Counter(map(tuple, simhash.simhash_classes(frame).collect()))
+    monkeypatch.setattr(skew.join_counted, "__defaults__", (20, 10))
+    assert Counter(map(tuple, simhash.simhash_classes(frame).collect())) == plain
+    assert (None, f"{plain_print(rows[-1][1]):016x}", None) in plain and len(plain) == 301
+
+
 def test_one_of_each_class_stays(odd):
     kept = simhash.keep_first_of_class(odd)
     assert kept.columns == odd.columns
@@ -370,6 +448,48 @@ def test_fences_separate_junk(docs, spark, sf):
     assert kept.columns == docs.columns and {r["doc_id"] for r in kept.collect()} == {r["doc_id"] for r in quality_rules.judge_quality(docs).where("kept").collect()}
 
 
+def test_verdicts_by_exact_quantiles(docs):
+    """Sketches of groups this small are exact, so are the verdicts: quartiles by rank, fences blended upwards."""
+    from math import ceil
+
+    rows = {r["doc_id"]: r.asDict() for r in quality_rules.judge_quality(docs).collect()}
+    of = {r["doc_id"]: (r["lang"], r["source"]) for r in docs.collect()}
+
+    def fence(members, metric, slack):
+        values = sorted(rows[d][metric] for d in members)
+        low, high = (values[max(0, ceil(q * len(values)) - 1)] for q in (0.25, 0.75))
+        return ceil(100 * (high + quality_rules.SPREADS * (high - low) + slack) - 1e-9) / 100
+
+    def blend(members, own, above):
+        return (len(members) * own + quality_rules.EVEN_ROWS * above) / (len(members) + quality_rules.EVEN_ROWS)
+
+    groups, langs = defaultdict(list), defaultdict(list)
+    for d, (lang, source) in of.items():
+        groups[lang, source].append(d)
+        langs[lang].append(d)
+    wrong = 0
+    for (lang, _), members in groups.items():
+        limits = {m: blend(members, fence(members, m, s), blend(langs[lang], fence(langs[lang], m, s), fence(of, m, s))) for m, s in quality_rules.FENCES.items()}
+        for d in members:
+            near = any(abs(rows[d][m] - limit) < 0.011 for m, limit in limits.items())
+            wanted = not rows[d]["base_failed"] and all(rows[d][m] <= limit for m, limit in limits.items())
+            wrong += not near and rows[d]["kept"] != wanted
+    assert wrong == 0
+
+
+def test_no_size_at_which_fences_jump(spark):
+    """A group of 199 rows and one of 201 are judged nearly alike."""
+    rng = np.random.default_rng(0)
+    limits = []
+    for n in (199, 201):
+        rows = [(i, "en", "own" if i < n else "other", 20.0 if i < n else 5.0) for i in range(1000)]
+        frame = spark.createDataFrame(rows, "doc_id long, lang string, source string, word_length double")
+        for m in ("symbol_share", "shout_share", "dup_line_share"):
+            frame = frame.withColumn(m, F.lit(float(rng.random() * 0)))
+        limits.append(next(r["_fence_word_length"] for r in quality_rules.fences(frame).collect() if r["_source"] == "own"))
+    assert abs(limits[0] - limits[1]) < 0.1
+
+
 def test_main_path_has_no_python(docs):
     from spanjoin.measure.counters import plan_shape
 
@@ -391,6 +511,7 @@ def test_quality_ranking_on_held_out_rows(spark, sf, docs):
 
 def test_ranking_of_odd_rows(spark, odd):
     labels = spark.createDataFrame([(4, 1, 0), (5, 0, 0), (5, 1, 0), (8, 0, 0)], "doc_id long, quality int, toxic int")
+    assert pairwise_quality.rank_quality(odd.limit(0), labels).count() == 0
     for known in (labels, labels.limit(0)):
         rows = pairwise_quality.rank_quality(odd, known).collect()
         assert len(rows) == len(ODD) and all(0 <= r["score"] <= 1 and r["predicted"] == int(r["score"] >= 0.3) for r in rows)
@@ -436,6 +557,68 @@ def test_line_classes(docs):
     assert all(got[p] == p for p in wanted if wanted[p] == p and p not in wanted.values())
 
 
+def test_bands_find_lines_at_the_threshold():
+    """Recall over pairs just above a Jaccard of 0.8, by the same signatures and bands."""
+    rng = np.random.default_rng(11)
+    alphabet = list("abcdefghijklmnopqrstuvwxyz      ")
+    pairs = []
+    while len(pairs) < 400:
+        a = "".join(rng.choice(alphabet, 300))
+        cut = int(rng.integers(0, 40))
+        b = a[cut:] + "".join(rng.choice(alphabet, int(rng.integers(0, 30))))
+        x, y = line_dedup.shingle_sets([a, b])
+        if 0.8 <= line_dedup.jaccard(x, y) < 0.86:
+            pairs.append((a, b))
+    left, right = (line_dedup.band_keys(line_dedup.signatures(list(x))) for x in zip(*pairs, strict=True))
+    assert np.mean((left == right).any(axis=1)) > 0.99
+
+
+def test_long_lines_in_pieces(monkeypatch):
+    from spanjoin.llm import codepoints
+
+    rng = np.random.default_rng(6)
+    texts = ["".join(rng.choice(list("abcde fghij"), n)) for n in (5, 9, 10, 700, 1500, 64, 65)]
+    whole, sets = line_dedup.signatures(texts), line_dedup.shingle_sets(texts)
+    words = codepoints.word_shingles(texts, 5)
+    monkeypatch.setattr(line_dedup.slide, "__defaults__", (64,))
+    monkeypatch.setattr(codepoints, "CHUNK_CHARS", 64)
+    assert (line_dedup.signatures(texts) == whole).all()
+    assert all((a == b).all() for a, b in zip(line_dedup.shingle_sets(texts), sets, strict=True))
+    again = codepoints.word_shingles(texts, 5)
+    assert (again.hashes == words.hashes).all() and (again.owner == words.owner).all()
+    monkeypatch.setattr(codepoints, "WORD_CHARS", 40)
+    run = "x" * 333 + " b c d e f"
+    cut = codepoints.word_shingles([run], 5).hashes
+    monkeypatch.setattr(codepoints, "CHUNK_CHARS", 10**6)
+    assert (codepoints.word_shingles([run], 5).hashes == cut).all()
+
+
+def test_many_lines_in_time(spark):
+    import time
+
+    frame = spark.createDataFrame([(1, "the same line of words again\n" * 100_000, "en", "s", 1)], DOCS)
+    began = time.monotonic()
+    assert line_dedup.drop_repeated_lines(frame).first()["text"] == "the same line of words again\n"
+    assert time.monotonic() - began < 60
+
+
+def test_large_groups_lose_no_link(spark, monkeypatch):
+    """Blocks of a group, with classes that only lines outside the main one join."""
+    rng = np.random.default_rng(7)
+    base = "".join(rng.choice(list("abcdefghijklmnop "), 200))
+    lines = []
+    for i in range(60):
+        at = int(rng.integers(0, 180))
+        lines.append(base[:at] + f"{i:02d}" + base[at + 2 :])
+    other = base[:60] + "".join(rng.choice(list("qrstuvwxyz"), 140))
+    lines += [other[:at] + f"{at:03d}" + other[at + 3 :] for at in range(60, 190, 9)]
+    monkeypatch.setattr(line_dedup, "BLOCK_LINES", 6)
+    monkeypatch.setattr(line_dedup, "HEADS", 2)
+    texts = dict(enumerate(lines))
+    got = {(r["doc_id"], 0): (r["class_doc"], 0) for r in line_dedup.line_classes(spark.createDataFrame(list(texts.items()), "doc_id long, text string")).collect()}
+    assert got == plain_line_classes(texts)
+
+
 def test_like_lines_and_large_groups(spark, monkeypatch):
     line = "the quick brown fox jumps over the lazy dog while the {} sun goes down behind the far blue hills of the north"
     rows = [(i, f"unique opening number {i * 7919} of {i * 104729}\n" + line.format(f"w{i}")) for i in range(40)]
@@ -488,6 +671,18 @@ def test_language_of_odd_rows(odd):
     assert got[1] == got[2] == got[3] == {("und", 0.0)} and len(got[6]) == 1
 
 
+def test_every_language_is_learned(spark):
+    """No language is left out, however many there are."""
+    rng = np.random.default_rng(1)
+    rows = []
+    for k in range(70):
+        letters = [chr(0x4E00 + 40 * k + j) for j in range(30)] + [" "]
+        rows += [(len(rows) + i, "".join(rng.choice(letters, 120)), f"l{k:02d}", "s", 120) for i in range(6)]
+    model = language_id.train(spark.createDataFrame(rows, DOCS))
+    assert model.languages == [f"l{k:02d}" for k in range(70)]
+    assert language_id.identify(spark.createDataFrame([], DOCS)).count() == 0
+
+
 def test_tables_equal_the_convolution():
     rng = np.random.default_rng(0)
     net = language_id.fit(rng.integers(0, 256, (40, language_id.WINDOW)).astype(np.uint8), rng.integers(0, 2, 40), ["a", "b"], steps=3).tables()
@@ -530,6 +725,41 @@ def test_short_items_in_long_texts(spark, odd):
     assert decontaminate.contaminated_pairs(frame.limit(0), items).count() == 0
 
 
+def test_odd_items(spark):
+    """Null ids, items of few words, empty items, the same id twice, and an item larger than a block."""
+    giant = " ".join(f"g{i}" for i in range(3000))
+    rows = [(1, "here are Three Words in a text"), (2, f"begin {giant} end"), (3, None), (4, "nothing of it"), (5, " ".join(giant.split()[:1500])), (None, f"x {giant}"), (2, f"begin {giant} end")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").withColumn("item_id", F.lit(-1))
+    items = spark.createDataFrame([(None, "three words"), (7, giant), (8, ""), (9, None), (10, "in"), (10, "a"), (11, "words three")], "item_id long, text string")
+    for block in (1_000_000, 400):
+        got = Counter(tuple(r) for r in decontaminate.contaminated_pairs(docs, items, block_shingles=block).collect())
+        assert got == Counter([(1, None, 1, 1), (2, 7, 2996, 2996), (2, 7, 2996, 2996), (None, 7, 2996, 2996), (1, 10, 2, 2)])
+        assert sorted(r["doc_id"] for r in decontaminate.drop_contaminated(docs, items, block_shingles=block).collect()) == [3, 4, 5]
+
+
+def test_recall_of_the_sketches(spark):
+    """Items of every size partition, whole or in part, in long texts; shingles spread over the text too."""
+    rng = np.random.default_rng(5)
+    items, docs, wanted = [], [], set()
+    for i in range(240):
+        size = int(rng.choice([13, 20, 36, 60, 130, 300]))
+        words = [f"i{i}w{k}" for k in range(size)]
+        items.append((i, " ".join(words)))
+        filler = [f"f{x}" for x in rng.integers(0, 4000, int(rng.integers(200, 6000)))]
+        kept = words[: int(np.ceil(0.8 * (size - 4))) + 4] if i % 3 == 0 else words
+        if i % 3 == 1 and size > 40:  # in halves, far apart
+            docs.append((i, " ".join([*words[: size // 2 + 2], *filler, *words[size // 2 - 2 :]])))
+        else:
+            at = int(rng.integers(0, len(filler)))
+            docs.append((i, " ".join([*filler[:at], *kept, *filler[at:]])))
+        mine = shingle_set(docs[-1][1])
+        goal = shingle_set(items[-1][1])
+        if len(goal & mine) >= 0.8 * len(goal):
+            wanted.add((i, i))
+    found = {(r["doc_id"], r["item_id"]) for r in decontaminate.contaminated_pairs(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")).collect()}
+    assert found <= wanted and len(found) >= 0.99 * len(wanted) and len(wanted) > 200
+
+
 def test_no_short_item_is_missed(spark):
     """Items of one to nine shingles, each word for word inside a text of its own."""
     rng = np.random.default_rng(8)
