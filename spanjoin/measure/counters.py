@@ -8,11 +8,12 @@ from collections import OrderedDict
 from collections.abc import Sequence
 from statistics import median
 
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from spanjoin.operators.joins import merge_counters
-from spanjoin.operators.relations import INSIDE, Relation, as_inner, as_outer
+from spanjoin.operators.joins import _bucketed, _Lists, count_by_prefix, merge_counters
+from spanjoin.operators.relations import INSIDE, Relation, as_inner
 
 
 def elapsed_ms(df: DataFrame, runs: int = 3, hot: bool = True) -> float:
@@ -43,20 +44,30 @@ def doc_pairs(outer: DataFrame, inner: DataFrame) -> DataFrame:
     return o.join(i, "doc_id").agg(F.coalesce(F.sum(F.col("e") * F.col("t")), F.lit(0)).cast("long").alias("doc_pairs"))
 
 
-def merge_work(outer: DataFrame, inner: DataFrame, relation: Relation = INSIDE, mode: str = "vector") -> DataFrame:
-    """The merge's counters over all buckets, with means for each outer row."""
-    sums = [F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("n_outer", "n_inner", "result_rows", "merge_tests", "seek_tests", "scan", "index_seek")]
-    total = merge_counters(outer, inner, relation, mode).agg(*sums)
-    each = lambda c: F.round(F.col(c) / F.greatest(F.col("n_outer"), F.lit(1)), 6)
-    return total.select("n_outer", "n_inner", "result_rows", "merge_tests", "seek_tests", each("seek_tests").alias("avg_record_seek"), each("index_seek").alias("avg_index_seek"), each("scan").alias("avg_scan"))
+def merge_work(outer: DataFrame, inner: DataFrame, relation: Relation = INSIDE, mode: str = "vector", words_outer: bool = False, buckets: int | None = None) -> DataFrame:
+    """The counters of the merge and of the index nested loop over all buckets, with means for each outer row.
+
+    ``avg_record_seek`` and ``avg_scan`` are the merge's; ``avg_index_seek`` and ``avg_index_scan`` are the
+    index's, for each row of its outer list (the words with ``words_outer``).
+    """
+    names = ("n_outer", "n_inner", "result_rows", "merge_tests", "seek_tests", "scan", "index_seek", "index_scan")
+    total = merge_counters(outer, inner, relation, mode, buckets, words_outer=words_outer).agg(*(F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in names))
+    each = lambda c, n: F.round(F.col(c) / F.greatest(F.col(n), F.lit(1)), 6)
+    by = "n_inner" if words_outer else "n_outer"
+    return total.select(
+        "n_outer", "n_inner", "result_rows", "merge_tests", "seek_tests", each("seek_tests", "n_outer").alias("avg_record_seek"), each("scan", "n_outer").alias("avg_scan"),
+        each("index_seek", by).alias("avg_index_seek"), each("index_scan", by).alias("avg_index_scan"),
+    )
 
 
 def merge_tests_closed(outer: DataFrame, inner: DataFrame) -> DataFrame:
-    """The merge's tests from the data alone: matches plus, for each outer row, one if the document has a later inner row."""
-    pairs = as_outer(outer).join(as_inner(inner), "doc_id")
-    within = F.sum(F.when((F.col("i_pos") > F.col("o_start")) & (F.col("i_pos") < F.col("o_end")), 1).otherwise(0))
-    beyond = F.max(F.when(F.col("i_pos") >= F.col("o_end"), 1).otherwise(0))
-    return pairs.groupBy("doc_id", "o_start", "o_end").agg((within + beyond).alias("n")).agg(F.coalesce(F.sum("n"), F.lit(0)).cast("long").alias("merge_tests"))
+    """The merge's tests from the data alone: matches plus, for each outer row, one if the document has a later inner row.
+
+    Matches are differences of running counts and the later row is the document's last, so no pair is made.
+    """
+    last = as_inner(inner).groupBy("doc_id").agg(F.max("i_pos").alias("last"))
+    tests = F.col("matches") + F.when(F.col("last") >= F.col("o_end"), 1).otherwise(0)
+    return count_by_prefix(outer, inner).join(last, "doc_id", "left").agg(F.coalesce(F.sum(tests), F.lit(0)).cast("long").alias("merge_tests"))
 
 
 def index_seek_len(levels: int, fanout: int = 256) -> tuple[float, float]:
@@ -175,3 +186,25 @@ def seek_trace(outer: Sequence[tuple[int, int]], inner: Sequence[int], record: i
                 break
             low += 1
     return trace
+
+
+_CACHE = "bucket long, algorithm string, l1_accesses long, l1_misses long, l2_accesses long, l2_misses long"
+
+
+def cache_counts(outer: DataFrame, inner: DataFrame, line: int = 32, l1: int = 16 << 10, l2: int = 256 << 10, buckets: int | None = None) -> DataFrame:
+    """``algorithm, l1_accesses, l1_misses, l2_accesses, l2_misses`` of the merge and of seeking over two whole lists.
+
+    Each bucket of documents replays its own accesses where its rows are, with caches of its own; the
+    sums over buckets are the join's.
+    """
+
+    def kernel(left: pa.Table, right: pa.Table) -> pa.Table:
+        lists = _Lists(left, right, INSIDE)
+        bucket = (left if left.num_rows else right)["bucket"][0].as_py()
+        spans, points = list(zip(lists.start.tolist(), lists.end.tolist(), strict=True)), lists.at.tolist()
+        rows = [(bucket, name, *cache_model(trace(spans, points), line, l1, l2).values()) for name, trace in (("merge", merge_trace), ("seek", seek_trace))]
+        kinds = (pa.int64(), pa.string(), *[pa.int64()] * 4)
+        return pa.table([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=[c.split()[0] for c in _CACHE.split(", ")])
+
+    counted = _bucketed(outer, inner, buckets).applyInArrow(kernel, _CACHE)
+    return counted.groupBy("algorithm").agg(*(F.sum(c).alias(c) for c in ("l1_accesses", "l1_misses", "l2_accesses", "l2_misses")))

@@ -14,6 +14,8 @@ from spanjoin.plans.durable import written
 
 #: Inner rows for each outer row from which seeking beats merging.
 SEEK_RATIO = 128
+#: Rows for each task from which a few long documents are split.
+FEW_ROWS = 1_000_000
 #: Inner comparisons of a seek in a four-level index with 256 keys a page.
 WORST_SEEK = 32
 
@@ -54,16 +56,19 @@ def native_two_col(elements: tuple[DataFrame, DataFrame], words: tuple[DataFrame
     return ALGORITHMS[algorithm](fetch(*elements, element), fetch(*words, term), relation)
 
 
-def choose(n_outer: int, n_inner: int, exists_only: bool = False, largest_document: int = 0, task_rows: int = 50_000_000, seek_ratio: float = SEEK_RATIO) -> str:
+def choose(
+    n_outer: int, n_inner: int, exists_only: bool = False, largest_document: int = 0, task_rows: int = 50_000_000, seek_ratio: float = SEEK_RATIO, documents: int = 0, tasks: int = 0
+) -> str:
     """Name of the algorithm for two lists of known sizes.
 
-    Existence needs running counts only.  A document above a task's rows is split by dyadic cells.
-    Where the longer list is ``seek_ratio`` times the shorter, seeking from the shorter skips most of
+    Existence needs running counts only.  A document above a task's rows is split by dyadic cells, and
+    so are documents that are fewer than the tasks to be kept busy with long lists.  Where the longer list is ``seek_ratio`` times the shorter, seeking from the shorter skips most of
     it; else the merge reads both once.
     """
     if exists_only:
         return "count_by_prefix"
-    if largest_document > task_rows:
+    few = 0 < documents < tasks and n_outer + n_inner > tasks * FEW_ROWS
+    if largest_document > task_rows or few:
         return "dyadic"
     short, long = sorted((max(n_outer, 1), max(n_inner, 1)))
     return "seek_loop" if long / short > seek_ratio else "layered_asof"
@@ -82,7 +87,8 @@ def contains(stats: DataFrame, elements: DataFrame, words: DataFrame, element: s
     outer, inner = elements.where(F.col("term") == element), words.where(F.col("term") == term)
     if e is None or w is None:
         return layered_asof(outer.limit(0), inner.limit(0), relation, layers=1)
-    name = choose(e["postings"], w["postings"], largest_document=max(e["max_per_doc"], w["max_per_doc"]))
+    tasks = int(elements.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    name = choose(e["postings"], w["postings"], largest_document=max(e["max_per_doc"], w["max_per_doc"]), documents=min(e["docs"], w["docs"]), tasks=tasks)
     if name == "layered_asof":
         return layered_asof(outer, inner, relation, layers)
     return ALGORITHMS[name](outer, inner, relation)

@@ -6,13 +6,14 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute  # noqa: F401  binds pa.compute
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from spanjoin.operators.relations import INSIDE, RESULT, Relation, as_inner, as_outer
 
 _SCHEMA = "doc_id long, outer_term string, o_start long, o_end long, o_depth int, inner_term string, i_pos long, i_end long, i_depth int"
-_COUNTERS = "bucket long, n_outer long, n_inner long, result_rows long, merge_tests long, seek_tests long, record_seek long, scan long, index_seek long"
+_COUNTERS = "bucket long, n_outer long, n_inner long, result_rows long, merge_tests long, seek_tests long, record_seek long, scan long, index_seek long, index_scan long"
 #: Bytes of the outer list that the seek loop may broadcast.
 BROADCAST_BYTES = 64 << 20
 _ROW_BYTES = 64
@@ -55,6 +56,11 @@ def brute(outer: DataFrame, inner: DataFrame, relation: Relation = INSIDE) -> Da
 # --- the multi-predicate merge -------------------------------------------------------------------
 
 
+def _planned_bytes(df: DataFrame) -> int:
+    """The optimizer's estimate of the bytes of a plan, from file sizes."""
+    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+
+
 def _columns(table: pa.Table, side: tuple[str, ...]) -> dict[str, np.ndarray]:
     """Arrays by name; a cogroup without rows on one side brings no columns there."""
     if not table.num_rows:
@@ -82,14 +88,22 @@ def _fits(o: dict[str, np.ndarray], i: dict[str, np.ndarray], at: np.ndarray, to
     return np.ones(len(at), bool)
 
 
+def _ordered(rows: dict[str, np.ndarray], at: str) -> dict[str, np.ndarray]:
+    """Rows by (document, position); those that are in order already stay as they are."""
+    doc, pos = rows["doc_id"], rows[at]
+    if np.all((doc[1:] > doc[:-1]) | ((doc[1:] == doc[:-1]) & (pos[1:] >= pos[:-1]))):
+        return rows
+    order = np.lexsort((pos, doc))
+    return {n: v[order] for n, v in rows.items()}
+
+
 class _Lists:
     """Both lists of a bucket in (document, position) order, positions made comparable over documents."""
 
     def __init__(self, outer: pa.Table, inner: pa.Table, relation: Relation):
         self.o, self.i = _columns(outer, RESULT[:5]), _columns(inner, ("i_doc", *RESULT[5:]))
         self.i = {"doc_id": self.i.pop("i_doc"), **self.i}
-        by_outer, by_inner = (np.lexsort((x[p], x["doc_id"])) for x, p in ((self.o, "o_start"), (self.i, "i_pos")))
-        self.o, self.i = ({n: v[order] for n, v in x.items()} for x, order in ((self.o, by_outer), (self.i, by_inner)))
+        self.o, self.i = _ordered(self.o, "o_start"), _ordered(self.i, "i_pos")
         docs = np.unique(np.concatenate([self.o["doc_id"], self.i["doc_id"]]))
         low, high = _reach(self.o, relation)
         span = int(max([self.i["i_pos"].max(initial=0), high.max(initial=0)])) + 2
@@ -101,7 +115,7 @@ class _Lists:
         self.at = place(self.i["doc_id"], self.i["i_pos"])
         self.low = np.searchsorted(self.at, self.start, side="right")
         self.high = np.maximum(self.low, np.searchsorted(self.at, self.end, side="left"))
-        self.last = np.searchsorted(self.i["doc_id"], self.o["doc_id"], side="right")
+        self.first, self.last = (np.searchsorted(self.i["doc_id"], self.o["doc_id"], side=s) for s in ("left", "right"))
 
     def pairs(self, relation: Relation) -> tuple[np.ndarray, np.ndarray]:
         size = self.high - self.low
@@ -110,6 +124,46 @@ class _Lists:
         keep = _fits(self.o, self.i, at, to, relation)
         return at[keep], to[keep]
 
+    def tested(self, relation: Relation, block: int = 1 << 20) -> tuple[np.ndarray, np.ndarray]:
+        """Pairs of the ranges ``low`` to ``high`` that lie between start and end, every pair of a range tested, block by block."""
+        size, found = self.high - self.low, [(np.zeros(0, np.int64),) * 2]
+        cuts = np.unique(np.append(np.searchsorted(np.cumsum(size), np.arange(0, int(size.sum()), block), side="left"), len(size)))
+        for a, b in zip(cuts, cuts[1:], strict=False):
+            at = np.repeat(np.arange(a, b), size[a:b])
+            to = np.arange(len(at)) - np.repeat(np.cumsum(size[a:b]) - size[a:b], size[a:b]) + self.low[at]
+            keep = (self.at[to] > self.start[at]) & (self.at[to] < self.end[at])
+            at, to = at[keep], to[keep]
+            keep = _fits(self.o, self.i, at, to, relation)
+            found.append((at[keep], to[keep]))
+        return tuple(np.concatenate(x) for x in zip(*found, strict=True))
+
+    def count(self, relation: Relation) -> int:
+        """How many pairs there are; ranges are counted unseen, pairs are made in blocks only where more is to be tested."""
+        if relation.kind == "inside" or relation.kind == "near" and relation.order != "any":
+            return int((self.high - self.low).sum())
+        return len(self.tested(relation)[0])
+
+    def pairs_by_word(self, relation: Relation) -> tuple[np.ndarray, np.ndarray]:
+        """The same pairs with the inner list outside: the elements before a word's stop key, from the first that may still be open."""
+        order, skip = self.openness()
+        low, high = self.open_range(order, skip)
+        size = np.maximum(high - low, 0)
+        to = np.repeat(np.arange(len(size)), size)
+        at = order[np.arange(len(to)) - np.repeat(np.cumsum(size) - size, size) + low[to]]
+        inside = self.end[at] > self.at[to]
+        at, to = at[inside], to[inside]
+        keep = _fits(self.o, self.i, at, to, relation)
+        return at[keep], to[keep]
+
+    def openness(self) -> tuple[np.ndarray, np.ndarray]:
+        """Outer rows by start key, and the running maximum of their ends: below it no element before is open."""
+        order = np.argsort(self.start, kind="stable")
+        return order, np.maximum.accumulate(self.end[order]) if len(order) else self.end
+
+    def open_range(self, order: np.ndarray, skip: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """For each inner row the range of outer rows that start before it, from the first whose running end is past it."""
+        return np.searchsorted(skip, self.at, side="right"), np.searchsorted(self.start[order], self.at, side="left")
+
     def rows(self, at: np.ndarray, to: np.ndarray) -> pa.Table:
         taken = {n: v[at] for n, v in self.o.items()} | {n: v[to] for n, v in self.i.items() if n != "doc_id"}
         kinds = {"outer_term": pa.string(), "inner_term": pa.string(), "o_depth": pa.int32(), "i_depth": pa.int32()}
@@ -156,11 +210,19 @@ def _walk_words(lists: _Lists) -> tuple[np.ndarray, np.ndarray]:
     return np.array(at, np.int64), np.array(to, np.int64)
 
 
+def buckets_for(rows: int) -> int:
+    """Document buckets that keep a bucket's lists near ``BUCKET_ROWS``."""
+    return max(1, -(-rows // BUCKET_ROWS))
+
+
 def _bucketed(outer: DataFrame, inner: DataFrame, buckets: int | None):
     # Both lists may come from one table; a new name keeps their document columns apart.
     o, i = as_outer(outer), as_inner(inner).withColumnRenamed("doc_id", "i_doc")
     if buckets is None:
+        # Planned sizes are upper bounds that cost nothing; only lists that could be large are counted.
         buckets = 4 * int(outer.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+        if max(_planned_bytes(outer), _planned_bytes(inner)) > buckets * BUCKET_ROWS * _ROW_BYTES:
+            buckets = max(buckets, buckets_for(outer.count() + inner.count()))
     bucket = lambda doc: F.pmod(F.xxhash64(doc), F.lit(buckets)).alias("bucket")
     return o.select("*", bucket("doc_id")).groupBy("bucket").cogroup(i.select("*", bucket("i_doc")).groupBy("bucket"))
 
@@ -170,8 +232,8 @@ def multi_merge(outer: DataFrame, inner: DataFrame, relation: Relation = INSIDE,
 
     One shuffle by document bucket; inside a bucket the record seek is a binary search over the
     composite position and the scan a range.  ``mode="cursor"`` walks with cursors and a mark as the
-    reference; ``side="words"`` puts the inner list outside.  ``buckets`` bounds what a task holds
-    (``buckets_for`` picks it from the row counts).
+    reference; ``side="words"`` puts the inner list outside, in both modes.  ``buckets`` bounds what a
+    task holds; by default there are enough for lists of any size to stay near ``BUCKET_ROWS`` each.
     """
     if mode not in ("vector", "cursor") or side not in ("elements", "words", "shorter"):
         raise ValueError("mode is vector or cursor; side is elements, words or shorter")
@@ -180,7 +242,7 @@ def multi_merge(outer: DataFrame, inner: DataFrame, relation: Relation = INSIDE,
         lists = _Lists(left, right, relation)
         words_out = side == "words" or side == "shorter" and len(lists.at) < len(lists.start)
         if mode == "vector":
-            at, to = lists.pairs(relation)
+            at, to = lists.pairs_by_word(relation) if words_out else lists.pairs(relation)
         elif words_out and relation.kind != "near":
             at, to = _walk_words(lists)
             keep = _fits(lists.o, lists.i, at, to, relation)
@@ -192,40 +254,67 @@ def multi_merge(outer: DataFrame, inner: DataFrame, relation: Relation = INSIDE,
     return _bucketed(outer, inner, buckets).applyInArrow(kernel, _SCHEMA)
 
 
-def merge_counters(outer: DataFrame, inner: DataFrame, relation: Relation = INSIDE, mode: str = "vector", buckets: int | None = None, fanout: int = 256) -> DataFrame:
+def _descend(keys: np.ndarray, wanted: np.ndarray, fanout: int, after: bool) -> np.ndarray:
+    """Comparisons of each descent to a wanted key in a tree of pages over sorted keys, by binary search in every page.
+
+    All descents go down together; a comparison is counted when it is made.
+    """
+    levels = [keys]
+    while len(levels[-1]) > fanout:
+        levels.append(levels[-1][fanout - 1 :: fanout])  # the largest key of each full page guides to it
+    done, node = np.zeros(len(wanted), np.int64), np.zeros(len(wanted), np.int64)
+    for level in reversed(levels):
+        low = np.minimum(node * fanout, len(level))
+        high = np.minimum(low + fanout, len(level))
+        while (open_ := low < high).any():
+            middle = (low + high) // 2
+            key = level[np.minimum(middle, max(len(level) - 1, 0))]
+            right = open_ & ((key <= wanted) if after else (key < wanted))
+            done += open_
+            high = np.where(open_ & ~right, middle, high)
+            low = np.where(right, middle + 1, low)
+        node = low
+    return done
+
+
+def merge_counters(outer: DataFrame, inner: DataFrame, relation: Relation = INSIDE, mode: str = "vector", buckets: int | None = None, fanout: int = 256, words_outer: bool = False) -> DataFrame:
     """A row of work counters for each bucket; sums over buckets are the join's.
 
     ``merge_tests``: attempts to join, the failing one that ends a scan included; ``seek_tests`` and
     ``record_seek``: inner rows passed to reach the scan; ``scan``: rows read plus the stop;
-    ``index_seek``: comparisons of binary searches in a tree of the given fan-out over the inner list.
+    ``index_seek``: the comparisons that the index nested loop makes to reach its start keys, a
+    descent for each outer row (for each word with ``words_outer``) through pages of ``fanout`` keys,
+    and ``index_scan`` those from the start to the stop key.
     """
 
     def kernel(left: pa.Table, right: pa.Table) -> pa.Table:
         lists = _Lists(left, right, relation)
         bucket = (left if left.num_rows else right)["bucket"][0].as_py()
-        at, _ = lists.pairs(relation)
         if mode == "cursor":
             at, _, done = _walk(lists, relation)
+            found = len(at)
         else:
+            found = lists.count(relation)
             marks = np.concatenate([[0], np.maximum.accumulate(lists.low)]).astype(np.int64) if len(lists.low) else np.zeros(1, np.int64)
             done = {"merge_tests": int((lists.high - lists.low + (lists.high < lists.last)).sum()), "seek_tests": int(np.maximum(marks[1:] - marks[:-1], 0).sum())}
-        n_outer, n_inner = len(lists.start), len(lists.at)
-        levels = max(1, int(np.ceil(np.log(max(n_inner, 2)) / np.log(fanout))))
-        values = [bucket, n_outer, n_inner, len(at), done["merge_tests"], done["seek_tests"], done["seek_tests"], int((lists.high - lists.low + 1).sum()), n_outer * levels * int(np.log2(fanout)) // 2]
+        if words_outer:
+            order, skip = lists.openness()
+            low, high = lists.open_range(order, skip)
+            seeks, scans = _descend(skip, lists.at, fanout, after=True), np.maximum(high - low, 0) + 1
+        else:
+            seeks, scans = _descend(lists.at, lists.start, fanout, after=True), lists.high - lists.low + 1
+        n_outer, n_inner, scan = len(lists.start), len(lists.at), int((lists.high - lists.low + 1).sum())
+        values = [bucket, n_outer, n_inner, found, done["merge_tests"], done["seek_tests"], done["seek_tests"], scan, int(seeks.sum()), int(scans.sum())]
         return pa.table({c.split()[0]: pa.array([v], pa.int64()) for c, v in zip(_COUNTERS.split(", "), values, strict=True)})
 
     return _bucketed(outer, inner, buckets).applyInArrow(kernel, _COUNTERS)
 
 
-def buckets_for(rows: int) -> int:
-    """Document buckets that keep a bucket's lists near ``BUCKET_ROWS``."""
-    return max(1, -(-rows // BUCKET_ROWS))
-
-
 def sweep(outer: DataFrame, inner: DataFrame, relation: Relation = INSIDE) -> DataFrame:
-    """One pass over tagged rows sorted by position, with a stack of open elements; memory is the nesting depth.
+    """One pass over tagged rows sorted by position; between batches only the elements that are still open are held.
 
-    For documents larger than a bucket may be: nothing is grouped, rows stream through.
+    For documents larger than a bucket may be: nothing is grouped, rows stream through, and inside a
+    batch the pairs are ranges as in the merge.
     """
     if relation.kind == "near":
         raise ValueError("the sweep follows nesting; use the merge or cells for near")
@@ -234,52 +323,107 @@ def sweep(outer: DataFrame, inner: DataFrame, relation: Relation = INSIDE) -> Da
     rows = o.unionByName(i).repartition("doc_id").sortWithinPartitions("doc_id", "at", F.col("kind").desc())
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        doc, stack = None, []
+        # Elements still open at the end of a batch are all that is carried: the nesting depth of one document.
+        opened = pa.table({n: pa.array([], t) for n, t in zip(RESULT[:5], (pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.int32()), strict=True)})
         for batch in batches:
-            out: list[tuple] = []
-            for d, _, kind, term, a, b, depth in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if d != doc:
-                    doc, stack = d, []
-                while stack and stack[-1][2] < a:
-                    stack.pop()
-                if kind == 0:
-                    stack.append((term, a, b, depth))
-                    continue
-                for t, x, y, level in stack:
-                    if x < a and a < y and (relation.kind != "child" or depth == level + 1) and (relation.kind != "exact" or (a == x + 1 and b == y - 1)):
-                        out.append((d, t, x, y, level, term, a, b, depth))
-            kinds = {"outer_term": pa.string(), "inner_term": pa.string(), "o_depth": pa.int32(), "i_depth": pa.int32()}
-            yield pa.RecordBatch.from_arrays([pa.array([r[n] for r in out], kinds.get(c, pa.int64())) for n, c in enumerate(RESULT)], names=list(RESULT))
+            if not batch.num_rows:
+                continue
+            table = pa.Table.from_batches([batch])
+            fresh, words = (table.filter(pa.compute.equal(table["kind"], k)) for k in (0, 1))
+            fresh = fresh.select(["doc_id", "term", "a", "b", "depth"]).rename_columns(RESULT[:5])
+            outer = pa.concat_tables([opened, fresh.cast(opened.schema)])
+            inner = words.select(["doc_id", "term", "a", "b", "depth"]).rename_columns(["i_doc", *RESULT[5:]])
+            lists = _Lists(outer, inner, relation)
+            yield from lists.rows(*lists.pairs(relation)).to_batches()
+            last, place = table["doc_id"][-1], table["at"][-1]
+            opened = outer.filter(pa.compute.and_(pa.compute.equal(outer["doc_id"], last), pa.compute.greater(outer["o_end"], place))).combine_chunks()
 
     return rows.mapInArrow(kernel, _SCHEMA)
 
 
+def contained_in(inner: DataFrame, outer: DataFrame, relation: Relation = INSIDE) -> DataFrame:
+    """The converse of the relation: same rows, the inner list drives the merge."""
+    return multi_merge(outer, inner, relation, side="words")
+
+
+def contents(elements: DataFrame, words: DataFrame) -> DataFrame:
+    """``doc_id, start_pos, content``: the words of each element in order, joined by spaces; elements without a word are left out.
+
+    Words meet their elements by the merge; what is gathered is one element's own text.
+    """
+    listed = multi_merge(elements, words).groupBy("doc_id", F.col("o_start").alias("start_pos")).agg(F.sort_array(F.collect_list(F.struct("i_pos", "inner_term"))).alias("w"))
+    return listed.select("doc_id", "start_pos", F.concat_ws(" ", F.transform("w", lambda x: x["inner_term"])).alias("content"))
+
+
+def content_classes(left: DataFrame, right: DataFrame, words: DataFrame) -> DataFrame:
+    """``content, l_count, r_count, l_doc, l_start, r_doc, r_start`` for every content that elements of both lists have.
+
+    A class has its counts and its first element on each side; no pair of a class is made, so a
+    content that millions share costs a row.
+    """
+    sides = []
+    for side, elements in (("l", left), ("r", right)):
+        first = F.min(F.struct("doc_id", "start_pos"))
+        counted = contents(elements, words).groupBy("content").agg(F.count("*").alias(f"{side}_count"), first.alias(side))
+        sides.append(counted.select("content", f"{side}_count", F.col(f"{side}.doc_id").alias(f"{side}_doc"), F.col(f"{side}.start_pos").alias(f"{side}_start")))
+    return sides[0].join(sides[1], "content").select("content", "l_count", "r_count", "l_doc", "l_start", "r_doc", "r_start")
+
+
+def same_content(left: DataFrame, right: DataFrame, words: DataFrame) -> DataFrame:
+    """``l_doc, l_start, r_doc, r_start, content`` for every pair of elements with the same words in the same order.
+
+    The rows are the pairs that the caller asks for; ``content_classes`` says the same without them.
+    """
+    l, r = (contents(e, words).select(F.col("doc_id").alias(f"{s}_doc"), F.col("start_pos").alias(f"{s}_start"), "content") for s, e in (("l", left), ("r", right)))
+    return l.join(r, "content").select("l_doc", "l_start", "r_doc", "r_start", "content")
+
+
 # --- index-style seek loop -----------------------------------------------------------------------
 
 
-def seek_loop(outer: DataFrame, inner: DataFrame, relation: Relation = INSIDE) -> DataFrame:
-    """For each row of a short outer list, seek the start key in the sorted inner list and scan to the stop key.
+def seek_loop(outer: DataFrame, inner: DataFrame, relation: Relation = INSIDE, index: str = "cover", side: str = "shorter") -> DataFrame:
+    """Index nested loop: for each row of the shorter list, seek a start key in the longer one and scan to the stop key.
 
-    The outer list is broadcast after a check of its size (beyond the bound the merge runs), which
-    also names the documents whose inner rows are read at all.
+    The shorter list is counted and broadcast (beyond ``BROADCAST_BYTES`` the merge runs).  The longer
+    one is read in the order of its index and pruned first to the documents of the shorter, by range
+    and by a semi join.  With elements outside, the start key is the element's start and the stop key
+    its end, over word positions.  With words outside, the stop key is the word's position over the
+    elements' starts; as ends do not grow with starts, the start key is sought in their running
+    maximum, below which no element is open any more.  ``index="two_col"`` knows documents only: a
+    seek finds the document and the scan reads all of it.  ``side`` is elements, words or shorter.
     """
-    o = as_outer(outer)
-    n = o.limit(BROADCAST_BYTES // _ROW_BYTES + 1).count()
-    if n * _ROW_BYTES > BROADCAST_BYTES:
+    if index not in ("cover", "two_col") or side not in ("elements", "words", "shorter"):
+        raise ValueError("index is cover or two_col; side is elements, words or shorter")
+    o, i = as_outer(outer), as_inner(inner).withColumnRenamed("doc_id", "i_doc")
+    n_outer, n_inner = o.count(), i.count()
+    words_out = side == "words" or side == "shorter" and n_inner < n_outer
+    if (n_inner if words_out else n_outer) * _ROW_BYTES > BROADCAST_BYTES:
         return multi_merge(outer, inner, relation)
-    held = o.toArrow()
+    short, long, key, other, at = (i, o, "i_doc", "doc_id", "o_start") if words_out else (o, i, "doc_id", "i_doc", "i_pos")
+    held = short.orderBy(key, "i_pos" if words_out else "o_start").toArrow().combine_chunks()
+    docs = held[key].to_numpy() if held.num_rows else np.zeros(0, np.int64)
     shared = outer.sparkSession.sparkContext.broadcast(held)
-    docs = o.select("doc_id").distinct()
-    pruned = as_inner(inner).join(F.broadcast(docs), "doc_id", "left_semi").select(*as_inner(inner).columns)
+    low, high = (int(docs[0]), int(docs[-1])) if len(docs) else (1, 0)
+    pruned = long.where(F.col(other).between(low, high)).join(F.broadcast(short.select(key).distinct()), F.col(other) == F.col(key), "left_semi")
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        listed = shared.value
+        mine = listed[key].to_numpy() if listed.num_rows else np.zeros(0, np.int64)
         for batch in batches:
-            if batch.num_rows:
-                table = pa.Table.from_batches([batch])
-                lists = _Lists(shared.value, table.rename_columns(["i_doc", *table.column_names[1:]]), relation)
-                yield from lists.rows(*lists.pairs(relation)).to_batches()
-
-    return pruned.mapInArrow(kernel, _SCHEMA)
+            if not batch.num_rows:
+                continue
+            table = pa.Table.from_batches([batch])
+            there = table[other].to_numpy()
+            near = listed.slice(a := int(np.searchsorted(mine, there[0])), int(np.searchsorted(mine, there[-1], side="right")) - a)
+            lists = _Lists(table, near, relation) if words_out else _Lists(near, table, relation)
+            if index == "two_col":
+                lists.low, lists.high = lists.first, lists.last
+                pairs = lists.tested(relation)
+            else:
+                pairs = lists.pairs_by_word(relation) if words_out else lists.pairs(relation)
+            yield from lists.rows(*pairs).to_batches()
+
+    return pruned.sortWithinPartitions(other, at).mapInArrow(kernel, _SCHEMA)
 
 
 # --- all-Catalyst forms --------------------------------------------------------------------------
@@ -347,20 +491,23 @@ def holds(outer: DataFrame, inner: DataFrame, wanted: bool = True) -> DataFrame:
 _CELL_BITS = 40
 
 
-def dyadic(outer: DataFrame, inner: DataFrame, relation: Relation = INSIDE) -> DataFrame:
+def dyadic(outer: DataFrame, inner: DataFrame, relation: Relation = INSIDE, longest: int | None = None) -> DataFrame:
     """Range join as an equality join on aligned cells, which also splits one giant document over tasks.
 
     The open interval of an outer row is the disjoint union of cells of power-of-two sizes, at most
-    two for each size; a point lies in one cell of each size that the outer list uses.  Equal cells are
-    matches, with nothing left over to test but depth or fit.
+    two for each size; a point lies in one cell of each size.  Equal cells are matches, with nothing
+    left over to test but depth or fit.  ``longest``, the length of the longest interval, bounds the
+    sizes; where statistics do not give it, one row is asked for.
     """
     low, high = relation.reach()
     o = as_outer(outer).withColumn("_a", F.greatest(low + 1, F.lit(0))).withColumn("_b", high)
-    scales = F.sequence(F.lit(0), F.lit(_CELL_BITS))
+    if longest is None:
+        longest = o.agg(F.max(F.col("_b") - F.col("_a"))).first()[0] or 0
+    scales = F.sequence(F.lit(0), F.lit(min(_CELL_BITS, max(0, int(longest)).bit_length())))
 
     def cells(s):
         size = F.call_function("shiftleft", F.lit(1).cast("long"), s)
-        up, down = F.ceil(F.col("_a") / size), F.floor(F.col("_b") / size)
+        up, down = F.call_function("shiftright", F.col("_a") + size - 1, s), F.call_function("shiftright", F.col("_b"), s)
         nonempty = up < down
         left = F.when(nonempty & (up % 2 == 1), F.struct(s.alias("s"), up.alias("c")))
         right = F.when(nonempty & (down % 2 == 1), F.struct(s.alias("s"), (down - 1).alias("c")))
@@ -368,8 +515,7 @@ def dyadic(outer: DataFrame, inner: DataFrame, relation: Relation = INSIDE) -> D
 
     cut = o.withColumn("_cell", F.explode(F.flatten(F.transform(scales, cells))))
     outer_cells = cut.select("doc_id", "outer_term", "o_start", "o_end", "o_depth", F.col("_cell.s").alias("_s"), F.col("_cell.c").alias("_c"))
-    used = [r[0] for r in outer_cells.select("_s").distinct().orderBy("_s").collect()]  # at most 41 sizes
-    i = as_inner(inner).withColumn("_s", F.explode(F.lit(used).cast("array<int>"))).withColumn("_c", F.floor(F.col("i_pos") / F.call_function("shiftleft", F.lit(1).cast("long"), F.col("_s"))))
+    i = as_inner(inner).withColumn("_s", F.explode(scales)).withColumn("_c", F.call_function("shiftright", F.col("i_pos"), F.col("_s")))
     return outer_cells.join(i, ["doc_id", "_s", "_c"]).where(relation.condition()).select(*RESULT)
 
 

@@ -175,7 +175,10 @@ def path_query(index: Index, text: str, output: str = "last", distinct: bool = T
 
 
 def regular_by_iteration(index: Index, outer: DataFrame, name: str, target: str, least: int = 0, join: Join = multi_merge, limit: int = 64) -> DataFrame:
-    """``outer/name*/target`` by repeated direct steps until none is left: the cross-check of the gap form."""
+    """``outer/name*/target`` by repeated direct steps until none is left: the cross-check of the gap form.
+
+    Elements that nest deeper than ``limit`` raise; an answer is never cut short.
+    """
     plan = _Plan(index, join)
     layer, found = plan.origin(outer), []
     for n in range(limit):
@@ -184,4 +187,6 @@ def regular_by_iteration(index: Index, outer: DataFrame, name: str, target: str,
         layer = written(plan.step(layer, Step(True, name)).distinct(), "layer")
         if layer.isEmpty():
             break
+    else:
+        raise RuntimeError(f"{name} nests deeper than {limit}; give a higher limit")
     return reduce(DataFrame.union, found).select("doc_id", "term", "start_pos", "end_pos", "depth").distinct()

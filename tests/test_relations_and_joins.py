@@ -1,10 +1,12 @@
+from collections import Counter
+
 import pytest
 from pyspark.sql import functions as F
 
 from spanjoin.measure import counters
 from spanjoin.operators import engines
 from spanjoin.operators.encode import Index, count_words_only
-from spanjoin.operators.joins import ALGORITHMS, brute, count_by_prefix, holds, layered_asof, merge_counters, multi_merge, sweep
+from spanjoin.operators.joins import ALGORITHMS, _descend, brute, contained_in, content_classes, count_by_prefix, holds, layered_asof, merge_counters, multi_merge, same_content, seek_loop, sweep
 from spanjoin.operators.layouts import check_postings, layout_packed, unpack
 from spanjoin.operators.relations import CHILD, EXACT, INSIDE, RESULT, Relation, exact_join, near, near_by_cells
 from tests.trees import index, number, random_trees
@@ -51,7 +53,11 @@ def test_all_algorithms_agree(wild, relation, inner):
     for name, join in ALGORITHMS.items():
         assert rows(join(outer, other, relation)) == wanted, name
     for side in ("elements", "words", "shorter"):
-        assert rows(multi_merge(outer, other, relation, mode="cursor", side=side)) == wanted, side
+        for mode in ("cursor", "vector"):
+            assert rows(multi_merge(outer, other, relation, mode=mode, side=side)) == wanted, (side, mode)
+        for kind in ("cover", "two_col"):
+            assert rows(seek_loop(outer, other, relation, kind, side)) == wanted, (side, kind)
+    assert rows(contained_in(other, outer, relation)) == wanted
     assert rows(multi_merge(outer, other, relation, buckets=1)) == wanted
     assert rows(exact_join(outer, other)) == rows(brute(outer, other, EXACT))
 
@@ -62,6 +68,9 @@ def test_distances_agree(wild, relation):
         wanted = rows(brute(left, right, relation))
         assert rows(near_by_cells(left, right, relation)) == wanted
         assert rows(multi_merge(left, right, relation)) == wanted
+        assert rows(multi_merge(left, right, relation, side="words")) == wanted
+        for side in ("elements", "words"):
+            assert rows(seek_loop(left, right, relation, side=side)) == wanted, side
 
 
 def test_distance_is_monotone_and_symmetric(wild):
@@ -129,6 +138,61 @@ def test_counters(wild):
     assert counters.merge_tests_closed(wild.element("a"), wild.word("u")).first()[0] == closed[0]
 
 
+def test_descents_count_each_comparison():
+    """A descent through pages finds the place of a binary search and never takes more comparisons than its levels allow."""
+    import numpy as np
+
+    rng = np.random.default_rng(0)
+    for n, fanout in ((1, 4), (5, 4), (1000, 16), (70_000, 256)):
+        keys = np.sort(rng.integers(0, 10**6, n))
+        wanted = rng.integers(0, 10**6, 200)
+        done = _descend(keys, wanted, fanout, after=True)
+        levels = max(1, int(np.ceil(np.log(n) / np.log(fanout))) if n > 1 else 1)
+        assert (done >= 1).all() and done.max() <= levels * (int(np.log2(fanout)) + 1)
+    one = _descend(np.arange(255), np.arange(255), 256, after=True)
+    assert one.min() >= 7 and one.max() == 8
+
+
+def test_index_work_of_the_printed_shapes(spark):
+    """Seeks from a short list into a long one are few and long; the merge's record seeks from the long list are short."""
+    words = [("w", d, 10 * k + 5, 1) for d in range(3) for k in range(0, 1000, 500)]
+    spans = [("e", d, 10 * k + 1, 10 * k + 9, 0) for d in range(3) for k in range(1000)]
+    e = spark.createDataFrame(spans, "term string, doc_id long, start_pos long, end_pos long, depth int")
+    w = spark.createDataFrame(words, "term string, doc_id long, pos long, depth int")
+    by_words, by_elements = (counters.merge_work(e, w, words_outer=x, buckets=1).first() for x in (True, False))
+    assert by_words["result_rows"] == by_elements["result_rows"] == 6
+    assert by_words["avg_index_scan"] == 2 and by_words["avg_index_seek"] > 8  # one element and the stop
+    assert by_elements["avg_record_seek"] < 1 and by_elements["avg_index_seek"] >= 2
+
+
+def test_content_classes(wild):
+    left, right = wild.element("a"), wild.element("b")
+    pairs = Counter(r["content"] for r in same_content(left, right, wild.words).collect())
+    classes = {r["content"]: r["l_count"] * r["r_count"] for r in content_classes(left, right, wild.words).collect()}
+    assert pairs and classes == pairs
+
+
+def test_large_documents_are_numbered_in_ranges(spark, wild):
+    from spanjoin.operators.encode import as_events, number_large
+
+    events = as_events(wild).withColumn("seq", F.col("seq") * 3)  # gaps do not matter
+    for chunk in (7, 1 << 16):
+        x = number_large(events, chunk)
+        for got, wanted in ((x.elements, wild.elements), (x.words, wild.words)):
+            assert sorted(map(tuple, got.select(*wanted.columns).collect())) == sorted(map(tuple, wanted.collect()))
+
+
+def test_hubs_are_spread(spark, monkeypatch):
+    """A hub's edges under several keys give the same components."""
+    from spanjoin.plans import components as module
+
+    edges = [(0, i) for i in range(1, 400)] + [(1000 + i, 1001 + i) for i in range(60)] + [(5, 1000)] + [(3000, 3001)]
+    frame = spark.createDataFrame(edges, "a long, b long")
+    monkeypatch.setattr(module, "HUB_EDGES", 20)
+    got = {r["node"]: r["component"] for r in module.components(frame).collect()}
+    assert {v for k, v in got.items() if k < 2000} == {0} and got[3001] == 3000 and len(got) == 463
+
+
 def test_uniform_corpus_pairs(spark):
     """Equal documents: pairs are documents x elements x words, as in the printed generated-data rows."""
     all_rows = ([], [])
@@ -151,6 +215,7 @@ def test_chooser_on_the_printed_sizes():
     assert {q for q, n in sizes.items() if engines.shorter_record_seek(*n)} == {"QS1", "QD1", "QD2", "QG1", "QG2", "QG3"}
     assert engines.choose(10, 10, exists_only=True) == "count_by_prefix"
     assert engines.choose(10, 10, largest_document=10**9) == "dyadic"
+    assert engines.choose(10**8, 10**7, documents=25, tasks=1000) == "layered_asof" and engines.choose(10**10, 10**8, documents=25, tasks=1000) == "dyadic"
 
 
 def test_cache_model_favours_the_merge():
@@ -162,6 +227,7 @@ def test_cache_model_favours_the_merge():
 def test_packed_lists(wild):
     lists = layout_packed(wild, 16)
     assert unpack(lists).count() == wild.elements.count() + wild.words.count()
+    assert max(len(r["postings"]) for r in lists.collect()) <= 16
     engine = engines.ListEngine(lists)
     assert rows(engine.merge("a", "u")) == rows(brute(wild.element("a"), wild.word("u")))
 
