@@ -15,6 +15,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from spanjoin.functions.text import lines, sentences, tokens
+from spanjoin.plans.durable import written
 from spanjoin.plans.prefix import sum_before
 
 _CLOSE = -1
@@ -29,6 +30,8 @@ class Index:
 
     elements: DataFrame
     words: DataFrame
+    #: Both in one plan, a word without an end, where they come from one.
+    flat: DataFrame | None = None
 
     def element(self, term: str) -> DataFrame:
         return self.elements.where(F.col("term") == term)
@@ -62,11 +65,19 @@ def _name(name: str) -> Column:
 
 
 def _postings(docs: DataFrame) -> Index:
-    """From ``doc_id, events``."""
-    flat = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.posexplode("events").alias("at", "event"))
-    start = F.col("at").cast("long") + 1
-    elements = flat.where("event.width > 0").select("event.term", "doc_id", start.alias("start_pos"), (start + F.col("event.width") - 1).alias("end_pos"), "event.depth")
-    return Index(elements, flat.where("event.width = 0").select("event.term", "doc_id", start.alias("pos"), "event.depth"))
+    """From ``doc_id, events`` and, where a document comes in parts, the ``offset`` of the part."""
+    offset = F.col("offset") if "offset" in docs.columns else F.lit(0)
+    flat = docs.select(F.col("doc_id").cast("long").alias("doc_id"), offset.cast("long").alias("offset"), F.posexplode("events").alias("at", "event")).where("event.width >= 0")
+    start = F.col("offset") + F.col("at") + 1
+    end = F.when(F.col("event.width") > 0, start + F.col("event.width") - 1)
+    both = flat.select("event.term", "doc_id", start.alias("start_pos"), end.alias("end_pos"), "event.depth")
+    return Index(both.where("end_pos IS NOT NULL"), both.where("end_pos IS NULL").select("term", "doc_id", F.col("start_pos").alias("pos"), "depth"), both)
+
+
+def _roots(parts: DataFrame, term: str, width: str) -> DataFrame:
+    """The root element of each document, from the widths of its parts."""
+    whole = parts.groupBy("doc_id").agg((F.sum(width) + 2).cast("long").alias("end_pos"))
+    return whole.select(F.lit(term).alias("term"), "doc_id", F.lit(1).cast("long").alias("start_pos"), "end_pos", F.lit(0).alias("depth"))
 
 
 def _paragraph(line: Column, number: Column, depth: Column) -> Column:
@@ -119,14 +130,17 @@ def encode_prose(docs: DataFrame, meta: bool = False, sections: bool = False) ->
 
 
 def encode_chat(conversations: DataFrame) -> Index:
-    """``conversation > turn > role | line > word``; one shuffle by conversation, turns in order."""
-    turns = conversations.groupBy(F.col("conv_id").alias("doc_id")).agg(F.sort_array(F.collect_list(F.struct("turn", "role", "text"))).alias("turns"))
+    """``conversation > turn > role | line > word``; turns in order, ties by role and text.
 
-    def turn(t: Column) -> Column:
-        parts = [_element(_name(n), F.lit(2), _word_events(tokens(t[c]), F.lit(3))) for n, c in (("role", "role"), ("line", "text"))]
-        return _element(_name("turn"), F.lit(1), F.concat(*parts))
-
-    return _postings(turns.select("doc_id", _element(_name("conversation"), F.lit(0), F.flatten(F.transform("turns", turn))).alias("events")))
+    A turn's events are made where the row is and moved by the widths of the turns before it: running
+    sums over ranges of turns, so no conversation is gathered, however long.
+    """
+    parts = [_element(_name(n), F.lit(2), _word_events(tokens(F.col(c)), F.lit(3))) for n, c in (("role", "role"), ("line", "text"))]
+    width = (F.size(tokens(F.col("role"))) + F.size(tokens(F.col("text"))) + 6).cast("long")
+    turns = conversations.select(F.col("conv_id").cast("long").alias("doc_id"), "turn", "role", "text", width.alias("width"))
+    placed = sum_before(turns, "doc_id", ["turn", "role", "text"], "width", "before", F.floor(F.col("turn") / _RANGE))
+    inside = _postings(placed.select("doc_id", (F.col("before") + 1).alias("offset"), _element(_name("turn"), F.lit(1), F.concat(*parts)).alias("events")))
+    return Index(_roots(turns, "conversation", "width").unionByName(inside.elements), inside.words)
 
 
 def encode_catalog(part: DataFrame) -> Index:
@@ -202,17 +216,66 @@ def encode_trade(customer: DataFrame, orders: DataFrame, lineitem: DataFrame, pa
 
 
 def encode_events(events: DataFrame, gap_minutes: int = 30) -> Index:
-    """``user > session > event type`` with sessions cut where a user pauses for ``gap_minutes``; one shuffle by user."""
-    by_user = Window.partitionBy("user_id").orderBy("ts", "event_id")
-    pause = F.col("ts") - F.lag("ts").over(by_user) > F.expr(f"INTERVAL {gap_minutes} MINUTES")
-    marked = events.withColumn("_session", F.sum(F.when(pause, 1).otherwise(0)).over(by_user))
-    sessions = marked.groupBy("user_id", "_session").agg(F.sort_array(F.collect_list(F.struct("ts", "event_id", "event_type"))).alias("rows"))
-    users = sessions.groupBy(F.col("user_id").alias("doc_id")).agg(F.sort_array(F.collect_list(F.struct("_session", "rows"))).alias("sessions"))
+    """``user > session > event type`` with sessions cut where a user pauses for ``gap_minutes``.
 
-    def session(s: Column) -> Column:
-        return _element(_name("session"), F.lit(1), F.flatten(F.transform(s["rows"], lambda r: _word_events(tokens(r["event_type"]), F.lit(2)))))
-
-    return _postings(users.select("doc_id", _element(_name("user"), F.lit(0), F.flatten(F.transform("sessions", session))).alias("events")))
+    Pauses, session numbers and positions are running values over days of a user, so a user's events
+    need not fit a task.
+    """
+    day = F.datediff(F.to_date("ts"), F.lit("1970-01-01").cast("date"))
+    words = tokens(F.col("event_type"))
+    rows = events.select(F.col("user_id").cast("long").alias("doc_id"), "ts", "event_id", "event_type", F.size(words).cast("long").alias("n"), day.alias("day"))
+    earlier = Window.partitionBy("doc_id").orderBy("day")
+    last = rows.groupBy("doc_id", "day").agg(F.max("ts").alias("last")).select("doc_id", "day", F.lag("last").over(earlier).alias("_last"))
+    prior = F.coalesce(F.lag("ts").over(Window.partitionBy("doc_id", "day").orderBy("ts", "event_id")), "_last")
+    starts = (prior.isNull() | (F.col("ts") - prior > F.expr(f"INTERVAL {gap_minutes} MINUTES"))).cast("long")
+    marked = rows.join(last, ["doc_id", "day"]).withColumn("starts", starts).drop("_last")
+    marked = sum_before(marked, "doc_id", ["ts", "event_id"], "starts", "session", F.col("day")).withColumn("session", F.col("session") + F.col("starts"))
+    marked = sum_before(marked, "doc_id", ["ts", "event_id"], "n", "before", F.col("day"))
+    # The user's start, the borders of the sessions before, the session's start and the words before.
+    at = 1 + 2 * F.col("session") - 1 + F.col("before")
+    sessions = marked.groupBy("doc_id", "session").agg(F.min(at).alias("start_pos"), F.sum("n").alias("n"))
+    spans = sessions.select(F.lit("session").alias("term"), "doc_id", "start_pos", (F.col("start_pos") + F.col("n") + 1).alias("end_pos"), F.lit(1).alias("depth"))
+    users = _roots(sessions.withColumn("width", F.col("n") + 2), "user", "width")
+    flat = marked.select("doc_id", at.alias("_at"), F.posexplode(words).alias("_i", "term"))
+    return Index(users.unionByName(spans), flat.select("term", "doc_id", (F.col("_at") + F.col("_i") + 1).alias("pos"), F.lit(2).alias("depth")))
+
+
+def number_large(events: DataFrame, chunk: int = 1 << 16) -> Index:
+    """Postings of documents of any size from ``doc_id, seq, step, term``, a row for each open (1), close (-1) and word (0) in the order of ``seq``.
+
+    Positions and depths are running sums over ranges of ``chunk`` rows.  An open and its close are the
+    n-th of their document at their depth, so they meet in an equality join; nothing is held for a
+    document or for its open elements.  ``seq`` may have gaps; a close needs no term.
+    """
+    rows = events.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("seq").cast("long").alias("seq"), F.col("step").cast("long").alias("step"), "term")
+    rows = rows.withColumn("one", F.lit(1).cast("long"))
+    piece = F.floor(F.col("seq") / chunk)
+    placed = sum_before(sum_before(rows, "doc_id", "seq", "one", "before", piece), "doc_id", "seq", "step", "level", piece)
+    placed = placed.select("doc_id", "step", "term", (F.col("before") + 1).alias("pos"), (F.col("level") - F.when(F.col("step") < 0, 1).otherwise(0)).cast("int").alias("depth"))
+    words = placed.where("step = 0").select("term", "doc_id", "pos", "depth")
+    borders = placed.where("step <> 0").withColumn("group", F.concat_ws("/", "doc_id", "depth", "step")).withColumn("one", F.lit(1).cast("long"))
+    nth = sum_before(borders, "group", "pos", "one", "nth", F.floor(F.col("pos") / chunk)).drop("group", "one")
+    opens = nth.where("step > 0").select("term", "doc_id", "depth", "nth", F.col("pos").alias("start_pos"))
+    closes = nth.where("step < 0").select("doc_id", "depth", "nth", F.col("pos").alias("end_pos"))
+    return Index(opens.join(closes, ["doc_id", "depth", "nth"]).select("term", "doc_id", "start_pos", "end_pos", "depth"), words)
+
+
+def as_events(index: Index) -> DataFrame:
+    """``doc_id, seq, step, term`` of an index, the input of ``number_large``."""
+    opens = index.elements.select("doc_id", F.col("start_pos").alias("seq"), F.lit(1).alias("step"), "term")
+    closes = index.elements.select("doc_id", F.col("end_pos").alias("seq"), F.lit(-1).alias("step"), F.lit(None).cast("string").alias("term"))
+    return opens.unionByName(closes).unionByName(index.words.select("doc_id", F.col("pos").alias("seq"), F.lit(0).alias("step"), "term"))
+
+
+def stored(index: Index) -> Index:
+    """The index with its rows written once; both tables, and every query over them, scan what was written.
+
+    Elements and words that come from one plan are computed once, in one table with a word's end left empty.
+    """
+    words = index.words.select("term", "doc_id", F.col("pos").alias("start_pos"), F.lit(None).cast("long").alias("end_pos"), "depth")
+    both = index.flat if index.flat is not None else index.elements.select("term", "doc_id", "start_pos", "end_pos", "depth").unionByName(words)
+    table = written(both, "index")
+    return Index(table.where("end_pos IS NOT NULL"), table.where("end_pos IS NULL").select("term", "doc_id", F.col("start_pos").alias("pos"), "depth"))
 
 
 def count_words_only(index: Index) -> Index:

@@ -2,18 +2,13 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from spanjoin.operators.encode import Index
-from spanjoin.plans.durable import written
+from spanjoin.plans.durable import ranked, written
 
-TERM_BUCKETS = 64
-CHUNK_DOCS = 4096
-
-
-def term_bucket(buckets: int = TERM_BUCKETS) -> Column:
-    return F.pmod(F.xxhash64("term"), F.lit(buckets)).cast("int")
+CHUNK_POSTINGS = 1 << 16
 
 
 def _unified(index: Index) -> DataFrame:
@@ -48,11 +43,15 @@ def fetch(index: DataFrame, heap: DataFrame, term: str) -> DataFrame:
     return index.where(F.col("term") == term).select("row_id").join(heap, "row_id").select(*columns)
 
 
-def layout_packed(index: Index, chunk_docs: int = CHUNK_DOCS) -> DataFrame:
-    """One record per term and document range: ``term, chunk, doc_lo, doc_hi, postings``; words have no end."""
+def layout_packed(index: Index, chunk_postings: int = CHUNK_POSTINGS) -> DataFrame:
+    """One record per term and run of postings: ``term, chunk, doc_lo, doc_hi, postings``; words have no end.
+
+    Chunks are cut by the rank of a posting in the order of (term, document, position), so a record
+    holds at most ``chunk_postings`` of them however long a term's list or a document is.
+    """
     at = F.struct("doc_id", "start_pos", "end_pos", "depth")
-    chunk = F.floor(F.col("doc_id") / chunk_docs).cast("int").alias("chunk")
-    grouped = _unified(index).groupBy("term", chunk)
+    placed = ranked(_unified(index), "term", "doc_id", "start_pos", "end_pos")
+    grouped = placed.groupBy("term", F.floor(F.col("rank") / chunk_postings).alias("chunk"))
     return grouped.agg(F.min("doc_id").alias("doc_lo"), F.max("doc_id").alias("doc_hi"), F.sort_array(F.collect_list(at)).alias("postings"))
 
 

@@ -99,5 +99,5 @@ def encode_pages(pages: DataFrame, attributes: bool = True) -> Index:
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], names=[x.split()[0] for x in _SCHEMA.split(", ")])
 
     rows = pages.select(F.col("page_id").alias("doc_id"), "html").mapInArrow(kernel, _SCHEMA)
-    elements = rows.where("kind = 'element'").select("term", "doc_id", "start_pos", "end_pos", "depth")
-    return Index(elements, rows.where("kind = 'word'").select("term", "doc_id", F.col("start_pos").alias("pos"), "depth"))
+    both = rows.select("term", "doc_id", "start_pos", F.when(F.col("kind") == "element", F.col("end_pos")).alias("end_pos"), "depth")
+    return Index(both.where("end_pos IS NOT NULL"), both.where("end_pos IS NULL").select("term", "doc_id", F.col("start_pos").alias("pos"), "depth"), both)

@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.streaming import StreamingQuery
+from pyspark.sql.streaming import StatefulProcessor, StreamingQuery
 
 from spanjoin.operators.encode import encode_prose
 from spanjoin.operators.layouts import refresh_index
@@ -21,6 +22,60 @@ def sessions(events: DataFrame, gap: str = "30 minutes", late: str = "1 hour") -
     return grouped.select("user_id", F.col("w.start").alias("start"), F.col("w.end").alias("end"), "events")
 
 
+_OPEN = "start timestamp, last timestamp, events long"
+SESSIONS = "user_id long, start timestamp, end timestamp, events long"
+
+
+class OpenSessions(StatefulProcessor):
+    """Sessions of one user as intervals that are still open, with a timer for the end of each.
+
+    A row opens an interval or is merged with those that it touches, in any order of arrival; an
+    interval is given out when the watermark passes its last row by the gap.
+    """
+
+    def __init__(self, gap_seconds: int):
+        self.gap = pd.Timedelta(seconds=gap_seconds)
+
+    def init(self, handle) -> None:
+        self.handle, self.open = handle, handle.getListState("open", _OPEN)
+
+    def handleInputRows(self, key, rows, timer_values) -> Iterator[pd.DataFrame]:  # noqa: N802  Spark's name
+        spans = [(pd.Timestamp(a), pd.Timestamp(b), n) for a, b, n in self.open.get()] if self.open.exists() else []
+        for frame in rows:
+            spans += [(ts, ts, 1) for ts in pd.to_datetime(frame["ts"])]
+        merged: list[list] = []
+        for start, last, n in sorted(spans):
+            if merged and start - merged[-1][1] <= self.gap:
+                merged[-1][1], merged[-1][2] = max(merged[-1][1], last), merged[-1][2] + n
+            else:
+                merged.append([start, last, n])
+        self.open.put([tuple(x) for x in merged])
+        for _, last, _ in merged:
+            self.handle.registerTimer(int((last + self.gap).timestamp() * 1000))
+        yield pd.DataFrame({"user_id": [], "start": [], "end": [], "events": []})
+
+    def handleExpiredTimer(self, key, timer_values, expired) -> Iterator[pd.DataFrame]:  # noqa: N802
+        now = pd.Timestamp(timer_values.getCurrentWatermarkInMs(), unit="ms")
+        spans = [(pd.Timestamp(a), pd.Timestamp(b), n) for a, b, n in self.open.get()]
+        ended, kept = ([x for x in spans if (x[1] + self.gap <= now) == over] for over in (True, False))
+        if kept:
+            self.open.put(kept)
+        else:
+            self.open.clear()
+        yield pd.DataFrame([(key[0], a, b + self.gap, n) for a, b, n in ended], columns=["user_id", "start", "end", "events"])
+
+    def close(self) -> None:
+        pass
+
+
+def sessions_by_state(events: DataFrame, gap_seconds: int = 1800, late: str = "1 hour") -> DataFrame:
+    """``sessions`` by a stateful operator of our own; a stream needs the state store that keeps lists (RocksDB)."""
+    return (
+        events.withWatermark("ts", late).groupBy("user_id")
+        .transformWithStateInPandas(OpenSessions(gap_seconds), SESSIONS, outputMode="Append", timeMode="EventTime", eventTimeColumnName="")
+    )
+
+
 def tumbling(events: DataFrame, width: str = "1 hour", late: str = "1 hour") -> DataFrame:
     marked = events.withWatermark("ts", late) if events.isStreaming else events
     return marked.groupBy(F.window("ts", width).alias("w"), "event_type").agg(F.count("*").alias("n")).select(F.col("w.start").alias("start"), "event_type", "n")

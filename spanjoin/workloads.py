@@ -8,7 +8,11 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from spanjoin.operators.encode import Index, encode_catalog, encode_chat, encode_events, encode_prose, encode_trade
+from spanjoin.operators import engines
+from spanjoin.operators.encode import Index, encode_catalog, encode_chat, encode_events, encode_prose, encode_trade, stored
+from spanjoin.operators.layouts import index_stats
+from spanjoin.plans.durable import written
+from spanjoin.sources.pages import encode_pages
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -24,6 +28,8 @@ _CORPORA: dict[str, Callable[[Callable[[str], DataFrame]], Index]] = {
     "prose_meta": lambda t: encode_prose(t("documents"), meta=True),
     "sections": lambda t: encode_prose(t("documents"), sections=True),
     "chat": lambda t: encode_chat(t("conversations")),
+    "pages": lambda t: encode_pages(t("pages")),
+    "pages_plain": lambda t: encode_pages(t("pages"), attributes=False),
     "catalog": lambda t: encode_catalog(t("part")),
     "sessions": lambda t: encode_events(t("events")),
     "trade_order": _trade("order"),
@@ -32,11 +38,33 @@ _CORPORA: dict[str, Callable[[Callable[[str], DataFrame]], Index]] = {
 }
 
 
+_stored: dict[tuple[str, str, str], Index] = {}
+
+
 def corpus(spark: SparkSession, sf_dir: str, name: str) -> Index:
-    """A corpus encoded from the tables of a folder; nothing runs yet."""
+    """A corpus encoded from the tables of a folder; encoded and written once a session, whatever queries follow."""
+    key = (spark.sparkContext.applicationId, sf_dir, name)
+    if key not in _stored:
+        _stored[key] = stored(encoded(spark, sf_dir, name))
+    return _stored[key]
+
+
+def encoded(spark: SparkSession, sf_dir: str, name: str) -> Index:
+    """The same as a plan from the tables; nothing runs yet."""
     return _CORPORA[name](lambda t: table(spark, sf_dir, t))
 
 
+_statistics: dict[tuple[str, str, str], DataFrame] = {}
+
+
+def statistics(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    """``index_stats`` of a corpus, written once a session."""
+    key = (spark.sparkContext.applicationId, sf_dir, name)
+    if key not in _statistics:
+        _statistics[key] = written(index_stats(corpus(spark, sf_dir, name)), "statistics")
+    return _statistics[key]
+
+
 @dataclass(frozen=True)
 class Workload:
     """Element contains word; ``heavy`` where same-document pairs are far more than rows read."""
@@ -67,6 +95,12 @@ SIMPLE = {
 }
 
 
+def contains(spark: SparkSession, sf_dir: str, w: Workload) -> DataFrame:
+    """A workload by the algorithm that its lists call for; its elements do not nest in their own kind."""
+    x = corpus(spark, sf_dir, w.corpus)
+    return engines.contains(statistics(spark, sf_dir, w.corpus), x.elements, x.words, w.element, w.word, layers=1)
+
+
 def rarest_word(index: Index) -> str | None:
     """Alphabetically first word of five to nine letters that occurs once in the corpus, and inside a ``sent``.
 

@@ -41,20 +41,25 @@ def test_regular_paths_on_random_trees(spark):
 
 
 def test_predicates(spark):
-    tree = ("doc", [("author", ["smith"]), ("author", ["smith", "adams"]), ("p", ["unix", "and", "dos"])])
-    other = number(("doc", [("author", ["smith", "adams"]), ("p", ["unix", "a", "b", "c", "d", "e", "dos"])]), 2, number(tree))
+    tree = ("doc", [("author", ["keller"]), ("author", ["keller", "brandt"]), ("p", ["ferry", "and", "harbour"])])
+    other = number(("doc", [("author", ["keller", "brandt"]), ("p", ["ferry", "a", "b", "c", "d", "e", "harbour"])]), 2, number(tree))
     x = index(spark, other)
     docs = lambda q: sorted(r["doc_id"] for r in path_query(x, q).collect())
-    assert docs("/doc[author/('smith' NOT 'adams') AND near('unix', 'dos') <= 5]") == [1]
-    assert docs("/doc[author='smith']") == [1]
-    assert docs("/doc[author='smith adams']") == [1, 2]
-    assert docs("/doc[NOT author='smith']") == [2]
-    assert docs("/doc['unix' AND NOT 'and' OR author='smith']") == [1, 2]
-    assert docs("/p") == [] and docs("//p['unix and dos']") == [1]
+    assert docs("/doc[author/('keller' NOT 'brandt') AND near('ferry', 'harbour') <= 5]") == [1]
+    assert docs("/doc[author='keller']") == [1]
+    assert docs("/doc[author='keller brandt']") == [1, 2]
+    assert docs("/doc[NOT author='keller']") == [2]
+    assert docs("/doc['ferry' AND NOT 'and' OR author='keller']") == [1, 2]
+    assert docs("/p") == [] and docs("//p['ferry and harbour']") == [1]
     assert path_query(x, "//author", output="count").first()[0] == 3
     assert path_query(x, "//author[nothing]", output="exists").first()[0] is False
 
 
+def test_iteration_is_never_cut_short(chapter):
+    with pytest.raises(RuntimeError):
+        regular_by_iteration(chapter, chapter.element("chapter"), "section", "title", limit=1)
+
+
 def test_errors_name_their_place():
     for text in ("/doc[", "/doc[author=]", "//", "/a//b*", "/a]"):
         with pytest.raises(PathError):
@@ -62,20 +67,20 @@ def test_errors_name_their_place():
 
 
 def test_joined_search(spark):
-    catalog = number(("entry", [("key", ["k1"]), ("author", ["jo", "smith"])]), 1)
-    number(("entry", [("key", ["k2"]), ("author", ["smith"])]), 2, catalog)
+    catalog = number(("entry", [("key", ["k1"]), ("author", ["jo", "keller"])]), 1)
+    number(("entry", [("key", ["k2"]), ("author", ["keller"])]), 2, catalog)
     number(("entry", [("key", ["k3"]), ("author", ["doe"]), ("cite", ["k1"]), ("cite", ["kx"]), ("cite", ["k2", "k1"])]), 3, catalog)
     x = index(spark, catalog)
-    found = search.joined_search(x, "entry", "cite", x, "entry", "key", ("author", "smith")).collect()
+    found = search.joined_search(x, "entry", "cite", x, "entry", "key", ("author", "keller")).collect()
     assert [(r["doc_id"], r["content"]) for r in found] == [(3, "k1")]
 
 
 def test_mixed_search(spark):
-    x = index(spark, number(("d", [("au", ["donald", "e", "knuth"]), ("au", ["jim"]), ("au", ["gray"])])))
-    people = spark.createDataFrame([("donald", "knuth"), ("jim", "gray"), ("no", "one")], "first string, last string")
-    assert [tuple(r) for r in search.mixed_search(x, "au", people, ["first", "last"]).collect()] == [("donald", "knuth")]
-    assert search.names_close(x, x.element("au"), "donald", "knuth", 2).count() == 1
-    assert search.names_close(x, x.element("au"), "donald", "knuth", 1).count() == 0
+    x = index(spark, number(("d", [("au", ["anna", "e", "weaver"]), ("au", ["otto"]), ("au", ["miller"])])))
+    people = spark.createDataFrame([("anna", "weaver"), ("otto", "miller"), ("no", "one")], "first string, last string")
+    assert [tuple(r) for r in search.mixed_search(x, "au", people, ["first", "last"]).collect()] == [("anna", "weaver")]
+    assert search.names_close(x, x.element("au"), "anna", "weaver", 2).count() == 1
+    assert search.names_close(x, x.element("au"), "anna", "weaver", 1).count() == 0
 
 
 def test_pages():

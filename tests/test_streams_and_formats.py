@@ -38,6 +38,23 @@ def test_stream_sessions_equal_batch_but_for_the_dropped_row(spark, sf, late_fil
     assert got <= wanted and len(got) > 0.5 * len(wanted)
 
 
+def test_sessions_by_own_state_equal_the_built_in_ones(spark, sf, late_files):
+    path, _ = late_files
+    provider = "spark.sql.streaming.stateStore.providerClass"
+    before = spark.conf.get(provider)
+    spark.conf.set(provider, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        found = []
+        for n, build in enumerate((lambda x: streaming.sessions(x, late="2 hours"), lambda x: streaming.sessions_by_state(x, late="2 hours"))):
+            stream = spark.readStream.schema(streaming.EVENTS.replace("TIMESTAMP", "TIMESTAMP")).option("maxFilesPerTrigger", 1).parquet(f"{path}/in")
+            out = f"{path}/state{n}"
+            streaming.run_to_end(build(stream), lambda b, k, out=out: b.write.mode("append").parquet(out), f"{path}/check-state{n}")
+            found.append({(r["user_id"], r["start"], r["end"], r["events"]) for r in spark.read.parquet(out).collect()})
+    finally:
+        spark.conf.set(provider, before)
+    assert found[0] and found[0] == found[1]
+
+
 def test_events_of_long_sessions(spark, tmp_path):
     """Every event is in its session, hours after the start too; the stream agrees with the batch join."""
     rows = [(u * 1000 + k, f"2024-01-0{1 + u} {k // 3:02d}:{k % 3 * 20:02d}:00", u, "view", 0.0, "{}") for u in range(3) for k in range(30)]
