@@ -1,7 +1,7 @@
-"""Headline timings: every join algorithm on workloads of different list ratios, prints one JSON line.
+"""Headline timings: every join algorithm on every simple workload, prints one JSON line.
 
-``BENCH_SF_DIR`` names the tables, ``BENCH_CPUS`` the cores, ``BENCH_RUNS`` the hot runs (median).  With ``BENCH_REPORT``
-a table of times, ratios to the merge and counters goes to that file.
+``BENCH_SF_DIR`` names the tables, ``BENCH_CPUS`` the cores, ``BENCH_RUNS`` the hot runs (median of 3).  With
+``BENCH_REPORT`` a table of times, ratios to the merge, counters and cache counts goes to that file.
 """
 
 from __future__ import annotations
@@ -9,26 +9,31 @@ from __future__ import annotations
 import json
 import os
 import time
+from statistics import median
 
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 
 from spanjoin.measure import counters
-from spanjoin.operators.engines import ListEngine, choose
+from spanjoin.operators.encode import Index, stored
+from spanjoin.operators.engines import ListEngine, choose, coupled, native_two_col
 from spanjoin.operators.joins import ALGORITHMS, count_by_prefix, layered_asof
-from spanjoin.operators.layouts import layout_cover, layout_packed
+from spanjoin.operators.layouts import layout_cover, layout_packed, layout_two_col
 from spanjoin.operators.search import lines_said_by, names_close
 from spanjoin.plans.durable import written
-from spanjoin.workloads import SIMPLE, corpus
+from spanjoin.queries import CACHE_STUDY
+from spanjoin.workloads import SIMPLE, encoded, rarest_word, table
 
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
-RUNS = int(os.environ.get("BENCH_RUNS", "1"))
+RUNS = int(os.environ.get("BENCH_RUNS", "3"))
 #: Same-document pairs above which the equality joins are reported by their count and not run.
 PAIR_CAP = 50_000_000
-WORKLOADS = ("ws2", "ws3", "wd2", "wd3", "wg1", "wg4", "wg3")
+WORKLOADS = ("ws1", "ws2", "ws3", "ws4", "wd1", "wd2", "wd3", "wd4", "wg1", "wg2", "wg3", "wg4", "wg5", "wg6")
 CORPORA = ("prose", "trade_nation", "chat")
 EQUALITY = ("equi_merge", "equi_hash")
+#: Workloads that also run over packed lists and over the narrow index.
+STORES = ("ws3", "wd3", "wg1", "wg4")
 
 
 def main() -> None:
@@ -44,33 +49,49 @@ def main() -> None:
         times[name] = round(counters.elapsed_ms(df, RUNS) / 1000, 3)
         return times[name]
 
+    def once(name: str, run):
+        began = time.perf_counter()
+        out = run()
+        times[name] = round(time.perf_counter() - began, 3)
+        return out
+
     built = {}
     for name in CORPORA:
-        began = time.perf_counter()
-        index = corpus(spark, SF_DIR, name)
-        built[name] = type(index)(layout_cover(index.elements), layout_cover(index.words))
-        times[f"encode_{name}"] = round(time.perf_counter() - began, 3)
+        index = once(f"encode_{name}", lambda n=name: stored(encoded(spark, SF_DIR, n)))
+        built[name] = once(f"layout_{name}", lambda x=index: Index(layout_cover(x.elements), layout_cover(x.words)))
 
+    packed = written(layout_packed(built["prose"]), "packed")
+    good = table(spark, SF_DIR, "labels").where("quality = 1 AND toxic = 0").select("doc_id")
     for name in WORKLOADS:
-        w = SIMPLE[name]
-        outer, inner = built[w.corpus].element(w.element).cache(), built[w.corpus].word(w.word).cache()
+        corpus, element, word = ("prose", "sent", rarest_word(built["prose"])) if name == "wd4" else (SIMPLE[name].corpus, SIMPLE[name].element, SIMPLE[name].word)
+        outer, inner = built[corpus].element(element).cache(), built[corpus].word(word).cache()
         n_outer, n_inner = outer.count(), inner.count()
         pairs = counters.doc_pairs(outer, inner).first()[0]
         row = {"workload": name, "n_outer": n_outer, "n_inner": n_inner, "doc_pairs": pairs, "chosen": choose(n_outer, n_inner)}
-        work = counters.merge_work(outer, inner).first()
-        row |= {"result_rows": work["result_rows"], "merge_tests": work["merge_tests"], "avg_record_seek": work["avg_record_seek"], "avg_scan": work["avg_scan"]}
+        row |= counters.merge_work(outer, inner, words_outer=n_inner < n_outer, buckets=1).first().asDict()
         for algorithm in ("multi_merge", "layered_asof", "equi_merge", "equi_hash", "seek_loop", "dyadic"):
             if algorithm in EQUALITY and pairs > PAIR_CAP:
                 continue
             joined = layered_asof(outer, inner, layers=1) if algorithm == "layered_asof" else ALGORITHMS[algorithm](outer, inner)
             row[algorithm] = timed(f"{name}_{algorithm}", joined)
         row["count_by_prefix"] = timed(f"{name}_count_by_prefix", count_by_prefix(outer, inner))
+        if name in STORES:
+            row["list_engine"] = timed(f"{name}_list_engine", ListEngine(packed).merge(element, word))
+            narrow = [layout_two_col(x) for x in (outer, inner)]
+            row["two_col"] = timed(f"{name}_two_col", native_two_col(*narrow, element, word))
+        if name in CACHE_STUDY.values():
+            row["caches"] = {r["algorithm"]: r.asDict() for r in counters.cache_counts(outer, inner).collect()}
+        row["by_merge"] = {k: round(row[k] / row["multi_merge"], 2) for k in ("layered_asof", "equi_merge", "equi_hash", "seek_loop", "dyadic", "count_by_prefix", "list_engine", "two_col") if k in row}
         report.append(row)
         outer.unpersist()
         inner.unpersist()
 
-    packed = written(layout_packed(built["prose"]), "packed")
-    times["ws3_list_engine"] = round(counters.elapsed_ms(ListEngine(packed).merge("sent", "thing"), RUNS) / 1000, 3)
+    runs = []
+    for _ in range(RUNS + 1):  # the staging table is a part of the answer, so the whole is timed
+        began = time.perf_counter()
+        coupled(ListEngine(packed), "sent", "thing", good)[0].write.format("noop").mode("overwrite").save()
+        runs.append(time.perf_counter() - began)
+    times["ws3_coupled"] = round(median(runs[1:]), 3)
     timed("spoken_line", lines_said_by(built["chat"], "turn", "role", "assistant", "line", "the"))
     prose = built["prose"]
     timed("near_in_element", names_close(prose, prose.elements.where(F.col("depth") == 2), "of", "the", 2))

@@ -24,12 +24,22 @@ _PROSE = f"""
 """
 _SENT = "CASE WHEN si > 1 THEN 'sent' WHEN li = 1 THEN 'headline' ELSE 'lead' END"
 
+#: Levels of a path as columns; one that a path has not sorts before all that it could have.
+_KEYS = ("k1", "k2", "k3", "k4", "k5")
+_NONE = -_LAST
+
+
+def _levels(path: str) -> str:
+    return ", ".join(f"coalesce({path}[{n}], {_NONE}) AS {k}" for n, k in enumerate(_KEYS, 1))
+
+
 _NUMBERED = f"""
-    ev AS (SELECT doc_id, path AS key FROM nodes UNION ALL SELECT doc_id, list_append(path, {_LAST}) FROM nodes UNION ALL SELECT doc_id, path FROM points),
-    num AS MATERIALIZED (SELECT doc_id, key, row_number() OVER (PARTITION BY doc_id ORDER BY key) AS pos FROM ev),
-    e AS MATERIALIZED (SELECT n.term, n.doc_id, a.pos AS start_pos, b.pos AS end_pos, n.depth FROM nodes n JOIN num a ON a.doc_id = n.doc_id AND a.key = n.path
-          JOIN num b ON b.doc_id = n.doc_id AND b.key = list_append(n.path, {_LAST})),
-    t AS MATERIALIZED (SELECT p.term, p.doc_id, a.pos, p.depth FROM points p JOIN num a ON a.doc_id = p.doc_id AND a.key = p.path)
+    ev AS (SELECT doc_id, term, depth, 1 AS border, path AS node, path AS key FROM nodes UNION ALL SELECT doc_id, term, depth, 1, path, list_append(path, {_LAST}) FROM nodes
+        UNION ALL SELECT doc_id, term, depth, 0, path, path FROM points),
+    lv AS (SELECT doc_id, term, depth, border, {_levels("key")}, {", ".join(f"coalesce(node[{n}], {_NONE}) AS n{n}" for n in range(1, 6))} FROM ev),
+    num AS MATERIALIZED (SELECT doc_id, term, depth, border, n1, n2, n3, n4, n5, row_number() OVER (PARTITION BY doc_id ORDER BY {", ".join(_KEYS)}) AS pos FROM lv),
+    e AS MATERIALIZED (SELECT min(term) AS term, doc_id, min(pos) AS start_pos, max(pos) AS end_pos, min(depth) AS depth FROM num WHERE border = 1 GROUP BY doc_id, n1, n2, n3, n4, n5),
+    t AS MATERIALIZED (SELECT term, doc_id, pos, depth FROM num WHERE border = 0)
 """
 
 _META_NODES = "".join(f" UNION ALL SELECT doc_id, [{n}], '{c}', 1 FROM docs" for n, c in ((-2, "source"), (-1, "lang")))
@@ -105,7 +115,53 @@ _SESSIONS = f"""WITH gp AS (SELECT *, ts - lag(ts) OVER w > INTERVAL 30 MINUTE A
     points(doc_id, path, term, depth) AS (SELECT user_id, [sid, rn, generate_subscripts(ws, 1)], unnest(ws), 2 FROM sr),
     {_NUMBERED}"""
 
+_TAG = r"""(?:"[^"]*"|''[^'']*''|[^>"''])*"""
+_TOKEN = rf"""(?si)<!--.*?(?:-->|\z)|<![^>]*>|<script{_TAG}>(?:.*?</script\s*>|.*)|<style{_TAG}>(?:.*?</style\s*>|.*)|</?[A-Za-z][A-Za-z0-9]*{_TAG}>|[^<]+|<"""
+_KEY = r"""([A-Za-z_:][-\w:.]*)(?:\s*=\s*("[^"]*"|''[^'']*''|[^\s"''>/]+))?"""
+_QUOTES = "'\"'''"
+
+
+def plain(text: str) -> str:
+    """Text with the entities that the given pages have as characters."""
+    return f"""regexp_replace(replace(replace(replace({text}, '&copy;', '©'), '&middot;', '·'), '&quot;', '"'), '&amp;?', '&', 'g')"""
+
+
+def _pages(attributes: bool) -> str:
+    """A page is a list of tokens; a recursion over them carries the stack of open elements."""
+    keys, values = (f"regexp_extract_all(regexp_replace(rest, '/+$', ''), '{_KEY}', {n})" for n in (1, 2))
+    listed = f"list_transform({values}, lambda v: {words_of(plain(f'trim(v, {_QUOTES})'))})"
+    return f"""WITH RECURSIVE raw AS (SELECT page_id, regexp_extract_all(coalesce(html, ''), '{_TOKEN}') AS tk FROM pages),
+    tl AS (SELECT page_id, unnest(tk) AS s, generate_subscripts(tk, 1) AS k FROM raw UNION ALL SELECT page_id, NULL, len(tk) + 1 FROM raw),
+    kd AS (SELECT page_id, k, s, CASE WHEN s IS NULL THEN 'end' WHEN starts_with(s, '<!') THEN 'skip' WHEN regexp_matches(s, '^</[A-Za-z]') THEN 'close' WHEN regexp_matches(s, '^<[A-Za-z]') THEN 'open' ELSE 'text' END AS kind,
+        coalesce(lower(regexp_extract(s, '^</?([A-Za-z][A-Za-z0-9]*)', 1)), '') AS name, coalesce(regexp_extract(s, '^<[A-Za-z][A-Za-z0-9]*({_TAG})>', 1), '') AS rest FROM tl),
+    tok AS (SELECT page_id, k, kind, name, CASE WHEN kind = 'text' THEN {words_of(plain("s"))} ELSE [] END AS ws,
+        CASE WHEN kind = 'open' AND {attributes} THEN {keys} ELSE [] END AS ks, CASE WHEN kind = 'open' AND {attributes} THEN {listed} ELSE [] END AS vs,
+        name IN ('area', 'base', 'br', 'col', 'embed', 'hr', 'img', 'input', 'link', 'meta', 'source', 'track', 'wbr', 'script', 'style') OR ends_with(rest, '/') AS alone FROM kd WHERE kind <> 'skip'),
+    tk2 AS MATERIALIZED (SELECT *, row_number() OVER (PARTITION BY page_id ORDER BY k) AS n,
+        CAST(CASE kind WHEN 'text' THEN len(ws) WHEN 'open' THEN 1 + alone::INT + coalesce(list_sum(list_transform(vs, lambda v: len(v) + 2)), 0) ELSE 0 END AS BIGINT) AS width FROM tok),
+    st(page_id, n, names, starts, place, pn, ps, closed, pat) AS (
+        SELECT page_id, 0::BIGINT, []::VARCHAR[], []::BIGINT[], 0::BIGINT, []::VARCHAR[], []::BIGINT[], 0::BIGINT, 0::BIGINT FROM pages
+        UNION ALL
+        SELECT page_id, n, CASE WHEN kind = 'open' AND NOT alone THEN list_append(names[1:len(names) - c], name) ELSE names[1:len(names) - c] END,
+            CASE WHEN kind = 'open' AND NOT alone THEN list_append(starts[1:len(starts) - c], place + c + 1) ELSE starts[1:len(starts) - c] END, place + c + width, names, starts, c, place
+        FROM (SELECT st.page_id, k.n, st.names, st.starts, st.place, k.kind, k.name, k.alone, k.width,
+                CAST(CASE WHEN k.kind = 'end' THEN len(st.names) WHEN k.kind = 'close' OR k.kind = 'open' AND k.name = 'p' THEN coalesce(list_position(list_reverse(st.names), k.name), 0) ELSE 0 END AS BIGINT) AS c
+            FROM st JOIN tk2 k ON k.page_id = st.page_id AND k.n = st.n + 1)),
+    done AS MATERIALIZED (SELECT st.page_id, st.place, st.pn, st.ps, st.closed, st.pat, k.kind, k.name, k.ws, k.ks, k.vs, k.alone FROM st JOIN tk2 k ON k.page_id = st.page_id AND k.n = st.n),
+    tags AS (SELECT page_id, unnest(ks) AS key, unnest(vs) AS ws, generate_subscripts(ks, 1) AS i, vs, len(pn) - closed + 1 AS depth, pat + closed + 1 AS base FROM done WHERE len(ks) > 0),
+    attr AS MATERIALIZED (SELECT page_id, '@' || lower(key) AS term, ws, depth, CAST(base + 1 + coalesce(list_sum(list_transform(vs[1:i - 1], lambda v: len(v) + 2)), 0) AS BIGINT) AS a FROM tags),
+    ends AS (SELECT page_id, unnest(range(1, closed + 1)) AS j, pn, ps, pat FROM done WHERE closed > 0),
+    e AS MATERIALIZED (SELECT pn[len(pn) - j + 1] AS term, page_id AS doc_id, ps[len(ps) - j + 1] AS start_pos, pat + j AS end_pos, len(pn) - j AS depth FROM ends
+        UNION ALL SELECT name, page_id, pat + closed + 1, place, len(pn) - closed FROM done WHERE kind = 'open' AND alone
+        UNION ALL SELECT term, page_id, a, a + len(ws) + 1, depth FROM attr),
+    t AS MATERIALIZED (SELECT unnest(ws) AS term, page_id AS doc_id, pat + generate_subscripts(ws, 1) AS pos, len(pn) AS depth FROM done WHERE len(ws) > 0
+        UNION ALL SELECT unnest(ws), page_id, a + generate_subscripts(ws, 1), depth + 1 FROM attr WHERE len(ws) > 0)
+"""
+
+
 CORPUS = {
+    "pages": _pages(True),
+    "pages_plain": _pages(False),
     "sessions": _SESSIONS,
     "prose": _prose(False), "prose_meta": _prose(True), "sections": _SECTIONS, "chat": _CHAT, "catalog": _CATALOG,
     "trade_order": _trade("order"), "trade_customer": _trade("customer"), "trade_nation": _trade("nation"),
@@ -121,6 +177,11 @@ def side(kind: str, term: str) -> str:
     return f"({source} WHERE term = '{term}')"
 
 
+def sides(outer: str, inner: str, outer_kind: str = "e", inner_kind: str = "w") -> str:
+    """Both lists of a join, each cut to its term in a step of its own."""
+    return f", o AS MATERIALIZED {side(outer_kind, outer)}, i AS MATERIALIZED {side(inner_kind, inner)}"
+
+
 TESTS = {
     "inside": "i.a > o.a AND i.a < o.b",
     "child": "i.a > o.a AND i.a < o.b AND i.depth = o.depth + 1",
@@ -128,8 +189,12 @@ TESTS = {
 }
 
 
+JOINED = """SELECT o.doc_id, o.term AS outer_term, CAST(o.a AS BIGINT) AS o_start, CAST(o.b AS BIGINT) AS o_end, CAST(o.depth AS INT) AS o_depth,
+        i.term AS inner_term, CAST(i.a AS BIGINT) AS i_pos, CAST(i.b AS BIGINT) AS i_end, CAST(i.depth AS INT) AS i_depth
+        FROM o JOIN i ON o.doc_id = i.doc_id"""
+
+
 def pairs(corpus: str, outer: str, inner: str, test: str, outer_kind: str = "e", inner_kind: str = "w") -> str:
     """SQL of a join result in the engine's columns."""
-    return f"""{CORPUS[corpus]} SELECT o.doc_id, o.term AS outer_term, CAST(o.a AS BIGINT) AS o_start, CAST(o.b AS BIGINT) AS o_end, CAST(o.depth AS INT) AS o_depth,
-        i.term AS inner_term, CAST(i.a AS BIGINT) AS i_pos, CAST(i.b AS BIGINT) AS i_end, CAST(i.depth AS INT) AS i_depth
-        FROM {side(outer_kind, outer)} o JOIN {side(inner_kind, inner)} i ON o.doc_id = i.doc_id AND {TESTS.get(test, test)}"""
+    return f"""{CORPUS[corpus]}{sides(outer, inner, outer_kind, inner_kind)}
+        {JOINED} WHERE {TESTS.get(test, test)}"""

@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
-from functools import partial
+from functools import partial, reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -11,12 +11,12 @@ from pyspark.sql import functions as F
 from spanjoin import oracle as sql
 from spanjoin.measure import counters
 from spanjoin.operators import engines, layouts, search
-from spanjoin.operators.encode import Index, count_words_only
-from spanjoin.operators.joins import ALGORITHMS, brute, count_by_prefix, holds, layered_asof, merge_counters, multi_merge
-from spanjoin.operators.relations import CHILD, EXACT, INSIDE, Relation, contained_in, exact_join, exact_phrase, near, near_by_cells, phrase, root, same_content, translate
+from spanjoin.operators.encode import Index, as_events, count_words_only, number_large
+from spanjoin.operators.joins import ALGORITHMS, brute, contained_in, content_classes, count_by_prefix, holds, layered_asof, merge_counters, multi_merge, same_content, seek_loop
+from spanjoin.operators.relations import CHILD, EXACT, INSIDE, Relation, exact_join, exact_phrase, near, near_by_cells, phrase, root, translate
 from spanjoin.path.execute import path_query, regular_by_iteration
-from spanjoin.plans.durable import shared_dir, written
-from spanjoin.workloads import SIMPLE, corpus, rarest_word, table
+from spanjoin.plans.durable import scratch, written
+from spanjoin.workloads import SIMPLE, contains, corpus, encoded, rarest_word, statistics, table
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -45,8 +45,8 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
 # --- encoders, layouts, statistics ---------------------------------------------------------------
 
 for _c in ("prose", "prose_meta", "sections", "chat", "catalog", "sessions", "trade_order", "trade_customer", "trade_nation"):
-    register(f"enc_{_c}_elements", over(_c, lambda x: x.elements), f"{sql.CORPUS[_c]} {sql.ELEMENTS}")
-    register(f"enc_{_c}_words", over(_c, lambda x: x.words), f"{sql.CORPUS[_c]} {sql.WORDS}")
+    register(f"enc_{_c}_elements", lambda s, d, c=_c: encoded(s, d, c).elements, f"{sql.CORPUS[_c]} {sql.ELEMENTS}")
+    register(f"enc_{_c}_words", lambda s, d, c=_c: encoded(s, d, c).words, f"{sql.CORPUS[_c]} {sql.WORDS}")
 
 _PROSE = sql.CORPUS["prose"]
 register(
@@ -58,6 +58,9 @@ register(
     f"""{sql.CORPUS["chat"]} SELECT e.term, e.doc_id, CAST(count(t.pos) FILTER (t.pos < e.start_pos) AS BIGINT) AS start_pos, CAST(count(t.pos) FILTER (t.pos < e.end_pos) + 1 AS BIGINT) AS end_pos,
         CAST(e.depth AS INT) AS depth FROM e LEFT JOIN t ON e.doc_id = t.doc_id GROUP BY e.term, e.doc_id, e.start_pos, e.end_pos, e.depth""",
 )
+for _n, _c in (("prose", "prose"), ("trade", "trade_nation")):
+    register(f"enc_large_{_n}_elements", over(_c, lambda x: number_large(as_events(x), 1 << 10).elements), f"{sql.CORPUS[_c]} {sql.ELEMENTS}")
+    register(f"enc_large_{_n}_words", over(_c, lambda x: number_large(as_events(x), 1 << 10).words), f"{sql.CORPUS[_c]} {sql.WORDS}")
 register("check_postings", over("sections", layouts.check_postings), "SELECT CAST(0 AS BIGINT) AS doc_id, '' AS rule, CAST(0 AS BIGINT) AS example WHERE false")
 register("layout_cover", over("chat", lambda x: layouts.layout_cover(x.words)), f"{sql.CORPUS['chat']} {sql.WORDS}")
 register("layout_two_col", over("prose", lambda x: layouts.fetch(*layouts.layout_two_col(x.words), "thing")), f"{_PROSE} {sql.WORDS} WHERE term = 'thing'")
@@ -76,22 +79,17 @@ register(
 )
 
 
-def _refreshed(spark: SparkSession, sf_dir: str, batch: str = "turn > 0 AND conv_id % 2 = 0") -> DataFrame:
+def _refreshed(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Conversations with the first turn taken away replace their postings."""
     old = corpus(spark, sf_dir, "chat")
     from spanjoin.operators.encode import encode_chat
 
-    changed = encode_chat(table(spark, sf_dir, "conversations").where(batch))
+    changed = encode_chat(table(spark, sf_dir, "conversations").where("turn > 0"))
     return layouts.refresh_index(old.words, changed.words)
 
 
 register(
     "refresh_index", _refreshed,
-    f"""WITH full_t AS ({sql.CORPUS["chat"]} {sql.WORDS}), new_t AS ({sql.CORPUS["chat"].replace("FROM conversations", "FROM (SELECT * FROM conversations WHERE turn > 0 AND conv_id % 2 = 0)")} {sql.WORDS})
-        SELECT * FROM full_t WHERE doc_id NOT IN (SELECT doc_id FROM new_t) UNION ALL SELECT * FROM new_t""",
-)
-register(
-    "refresh_index_whole", lambda spark, sf_dir: _refreshed(spark, sf_dir, "turn > 0"),
     f"""WITH full_t AS ({sql.CORPUS["chat"]} {sql.WORDS}), new_t AS ({sql.CORPUS["chat"].replace("FROM conversations", "FROM (SELECT * FROM conversations WHERE turn > 0)")} {sql.WORDS})
         SELECT * FROM full_t WHERE doc_id NOT IN (SELECT doc_id FROM new_t) UNION ALL SELECT * FROM new_t""",
 )
@@ -136,24 +134,32 @@ relation_query("w_fit", "prose", _e("sent"), _w("the"), EXACT, "exact", lambda o
 register("rel_contained_in", over("prose", lambda x: contained_in(x.word("idiot"), x.element("para"))), sql.pairs("prose", "para", "idiot", "inside"))
 register("rel_root", over("prose", lambda x: root(x.elements)), f"{_PROSE} {sql.ELEMENTS} WHERE depth = 0")
 _OUTER = "SELECT o.doc_id, o.term AS outer_term, CAST(o.a AS BIGINT) AS o_start, CAST(o.b AS BIGINT) AS o_end, CAST(o.depth AS INT) AS o_depth"
-_THE = f"FROM {sql.side('e', 'sent')} o LEFT JOIN {sql.side('w', 'the')} i ON o.doc_id = i.doc_id AND i.a > o.a AND i.a < o.b GROUP BY o.doc_id, o.term, o.a, o.b, o.depth"
-register("rel_count", over("prose", lambda x: count_by_prefix(x.element("sent"), x.word("the"))), f"{_PROSE} {_OUTER}, CAST(count(i.a) AS BIGINT) AS matches {_THE}")
-register("rel_semi", over("prose", lambda x: holds(x.element("sent"), x.word("the"))), f"{_PROSE} {_OUTER} {_THE} HAVING count(i.a) > 0")
-register("rel_anti", over("prose", lambda x: holds(x.element("sent"), x.word("the"), False)), f"{_PROSE} {_OUTER} {_THE} HAVING count(i.a) = 0")
+_THE = "FROM o LEFT JOIN (SELECT o.doc_id, o.a, count(*) AS n FROM o JOIN i ON o.doc_id = i.doc_id WHERE i.a > o.a AND i.a < o.b GROUP BY o.doc_id, o.a) m ON o.doc_id = m.doc_id AND o.a = m.a"
+_SENT_THE = f"{_PROSE}{sql.sides('sent', 'the')}"
+register("rel_count", over("prose", lambda x: count_by_prefix(x.element("sent"), x.word("the"))), f"{_SENT_THE} {_OUTER}, CAST(coalesce(m.n, 0) AS BIGINT) AS matches {_THE}")
+register("rel_semi", over("prose", lambda x: holds(x.element("sent"), x.word("the"))), f"{_SENT_THE} {_OUTER} {_THE} WHERE m.n > 0")
+register("rel_anti", over("prose", lambda x: holds(x.element("sent"), x.word("the"), False)), f"{_SENT_THE} {_OUTER} {_THE} WHERE m.n IS NULL")
+_CONTENTS = f"""{sql.CORPUS["catalog"]}, nm AS MATERIALIZED (SELECT doc_id, start_pos, end_pos FROM e WHERE term = 'name'),
+    c AS MATERIALIZED (SELECT nm.doc_id, nm.start_pos, string_agg(t.term, ' ' ORDER BY t.pos) AS content FROM nm JOIN t ON nm.doc_id = t.doc_id WHERE t.pos > nm.start_pos AND t.pos < nm.end_pos GROUP BY ALL)"""
 register(
     "rel_same_content", over("catalog", lambda x: same_content(x.element("name"), x.element("name"), x.words)),
-    f"""{sql.CORPUS["catalog"]}, c AS (SELECT e.doc_id, e.start_pos, string_agg(t.term, ' ' ORDER BY t.pos) AS content FROM e JOIN t ON e.doc_id = t.doc_id AND t.pos > e.start_pos AND t.pos < e.end_pos WHERE e.term = 'name' GROUP BY ALL)
-        SELECT l.doc_id AS l_doc, CAST(l.start_pos AS BIGINT) AS l_start, r.doc_id AS r_doc, CAST(r.start_pos AS BIGINT) AS r_start, l.content FROM c l JOIN c r ON l.content = r.content""",
+    f"""{_CONTENTS} SELECT l.doc_id AS l_doc, CAST(l.start_pos AS BIGINT) AS l_start, r.doc_id AS r_doc, CAST(r.start_pos AS BIGINT) AS r_start, l.content FROM c l JOIN c r ON l.content = r.content""",
+)
+register(
+    "rel_same_content_classes", over("catalog", lambda x: content_classes(x.element("name"), x.element("name"), x.words)),
+    f"""{_CONTENTS}, s AS (SELECT content, count(*) AS n, min(doc_id) AS d FROM c GROUP BY content)
+        SELECT s.content, n AS l_count, n AS r_count, d AS l_doc, CAST(c.start_pos AS BIGINT) AS l_start, d AS r_doc, CAST(c.start_pos AS BIGINT) AS r_start FROM s JOIN c ON c.doc_id = s.d AND c.content = s.content""",
 )
-_PHRASE = "FROM t a JOIN t b ON a.doc_id = b.doc_id AND b.pos = a.pos + 1 AND a.term = 'of' AND b.term = 'the'"
 register(
     "q5_phrase", over("prose", lambda x: phrase([x.word("of"), x.word("the")])),
-    f"{_PROSE} SELECT a.doc_id, CAST(a.pos AS BIGINT) AS pos, CAST(b.pos AS BIGINT) AS end_pos, CAST(a.depth AS INT) AS depth {_PHRASE} WHERE a.depth = b.depth",
+    f"""{_PROSE}{sql.sides("of", "the", "w")} SELECT o.doc_id, CAST(o.a AS BIGINT) AS pos, CAST(i.a AS BIGINT) AS end_pos, CAST(o.depth AS INT) AS depth
+        FROM o JOIN i ON o.doc_id = i.doc_id AND o.a + 1 = i.a WHERE o.depth = i.depth""",
 )
 register(
     "q5_exact_phrase", over("catalog", lambda x: exact_phrase(x.element("name"), [x.word("small"), x.word("widget")])),
-    f"""{sql.CORPUS["catalog"]} {sql.ELEMENTS} WHERE term = 'name' AND EXISTS (SELECT 1 FROM t a JOIN t b ON a.doc_id = b.doc_id WHERE a.doc_id = e.doc_id AND a.pos = e.start_pos + 1
-        AND b.pos = a.pos + 1 AND e.end_pos = b.pos + 1 AND a.term = 'small' AND b.term = 'widget')""",
+    f"""{sql.CORPUS["catalog"]}{sql.sides("small", "widget", "w")}, p AS MATERIALIZED (SELECT o.doc_id, o.a AS a, i.a AS b FROM o JOIN i ON o.doc_id = i.doc_id AND o.a + 1 = i.a)
+        SELECT e.term, e.doc_id, CAST(e.start_pos AS BIGINT) AS start_pos, CAST(e.end_pos AS BIGINT) AS end_pos, CAST(e.depth AS INT) AS depth
+        FROM e JOIN p ON p.doc_id = e.doc_id AND p.a = e.start_pos + 1 AND p.b = e.end_pos - 1 WHERE e.term = 'name'""",
 )
 
 
@@ -171,7 +177,7 @@ def _translated(relation: Relation, outer: str, inner: str, outer_kind: str = "e
 for _n, _r, _o, _k, _t in (("inside", INSIDE, "sent", "e", "inside"), ("child", CHILD, "sent", "e", "child"), ("exact", EXACT, "sent", "e", "exact"), ("near", near(2), "of", "w", "i.a - o.a BETWEEN 1 AND 2")):
     register(
         f"sql_{_n}", _translated(_r, _o, "the", _k),
-        f"{_PROSE} SELECT o.doc_id, CAST(o.a AS BIGINT) AS o_start, CAST(o.b AS BIGINT) AS o_end, CAST(i.a AS BIGINT) AS i_pos FROM {sql.side(_k, _o)} o JOIN {sql.side('w', 'the')} i ON o.doc_id = i.doc_id AND {sql.TESTS.get(_t, _t)}",
+        f"{_PROSE}{sql.sides(_o, 'the', _k)} SELECT o.doc_id, CAST(o.a AS BIGINT) AS o_start, CAST(o.b AS BIGINT) AS o_end, CAST(i.a AS BIGINT) AS i_pos FROM o JOIN i ON o.doc_id = i.doc_id WHERE {sql.TESTS.get(_t, _t)}",
     )
 
 
@@ -183,11 +189,17 @@ for _a, _f in ALGORITHMS.items():
 register("join_multi_merge_cursor", over("prose", lambda x: multi_merge(x.element("sent"), x.word("thing"), mode="cursor")), _WS3)
 register("join_multi_merge_words_outer", over("prose", lambda x: multi_merge(x.element("sent"), x.word("thing"), mode="cursor", side="words")), _WS3)
 register("join_multi_merge_shorter", over("prose", lambda x: multi_merge(x.element("sent"), x.word("thing"), mode="cursor", side="shorter")), _WS3)
+for _s in ("elements", "words"):
+    for _i in ("cover", "two_col"):
+        register(f"join_seek_loop_{_s}_{_i}", over("prose", lambda x, s=_s, i=_i: seek_loop(x.element("sent"), x.word("thing"), index=i, side=s)), _WS3)
+register("join_seek_loop_nested", over("sections", lambda x: seek_loop(x.element("section"), x.word("thing"), side="words")), sql.pairs("sections", "section", "thing", "inside"))
+register("join_seek_loop_elements", over("sections", lambda x: seek_loop(x.element("section"), x.element("para"), CHILD)), sql.pairs("sections", "section", "para", "child", "e", "e"))
+register("join_multi_merge_words_outer_vector", over("prose", lambda x: multi_merge(x.element("sent"), x.word("thing"), side="words")), _WS3)
 register("join_brute", over("prose", lambda x: brute(x.element("headline"), x.word("idiot"))), sql.pairs("prose", "headline", "idiot", "inside"))
 register("join_list_engine", over("prose", lambda x: engines.ListEngine(layouts.layout_packed(x)).merge("sent", "thing")), _WS3)
 register("join_native_cover", over("prose", lambda x: engines.native_cover(x.elements, x.words, "sent", "thing")), _WS3)
 register("join_native_two_col", over("prose", lambda x: engines.native_two_col(layouts.layout_two_col(x.element("sent")), layouts.layout_two_col(x.word("thing")), "sent", "thing")), _WS3)
-register("join_chosen", over("prose", lambda x: engines.contains(layouts.index_stats(x), x.elements, x.words, "sent", "thing", layers=1)), _WS3)
+register("join_chosen", over("prose", lambda x: engines.contains(layouts.index_stats(x), x.elements, x.words, "sent", "thing", layers=1)), _WS3)  # statistics made on the spot
 
 
 def _coupled(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -202,8 +214,7 @@ register("measure_boundary_rows", lambda s, d: engines.coupled(engines.ListEngin
 
 
 def _run_simple(w, spark: SparkSession, sf_dir: str) -> DataFrame:
-    x = corpus(spark, sf_dir, w.corpus)
-    return layered_asof(x.element(w.element), x.word(w.word), layers=1)
+    return contains(spark, sf_dir, w)
 
 
 for _n, _wl in SIMPLE.items():
@@ -212,15 +223,15 @@ for _n, _wl in SIMPLE.items():
 
 def _wd4(spark: SparkSession, sf_dir: str) -> DataFrame:
     x = corpus(spark, sf_dir, "prose")
-    return layered_asof(x.element("sent"), x.word(rarest_word(x) or ""), layers=1)
+    return engines.contains(statistics(spark, sf_dir, "prose"), x.elements, x.words, "sent", rarest_word(x) or "", layers=1)
 
 
 register(
     "wd4", _wd4,
-    f"""{_PROSE}, rare AS (SELECT min(r.term) AS w FROM (SELECT term, any_value(doc_id) AS doc_id, any_value(pos) AS pos FROM t WHERE regexp_full_match(term, '[a-z]{{5,9}}') GROUP BY term HAVING count(*) = 1) r
-        JOIN e ON e.doc_id = r.doc_id AND e.term = 'sent' AND r.pos > e.start_pos AND r.pos < e.end_pos)
-        SELECT o.doc_id, o.term AS outer_term, CAST(o.start_pos AS BIGINT) AS o_start, CAST(o.end_pos AS BIGINT) AS o_end, CAST(o.depth AS INT) AS o_depth, i.term AS inner_term, CAST(i.pos AS BIGINT) AS i_pos,
-        CAST(i.pos AS BIGINT) AS i_end, CAST(i.depth AS INT) AS i_depth FROM e o JOIN t i ON o.doc_id = i.doc_id AND o.term = 'sent' AND i.pos > o.start_pos AND i.pos < o.end_pos JOIN rare ON i.term = rare.w""",
+    f"""{_PROSE}, once AS MATERIALIZED (SELECT term, min(doc_id) AS doc_id, min(pos) AS a, min(depth) AS depth FROM t WHERE regexp_full_match(term, '[a-z]{{5,9}}') GROUP BY term HAVING count(*) = 1),
+        o AS MATERIALIZED {sql.side("e", "sent")}, held AS MATERIALIZED (SELECT once.term FROM once JOIN o ON once.doc_id = o.doc_id WHERE once.a > o.a AND once.a < o.b),
+        i AS MATERIALIZED (SELECT doc_id, term, a, a AS b, depth FROM once WHERE term = (SELECT min(term) FROM held))
+        {sql.JOINED} WHERE {sql.TESTS["inside"]}""",
 )
 
 
@@ -231,17 +242,30 @@ for _n in ("ws3", "wd3", "wg2", "wg3", "wg6"):
     _wl = SIMPLE[_n]
     register(
         f"measure_doc_pairs_{_n}", over(_wl.corpus, lambda x, w=_wl: counters.doc_pairs(x.element(w.element), x.word(w.word))),
-        f"{sql.CORPUS[_wl.corpus]} {_NPAIRS.format(o=sql.side('e', _wl.element), i=sql.side('w', _wl.word))}",
+        f"{sql.CORPUS[_wl.corpus]}{sql.sides(_wl.element, _wl.word)} {_NPAIRS.format(o='o', i='i')}",
     )
-_TESTS_SQL = f"""{_PROSE} SELECT CAST(sum(n) AS BIGINT) AS merge_tests FROM (SELECT count(*) FILTER (i.a > o.a AND i.a < o.b) + max(CASE WHEN i.a >= o.b THEN 1 ELSE 0 END) AS n
-    FROM {sql.side("e", "sent")} o JOIN {sql.side("w", "thing")} i ON o.doc_id = i.doc_id GROUP BY o.doc_id, o.a, o.b)"""
+_WS3_LISTS = f"{_PROSE}{sql.sides('sent', 'thing')}"
+#: Matches and, once for each outer row that has a later inner row in its document, the test that ends its scan.
+_WORK = """, mt AS MATERIALIZED (SELECT o.doc_id, o.a, count(*) FILTER (i.a > o.a AND i.a < o.b) AS n, max(CASE WHEN i.a >= o.b THEN 1 ELSE 0 END) AS stop,
+    count(*) FILTER (i.a <= o.a) AS low FROM o JOIN i ON o.doc_id = i.doc_id GROUP BY o.doc_id, o.a, o.b)"""
+_TESTS_SQL = f"{_WS3_LISTS}{_WORK} SELECT CAST(coalesce(sum(n + stop), 0) AS BIGINT) AS merge_tests FROM mt"
 for _mode in ("vector", "cursor"):
     register(f"measure_merge_tests_{_mode}", over("prose", lambda x, m=_mode: merge_counters(x.element("sent"), x.word("thing"), mode=m).agg(F.sum("merge_tests").alias("merge_tests"))), _TESTS_SQL)
 register("measure_merge_tests_closed", over("prose", lambda x: counters.merge_tests_closed(x.element("sent"), x.word("thing"))), _TESTS_SQL)
-register("measure_merge_work", over("prose", lambda x: counters.merge_work(x.element("sent"), x.word("thing"))))
+# One bucket: all documents in one list, so that a twin can rank rows of it.
+register(
+    "measure_merge_work", over("prose", lambda x: counters.merge_work(x.element("sent"), x.word("thing"), buckets=1).select("n_outer", "n_inner", "result_rows", "merge_tests", "seek_tests", "avg_record_seek", "avg_scan")),
+    f"""{_WS3_LISTS}{_WORK}, pt AS (SELECT doc_id, a, 0 AS k FROM i UNION ALL SELECT doc_id, a, 1 FROM o),
+        pl AS (SELECT doc_id, a, k, sum(1 - k) OVER (ORDER BY doc_id, a, k) AS low FROM pt),
+        sk AS (SELECT low, lag(low, 1, 0) OVER (ORDER BY doc_id, a) AS before FROM pl WHERE k = 1),
+        z AS (SELECT (SELECT count(*) FROM o) AS n_outer, (SELECT count(*) FROM i) AS n_inner, (SELECT coalesce(sum(n), 0) FROM mt) AS result_rows, (SELECT coalesce(sum(n + stop), 0) FROM mt) AS merge_tests,
+            (SELECT coalesce(sum(low - before), 0) FROM sk) AS seek_tests)
+        SELECT CAST(n_outer AS BIGINT) AS n_outer, CAST(n_inner AS BIGINT) AS n_inner, CAST(result_rows AS BIGINT) AS result_rows, CAST(merge_tests AS BIGINT) AS merge_tests, CAST(seek_tests AS BIGINT) AS seek_tests,
+            round(CAST(seek_tests AS DOUBLE) / n_outer, 6) AS avg_record_seek, round(CAST(result_rows + n_outer AS DOUBLE) / n_outer, 6) AS avg_scan FROM z""",
+)
 register(
     "measure_term_counts", over("prose", lambda x: counters.term_counts(x.element("sent"), x.word("thing"), layered_asof(x.element("sent"), x.word("thing"), layers=1))),
-    f"{_PROSE} SELECT (SELECT count(*) FROM e WHERE term = 'sent') AS n_outer, (SELECT count(*) FROM t WHERE term = 'thing') AS n_inner, (SELECT count(*) FROM {sql.side('e', 'sent')} o JOIN {sql.side('w', 'thing')} i ON o.doc_id = i.doc_id AND {sql.TESTS['inside']}) AS result_rows",
+    f"{_WS3_LISTS} SELECT (SELECT count(*) FROM o) AS n_outer, (SELECT count(*) FROM i) AS n_inner, (SELECT count(*) FROM o JOIN i ON o.doc_id = i.doc_id WHERE {sql.TESTS['inside']}) AS result_rows",
 )
 register(
     "measure_selectivity_class", over("prose", lambda x: counters.selectivity_class(layouts.index_stats(x))),
@@ -259,22 +283,50 @@ def _formulas(spark: SparkSession, _: str) -> DataFrame:
 register("measure_formulas", _formulas, "SELECT 32.0::DOUBLE AS worst_seek, 16.0::DOUBLE AS mean_seek, round(21.0::DOUBLE / 809 * 36, 6) AS bindout_ms")
 
 
+#: The three classes of query whose cache use the reference studies: a large answer, a tiny inner list, an outer row for each document.
+CACHE_STUDY = {"large_result": "wd3", "tiny_inner": "wd1", "one_outer_each": "wg1"}
+
+
 def _caches(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Cache model of the merge and of seeking on one document's lists, a bounded sample by design."""
-    x = corpus(spark, sf_dir, "prose")
-    doc = x.element("sent").groupBy("doc_id").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "doc_id").first()["doc_id"]
-    outer = sorted((r["start_pos"], r["end_pos"]) for r in x.element("sent").where(F.col("doc_id") == doc).collect())
-    inner = sorted(r["pos"] for r in x.words.where(F.col("doc_id") == doc).collect())
-    rows = [(name, *counters.cache_model(trace(outer, inner)).values()) for name, trace in (("merge", counters.merge_trace), ("seek", counters.seek_trace))]
-    return spark.createDataFrame(rows, "algorithm string, l1_accesses long, l1_misses long, l2_accesses long, l2_misses long")
+    """Cache model of the merge and of seeking, over the whole lists of the three queries."""
+    parts = []
+    for name, workload in CACHE_STUDY.items():
+        w = SIMPLE[workload]
+        x = corpus(spark, sf_dir, w.corpus)
+        parts.append(counters.cache_counts(x.element(w.element), x.word(w.word)).select(F.lit(name).alias("query"), "*"))
+    return parts[0].union(parts[1]).union(parts[2])
 
 
 register("measure_cache_model", _caches)
 
 
+def _seeks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sizes, tests, seek and scan lengths of every workload, the shorter list outside for the index."""
+    parts = []
+    for name, w in SIMPLE.items():
+        x, known = corpus(spark, sf_dir, w.corpus), {(r["kind"], r["term"]): r["postings"] for r in statistics(spark, sf_dir, w.corpus).where(F.col("term").isin(w.element, w.word)).collect()}
+        words_outer = known.get(("word", w.word), 0) < known.get(("element", w.element), 0)
+        work = counters.merge_work(x.element(w.element), x.word(w.word), words_outer=words_outer)
+        parts.append(work.select(F.lit(name).alias("query"), F.lit("words" if words_outer else "elements").alias("index_outer"), "*"))
+    return reduce(DataFrame.union, parts)
+
+
+register("measure_index_seek", _seeks)
+register(
+    "measure_work_by_query", lambda s, d: _seeks(s, d).select("query", "n_outer", "n_inner", "result_rows", "merge_tests"),
+    " UNION ALL ".join(
+        f"""SELECT '{n}' AS query, * FROM ({sql.CORPUS[w.corpus]}{sql.sides(w.element, w.word)}, pt AS (SELECT doc_id, a AS x, 1 AS turn, 1 AS w, 0 AS o, 0 AS c FROM i UNION ALL SELECT doc_id, a, 2, 0, 1, 0 FROM o UNION ALL SELECT doc_id, b, 0, 0, 0, 1 FROM o),
+        pl AS (SELECT doc_id, turn, sum(w) OVER (PARTITION BY doc_id ORDER BY x, turn ROWS UNBOUNDED PRECEDING) AS seen, sum(w) OVER (PARTITION BY doc_id) AS total FROM pt)
+        SELECT (SELECT count(*) FROM o) AS n_outer, (SELECT count(*) FROM i) AS n_inner, CAST(coalesce(sum(CASE turn WHEN 0 THEN seen WHEN 2 THEN -seen END), 0) AS BIGINT) AS result_rows,
+            CAST(coalesce(sum(CASE turn WHEN 0 THEN seen + CASE WHEN total > seen THEN 1 ELSE 0 END WHEN 2 THEN -seen END), 0) AS BIGINT) AS merge_tests FROM pl)"""
+        for n, w in SIMPLE.items()
+    ),
+)
+
+
 def _plans(spark: SparkSession, sf_dir: str) -> DataFrame:
     x = corpus(spark, sf_dir, "prose")
-    rows = [(n, ",".join(counters.plan_shape(f(x.element("sent"), x.word("thing"))))) for n, f in ALGORITHMS.items() if n != "seek_loop"]
+    rows = [(n, ",".join(counters.plan_shape(f(x.element("sent"), x.word("thing"))))) for n, f in ALGORITHMS.items()]
     return spark.createDataFrame(rows, "algorithm string, nodes string")
 
 
@@ -284,7 +336,7 @@ register("measure_plan_shape", _plans)
 def _sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Bytes of the documents, of their packed lists and of their posting tables, in this engine's formats."""
     x = corpus(spark, sf_dir, "prose")
-    base = f"{shared_dir(spark)}/spanjoin/sizes"
+    base = scratch(spark, "sizes")
     layouts.layout_packed(x).write.mode("overwrite").parquet(f"{base}/packed")
     for name, rows in (("elements", x.elements), ("words", x.words)):
         layouts.layout_cover(rows, f"{base}/{name}")
@@ -313,53 +365,69 @@ register("measure_times", _times)
 _LAST = "doc_id, term, CAST(start_pos AS BIGINT) AS start_pos, CAST(end_pos AS BIGINT) AS end_pos, CAST(depth AS INT) AS depth"
 
 
-def path(name: str, c: str, text: str, oracle: str | None, **options) -> None:
-    register(name, over(c, lambda x: path_query(x, text, **options)), f"{sql.CORPUS[c]} {oracle}" if oracle else None)
+def path(name: str, c: str, text: str, oracle: str, **options) -> None:
+    register(name, over(c, lambda x: path_query(x, text, **options)), f"{sql.CORPUS[c]}{'' if oracle.startswith(',') else ' '}{oracle}")
 
 
 _META = sql.CORPUS["prose_meta"]
-_SRC3 = """x.doc_id IN (SELECT d.doc_id FROM e d JOIN e s ON d.doc_id = s.doc_id AND d.term = 'document' AND s.term = 'source' AND s.depth = 1 JOIN t w ON w.doc_id = s.doc_id AND w.pos = s.start_pos + 1
-    AND s.end_pos = w.pos + 1 AND w.term = 'src3')"""
-path("q1_root_predicate", "prose_meta", "/document[source='src3']//sent", f"SELECT {_LAST} FROM e x WHERE term = 'sent' AND {_SRC3}")
-_HOLDS = "(SELECT o.doc_id, o.start_pos FROM e o JOIN t i ON o.doc_id = i.doc_id AND o.term = 'sent' AND i.term = '{w}' AND i.pos > o.start_pos AND i.pos < o.end_pos)"
-path(
-    "q2_boolean_near", "prose_meta", "/document[.//sent/('of' NOT 'the') AND near('of', 'the') <= 5]".replace(".//", "//"),
-    f"""SELECT {_LAST} FROM e x WHERE term = 'document'
-        AND doc_id IN (SELECT s.doc_id FROM e s WHERE s.term = 'sent' AND (s.doc_id, s.start_pos) IN {_HOLDS.format(w="of")} AND (s.doc_id, s.start_pos) NOT IN {_HOLDS.format(w="the")})
-        AND doc_id IN (SELECT a.doc_id FROM t a JOIN t b ON a.doc_id = b.doc_id AND a.term = 'of' AND b.term = 'the' AND abs(a.pos - b.pos) <= 5)""",
+_SRC3 = "x.doc_id IN (SELECT o.doc_id FROM o JOIN i ON o.doc_id = i.doc_id AND o.a + 1 = i.a AND o.b - 1 = i.a WHERE o.depth = 1)"
+path("q1_root_predicate", "prose_meta", "/document[source='src3']//sent", f"{sql.sides('source', 'src3')} SELECT {_LAST} FROM e x WHERE term = 'sent' AND {_SRC3}")
+def _holding(name: str, element: str, word: str) -> str:
+    """Steps: the elements of a name that hold a word, by document and start."""
+    return f"""{name}_w AS MATERIALIZED {sql.side("w", word)}, {name}_e AS MATERIALIZED {sql.side("e", element)},
+        {name} AS MATERIALIZED (SELECT DISTINCT o.doc_id, o.a FROM {name}_e o JOIN {name}_w i ON o.doc_id = i.doc_id WHERE i.a > o.a AND i.a < o.b)"""
+
+
+register(
+    "q2_boolean_near", over("prose_meta", lambda x: path_query(x, "/document[//sent/('of' NOT 'the') AND near('of', 'the') <= 5]")),
+    f"""{_META}, {_holding("ho", "sent", "of")}, {_holding("ht", "sent", "the")},
+        close AS MATERIALIZED (SELECT DISTINCT a.doc_id FROM ho_w a JOIN ht_w b ON a.doc_id = b.doc_id WHERE abs(a.a - b.a) <= 5)
+        SELECT {_LAST} FROM e WHERE term = 'document' AND doc_id IN (SELECT doc_id FROM (SELECT * FROM ho EXCEPT SELECT * FROM ht)) AND doc_id IN (SELECT doc_id FROM close)""",
 )
 path("q2_not", "prose", "/document['of' AND NOT 'the']", f"SELECT {_LAST} FROM e x WHERE term = 'document' AND doc_id IN (SELECT doc_id FROM t WHERE term = 'of') AND doc_id NOT IN (SELECT doc_id FROM t WHERE term = 'the')")
-path("q2b_or", "prose", "//para['idiot' OR ('heed' AND 'thing')]", f"""SELECT {_LAST} FROM e x WHERE term = 'para' AND (EXISTS (SELECT 1 FROM t WHERE t.doc_id = x.doc_id AND t.term = 'idiot' AND t.pos > x.start_pos AND t.pos < x.end_pos)
-    OR (EXISTS (SELECT 1 FROM t WHERE t.doc_id = x.doc_id AND t.term = 'heed' AND t.pos > x.start_pos AND t.pos < x.end_pos) AND EXISTS (SELECT 1 FROM t WHERE t.doc_id = x.doc_id AND t.term = 'thing' AND t.pos > x.start_pos AND t.pos < x.end_pos)))""")
+register(
+    "q2b_or", over("prose", lambda x: path_query(x, "//para['idiot' OR ('heed' AND 'thing')]")),
+    f"""{_PROSE}, {_holding("hi", "para", "idiot")}, {_holding("hh", "para", "heed")}, {_holding("ht", "para", "thing")},
+        k AS MATERIALIZED (SELECT * FROM hi UNION SELECT * FROM (SELECT * FROM hh INTERSECT SELECT * FROM ht))
+        SELECT e.doc_id, e.term, CAST(e.start_pos AS BIGINT) AS start_pos, CAST(e.end_pos AS BIGINT) AS end_pos, CAST(e.depth AS INT) AS depth FROM e JOIN k ON e.doc_id = k.doc_id AND e.start_pos = k.a""",
+)
 path("q2b_not_path", "sections", "/document[NOT section]", f"SELECT {_LAST} FROM e x WHERE term = 'document' AND doc_id NOT IN (SELECT doc_id FROM e WHERE term = 'section')")
+#: Elements of one name with the number of sections around them, by a running count of open sections.
+_UNDER = """, pt AS (SELECT doc_id, start_pos AS x, CASE WHEN term = 'section' THEN 1 ELSE 0 END AS step, term, start_pos, end_pos, depth, 1 AS o FROM e
+        UNION ALL SELECT doc_id, end_pos, -1, NULL, NULL, NULL, NULL, 0 FROM e WHERE term = 'section'),
+    un AS MATERIALIZED (SELECT doc_id, term, start_pos, end_pos, depth, o, sum(step) OVER (PARTITION BY doc_id ORDER BY x ROWS UNBOUNDED PRECEDING) AS n FROM pt)"""
 for _n, _rep, _low, _high in (("star", "*", 0, 9), ("plus", "+", 1, 9), ("opt", "?", 0, 1)):
-    path(
-        f"q3_regular_{_n}", "sections", f"document/section{_rep}/para",
-        f"""SELECT {_LAST} FROM e x WHERE term = 'para' AND (SELECT count(*) FROM e s WHERE s.doc_id = x.doc_id AND s.term = 'section' AND s.start_pos < x.start_pos AND s.end_pos > x.end_pos) = x.depth - 1
-            AND x.depth - 1 BETWEEN {_low} AND {_high}""",
-    )
-path("q3b_two_repeats", "sections", "document/section*/para+/sent", f"SELECT {_LAST} FROM e x WHERE term = 'sent'")
+    path(f"q3_regular_{_n}", "sections", f"document/section{_rep}/para", f"{_UNDER} SELECT {_LAST} FROM un WHERE o = 1 AND term = 'para' AND n = depth - 1 AND depth - 1 BETWEEN {_low} AND {_high}")
+#: Two repeats in a row with something to refuse: paragraphs below two sections or more, one or both of them named in the path.
+path("q3b_two_repeats", "sections", "document/section+/para*/sent", f"{_UNDER} SELECT {_LAST} FROM un WHERE o = 1 AND term = 'sent' AND n >= 1")
+path("q3b_repeat_and_option", "sections", "document/section?/para+/sent", f"{_UNDER} SELECT {_LAST} FROM un WHERE o = 1 AND term = 'sent' AND n <= 1")
 path("q4_contrast", "sections", "document/section//para", f"SELECT {_LAST} FROM e x WHERE term = 'para' AND depth >= 2")
 register(
     "q3_by_iteration", over("sections", lambda x: regular_by_iteration(x, x.element("document"), "section", "para", 1)),
     f"{sql.CORPUS['sections']} SELECT {_LAST} FROM e WHERE term = 'para' AND depth >= 2",
 )
-path("q6_exact", "chat", "//turn[role='assistant']/line", f"""SELECT {_LAST} FROM e x WHERE term = 'line' AND EXISTS (SELECT 1 FROM e r JOIN t w ON r.doc_id = w.doc_id AND w.pos = r.start_pos + 1 AND r.end_pos = w.pos + 1
-    WHERE r.term = 'role' AND w.term = 'assistant' AND r.doc_id = x.doc_id AND r.end_pos + 1 = x.start_pos)""")
+path("q6_exact", "chat", "//turn[role='assistant']/line", f"""{sql.sides("role", "assistant")}, r AS MATERIALIZED (SELECT o.doc_id, o.b FROM o JOIN i ON o.doc_id = i.doc_id AND o.a + 1 = i.a AND o.b - 1 = i.a)
+    SELECT x.doc_id, term, CAST(start_pos AS BIGINT) AS start_pos, CAST(end_pos AS BIGINT) AS end_pos, CAST(depth AS INT) AS depth FROM e x JOIN r ON r.doc_id = x.doc_id AND r.b + 1 = x.start_pos WHERE term = 'line'""")
 path("q_count", "prose", "//headline", "SELECT count(*) AS n FROM e WHERE term = 'headline'", output="count")
 path("q_exists", "prose", "//nothing_like_this", "SELECT false AS found", output="exists")
-path("q_outer", "prose", "//para/sent", f"SELECT {_LAST} FROM e x WHERE term = 'para' AND EXISTS (SELECT 1 FROM e s WHERE s.doc_id = x.doc_id AND s.term = 'sent' AND s.start_pos > x.start_pos AND s.end_pos < x.end_pos)", output="outer")
+path(
+    "q_outer", "prose", "//para/sent",
+    f"""{sql.sides("para", "sent", "e", "e")} SELECT DISTINCT o.doc_id, o.term, CAST(o.a AS BIGINT) AS start_pos, CAST(o.b AS BIGINT) AS end_pos, CAST(o.depth AS INT) AS depth
+        FROM o JOIN i ON o.doc_id = i.doc_id WHERE i.a > o.a AND i.b < o.b""", output="outer",
+)
 
-_SPOKEN = f"""{sql.CORPUS["chat"]} SELECT DISTINCT {", ".join("l." + c for c in ("term", "doc_id"))}, CAST(l.start_pos AS BIGINT) AS start_pos, CAST(l.end_pos AS BIGINT) AS end_pos, CAST(l.depth AS INT) AS depth
-    FROM e g JOIN e r ON g.doc_id = r.doc_id AND g.term = 'turn' AND r.term = 'role' AND r.start_pos > g.start_pos AND r.end_pos < g.end_pos
-    JOIN t n ON n.doc_id = r.doc_id AND n.term = 'assistant' AND n.pos = r.start_pos + 1 AND r.end_pos = n.pos + 1
-    JOIN e l ON l.doc_id = g.doc_id AND l.term = 'line' AND l.start_pos > g.start_pos AND l.end_pos < g.end_pos JOIN t w ON w.doc_id = l.doc_id AND w.term = 'the' AND w.pos > l.start_pos AND w.pos < l.end_pos"""
+_SPOKEN = f"""{sql.CORPUS["chat"]}, g AS MATERIALIZED {sql.side("e", "turn")}, {_holding("ln", "line", "the")}, nm AS MATERIALIZED {sql.side("w", "assistant")}, ro AS MATERIALIZED {sql.side("e", "role")},
+    said AS MATERIALIZED (SELECT ro.doc_id, ro.a FROM ro JOIN nm ON ro.doc_id = nm.doc_id AND ro.a + 1 = nm.a AND ro.b - 1 = nm.a),
+    gs AS MATERIALIZED (SELECT DISTINCT g.doc_id, g.a, g.b FROM g JOIN said ON g.doc_id = said.doc_id WHERE said.a > g.a AND said.a < g.b),
+    ls AS MATERIALIZED (SELECT DISTINCT ln.doc_id, ln.a FROM ln JOIN gs ON ln.doc_id = gs.doc_id WHERE ln.a > gs.a AND ln.a < gs.b)
+    SELECT e.term, e.doc_id, CAST(e.start_pos AS BIGINT) AS start_pos, CAST(e.end_pos AS BIGINT) AS end_pos, CAST(e.depth AS INT) AS depth FROM e JOIN ls ON e.doc_id = ls.doc_id AND e.start_pos = ls.a"""
 register("w_spoken_line", over("chat", lambda x: search.lines_said_by(x, "turn", "role", "assistant", "line", "the")), _SPOKEN)
 _KINDS = ("headline", "lead", "sent")
 register(
     "w_near", over("prose", lambda x: search.names_close(x, x.elements.where(F.col("term").isin(*_KINDS)), "of", "the", 2)),
-    f"""{_PROSE} SELECT s.doc_id, s.term, CAST(s.start_pos AS BIGINT) AS start_pos, CAST(s.end_pos AS BIGINT) AS end_pos, CAST(a.pos AS BIGINT) AS first_pos, CAST(b.pos AS BIGINT) AS second_pos
-        FROM e s JOIN t a ON s.doc_id = a.doc_id AND a.term = 'of' AND s.depth = 2 AND a.pos > s.start_pos JOIN t b ON b.doc_id = a.doc_id AND b.term = 'the' AND b.pos < s.end_pos AND b.pos - a.pos BETWEEN 0 AND 2""",
+    f"""{_PROSE}{sql.sides("of", "the", "w")}, s AS MATERIALIZED (SELECT * FROM e WHERE depth = 2), p AS MATERIALIZED (SELECT o.doc_id, o.a AS a, i.a AS b FROM o JOIN i ON o.doc_id = i.doc_id WHERE i.a - o.a BETWEEN 0 AND 2)
+        SELECT s.doc_id, s.term, CAST(s.start_pos AS BIGINT) AS start_pos, CAST(s.end_pos AS BIGINT) AS end_pos, CAST(p.a AS BIGINT) AS first_pos, CAST(p.b AS BIGINT) AS second_pos
+        FROM p JOIN s ON s.doc_id = p.doc_id WHERE p.a > s.start_pos AND p.b < s.end_pos""",
 )
 
 
@@ -371,19 +439,25 @@ def _cite(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 register(
     "w_cite", _cite,
-    f"""{sql.CORPUS["trade_order"]} SELECT i.doc_id, CAST(i.start_pos AS BIGINT) AS p_start, CAST(i.end_pos AS BIGINT) AS p_end, w.term AS content
-        FROM e i JOIN e r ON i.doc_id = r.doc_id AND i.term = 'item' AND r.term = 'partref' AND r.start_pos > i.start_pos AND r.end_pos < i.end_pos JOIN t w ON w.doc_id = r.doc_id AND w.pos = r.start_pos + 1
-        JOIN part ON w.term = 'p' || p_partkey WHERE lower(p_brand) = 'brand#6'""",
+    f"""{sql.CORPUS["trade_order"]}, im AS MATERIALIZED {sql.side("e", "item")}, rf AS MATERIALIZED {sql.side("e", "partref")},
+        ky AS MATERIALIZED (SELECT rf.doc_id, rf.a, t.term FROM rf JOIN t ON t.doc_id = rf.doc_id AND t.pos = rf.a + 1 JOIN part ON t.term = 'p' || p_partkey WHERE lower(p_brand) = 'brand#6')
+        SELECT im.doc_id, CAST(im.a AS BIGINT) AS p_start, CAST(im.b AS BIGINT) AS p_end, ky.term AS content FROM ky JOIN im ON im.doc_id = ky.doc_id WHERE ky.a > im.a AND ky.a < im.b""",
 )
 register(
     "w_mix1_catalog", lambda s, d: search.mixed_search(corpus(s, d, "catalog"), "name", table(s, d, "part").select(F.split("p_name", " ")[0].alias("first"), F.split("p_name", " ")[1].alias("second")).distinct(), ["first", "second"]),
     "SELECT DISTINCT split_part(p_name, ' ', 1) AS first, split_part(p_name, ' ', 2) AS second FROM part",
 )
+#: Sentence-level elements and the words that they hold, for words that a list names: a running last open element of the document.
+_PLACED = """sn AS MATERIALIZED (SELECT doc_id, start_pos, end_pos, term FROM e WHERE depth = 2{which}),
+    pw AS MATERIALIZED (SELECT doc_id, pos, term FROM t WHERE term IN (SELECT w FROM nw)),
+    mg AS (SELECT doc_id, start_pos AS x, start_pos, end_pos, NULL AS w FROM sn UNION ALL SELECT doc_id, pos, NULL, NULL, term FROM pw),
+    la AS (SELECT doc_id, x, w, last_value(start_pos IGNORE NULLS) OVER v AS s, last_value(end_pos IGNORE NULLS) OVER v AS f FROM mg WINDOW v AS (PARTITION BY doc_id ORDER BY x ROWS UNBOUNDED PRECEDING)),
+    pl AS MATERIALIZED (SELECT DISTINCT doc_id, s AS start_pos, w AS term FROM la WHERE w IS NOT NULL AND x < f)"""
 register(
     "w_mix1_prose", lambda s, d: search.mixed_search(corpus(s, d, "prose"), "sent", table(s, d, "part").select(F.split("p_name", " ")[0].alias("first"), F.split("p_name", " ")[1].alias("second")).distinct(), ["first", "second"]),
-    f"""{_PROSE}, n AS (SELECT DISTINCT split_part(p_name, ' ', 1) AS first, split_part(p_name, ' ', 2) AS second FROM part)
-        SELECT DISTINCT first, second FROM n JOIN t a ON a.term = first JOIN t b ON b.term = second AND a.doc_id = b.doc_id JOIN e s ON s.doc_id = a.doc_id AND s.term = 'sent' AND a.pos > s.start_pos AND a.pos < s.end_pos
-        AND b.pos > s.start_pos AND b.pos < s.end_pos""",
+    f"""{_PROSE}, n AS MATERIALIZED (SELECT DISTINCT split_part(p_name, ' ', 1) AS first, split_part(p_name, ' ', 2) AS second FROM part), nw AS (SELECT first AS w FROM n UNION SELECT second FROM n),
+        {_PLACED.format(which=" AND term = 'sent'")}
+        SELECT DISTINCT first, second FROM n JOIN pl a ON a.term = first JOIN pl b ON b.term = second AND a.doc_id = b.doc_id AND a.start_pos = b.start_pos""",
 )
 register(
     "w_mix2", lambda s, d: search.filter_by_table(_run_simple(SIMPLE["ws3"], s, d), table(s, d, "labels").where("quality = 1 AND toxic = 0")), _MIX2,
@@ -402,9 +476,10 @@ def _mix3(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 register(
     "w_mix3", _mix3,
-    f"""{_PROSE}, b AS (SELECT item_id, {sql.words_of("text")} AS w FROM benchmark), p AS (SELECT item_id, w[1] AS first, w[2] AS second FROM b WHERE len(w) >= 2 AND w[1] <> w[2]),
-        pl AS (SELECT DISTINCT s.doc_id, s.start_pos, t.term FROM e s JOIN t ON s.doc_id = t.doc_id AND s.depth = 2 AND t.pos > s.start_pos AND t.pos < s.end_pos WHERE t.term IN (SELECT first FROM p UNION SELECT second FROM p))
-        SELECT item_id, count(*) AS elements FROM p JOIN pl a ON a.term = first JOIN pl c ON c.term = second AND a.doc_id = c.doc_id AND a.start_pos = c.start_pos GROUP BY item_id""",
+    f"""{_PROSE}, bw AS (SELECT item_id, {sql.words_of("text")} AS w FROM benchmark), n AS MATERIALIZED (SELECT item_id, w[1] AS first, w[2] AS second FROM bw WHERE len(w) >= 2 AND w[1] <> w[2]),
+        nw AS (SELECT first AS w FROM n UNION SELECT second FROM n), {_PLACED.format(which="")},
+        d AS MATERIALIZED (SELECT DISTINCT first, second FROM n), dc AS MATERIALIZED (SELECT first, second, count(*) AS elements FROM d JOIN pl a ON a.term = first JOIN pl c ON c.term = second AND a.doc_id = c.doc_id AND a.start_pos = c.start_pos GROUP BY ALL)
+        SELECT item_id, elements FROM n JOIN dc USING (first, second)""",
 )
 register(
     "w_mix4", lambda s, d: corpus(s, d, "prose").word("thing").join(table(s, d, "embeddings"), F.col("doc_id") == F.col("vec_id")).groupBy("label").agg(F.count("*").alias("postings")),
@@ -415,4 +490,10 @@ register(
     f"""{_PROSE}, f AS (SELECT term, doc_id, count(*) AS tf FROM t WHERE term IN ('thing', 'heed', 'idiot') GROUP BY ALL), n AS (SELECT count(DISTINCT doc_id) AS d FROM t), q AS (SELECT term, count(*) AS df FROM f GROUP BY term)
         SELECT doc_id, round(sum(tf * ln(d / df)), 6) AS score FROM f JOIN q USING (term) CROSS JOIN n GROUP BY doc_id ORDER BY score DESC, doc_id LIMIT 10""",
 )
-register("q_ranked_bm25", over("prose", lambda x: search.ranked(x, ["thing", "heed", "idiot"], 10, "bm25")))
+register(
+    "q_ranked_bm25", over("prose", lambda x: search.ranked(x, ["thing", "heed", "idiot"], 10, "bm25")),
+    f"""{_PROSE}, f AS (SELECT term, doc_id, count(*) AS tf FROM t WHERE term IN ('thing', 'heed', 'idiot') GROUP BY ALL), z AS (SELECT doc_id, count(*) AS size FROM t GROUP BY doc_id), n AS (SELECT count(*) AS d, avg(size) AS mean FROM z),
+        q AS (SELECT term, count(*) AS df FROM f GROUP BY term)
+        SELECT doc_id, round(sum(ln(1 + (d - df + 0.5) / (df + 0.5)) * tf * 2.2 / (tf + 1.2 * (0.25 + 0.75 * size / mean))), 6) AS score FROM f JOIN q USING (term) JOIN z USING (doc_id) CROSS JOIN n
+        GROUP BY doc_id ORDER BY score DESC, doc_id LIMIT 10""",
+)

@@ -8,15 +8,6 @@ import pytest
 import __spark_entry__ as entry
 
 NAMES = sorted(n for n in entry.core.QUERIES)
-#: Run in the full sweep only (FULL=1): slow under load and covered by a sibling.
-SWEEP = os.environ.get("FULL") == "1"
-SAMPLE = {
-    "enc_prose_elements", "enc_prose_meta_words", "enc_sections_elements", "enc_chat_words", "enc_catalog_elements", "enc_sessions_words", "enc_trade_nation_words", "enc_trade_customer_elements",
-    "enc_words_numbering", "index_stats", "rel_exact_elem", "rel_same_content", "rel_count", "q5_exact_phrase", "sql_near", "ws2", "wd4", "wg5", "w_spoken_line", "w_near", "w_cite", "w_mix2", "w_mix3",
-    "q1_root_predicate", "q2_boolean_near", "q3_regular_star", "q_ranked_tfidf", "s_cube", "s_windows", "s_join_full", "st_sessions",
-}
-
-
 @pytest.fixture(scope="module")
 def duck(sf):
     con = duckdb.connect()
@@ -31,7 +22,7 @@ def plain(rows, columns):
     return sorted(str([clean(r[i]) for i in order]) for r in rows)
 
 
-@pytest.mark.parametrize("name", [n for n in NAMES if SWEEP or n in SAMPLE])
+@pytest.mark.parametrize("name", NAMES)
 def test_twin(spark, sf, duck, name):
     found = entry.queries()[name](spark, sf)
     rows = [tuple(r) for r in found.collect()]
@@ -44,11 +35,8 @@ def test_twin(spark, sf, duck, name):
     assert plain(rows, found.columns) == plain(cursor.fetchall(), columns)
 
 
-@pytest.mark.parametrize("name", [*(f"s_join_whole_{h}" for h in ("inner", "left", "right", "full")), "refresh_index_whole"])
-def test_whole_tables(spark, sf, duck, name):
-    test_twin(spark, sf, duck, name)
-    if name == "s_join_whole_inner":
-        assert sum(r["n"] for r in entry.queries()[name](spark, sf).collect()) == spark.read.parquet(f"{sf}/lineitem.parquet").count()
+def test_joins_are_over_whole_tables(spark, sf):
+    assert sum(r["n"] for r in entry.queries()["s_join_inner"](spark, sf).collect()) == spark.read.parquet(f"{sf}/lineitem.parquet").count()
 
 
 def test_entry(spark):
