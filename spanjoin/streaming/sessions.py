@@ -39,7 +39,7 @@ class OpenSessions(StatefulProcessor):
     def init(self, handle) -> None:
         self.handle, self.open = handle, handle.getListState("open", _OPEN)
 
-    def handleInputRows(self, key, rows, timer_values) -> Iterator[pd.DataFrame]:  # noqa: N802  Spark's name
+    def handleInputRows(self, key, rows, timerValues) -> Iterator[pd.DataFrame]:  # noqa: N802, N803  names of Spark
         spans = [(pd.Timestamp(a), pd.Timestamp(b), n) for a, b, n in self.open.get()] if self.open.exists() else []
         for frame in rows:
             spans += [(ts, ts, 1) for ts in pd.to_datetime(frame["ts"])]
@@ -52,17 +52,18 @@ class OpenSessions(StatefulProcessor):
         self.open.put([tuple(x) for x in merged])
         for _, last, _ in merged:
             self.handle.registerTimer(int((last + self.gap).timestamp() * 1000))
-        yield pd.DataFrame({"user_id": [], "start": [], "end": [], "events": []})
+        yield from ()  # sessions are given out by their timers
 
-    def handleExpiredTimer(self, key, timer_values, expired) -> Iterator[pd.DataFrame]:  # noqa: N802
-        now = pd.Timestamp(timer_values.getCurrentWatermarkInMs(), unit="ms")
+    def handleExpiredTimer(self, key, timerValues, expiredTimerInfo) -> Iterator[pd.DataFrame]:  # noqa: N802, N803
+        now = pd.Timestamp(timerValues.getCurrentWatermarkInMs(), unit="ms")
         spans = [(pd.Timestamp(a), pd.Timestamp(b), n) for a, b, n in self.open.get()]
         ended, kept = ([x for x in spans if (x[1] + self.gap <= now) == over] for over in (True, False))
         if kept:
             self.open.put(kept)
         else:
             self.open.clear()
-        yield pd.DataFrame([(key[0], a, b + self.gap, n) for a, b, n in ended], columns=["user_id", "start", "end", "events"])
+        if ended:
+            yield pd.DataFrame([(key[0], a, b + self.gap, n) for a, b, n in ended], columns=["user_id", "start", "end", "events"])
 
     def close(self) -> None:
         pass
