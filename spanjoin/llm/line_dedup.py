@@ -330,8 +330,9 @@ def line_classes(docs: DataFrame) -> DataFrame:
     classes = components(links, rows=links.count()).join(texts.select("id", "key", "rest"), F.col("node") == F.col("id")).select("key", "rest", "component")
     firsts = lines.groupBy("key", "rest").agg(F.min(place).alias("first"), F.count("*").alias("n"))
     named = written(firsts.join(classes, ["key", "rest"], "left"), "first-lines")
-    heads = named.where("component IS NOT NULL").groupBy("component").agg(F.min("first").alias("head"))
-    keeper = written(named.join(heads, "component", "left").select("key", "rest", F.coalesce("head", "first").alias("head"), "n"), "line-heads")
+    linked, alone = named.where("component IS NOT NULL"), named.where("component IS NULL").select("key", "rest", F.col("first").alias("head"), "n")
+    heads = linked.groupBy("component").agg(F.min("first").alias("head"))
+    keeper = written(linked.join(heads, "component").select("key", "rest", "head", "n").union(alone), "line-heads")
     return join_counted(lines, keeper, ["key", "rest"], "n").select(
         "doc_id", "version", "line_no", F.col("head.doc_id").alias("class_doc"), F.col("head.line_no").alias("class_line"), (F.col("head") == place).alias("kept")
     )
