@@ -275,7 +275,7 @@ def stored(index: Index) -> Index:
     words = index.words.select("term", "doc_id", F.col("pos").alias("start_pos"), F.lit(None).cast("long").alias("end_pos"), "depth")
     both = index.flat if index.flat is not None else index.elements.select("term", "doc_id", "start_pos", "end_pos", "depth").unionByName(words)
     table = written(both, "index")
-    return Index(table.where("end_pos IS NOT NULL"), table.where("end_pos IS NULL").select("term", "doc_id", F.col("start_pos").alias("pos"), "depth"))
+    return Index(table.where("end_pos IS NOT NULL"), table.where("end_pos IS NULL").select("term", "doc_id", F.col("start_pos").alias("pos"), "depth"), table)
 
 
 def count_words_only(index: Index) -> Index:

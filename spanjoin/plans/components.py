@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from spanjoin.plans.durable import written
+from spanjoin.plans.durable import drop, written
 
 #: Neighbours above which a node's edges are spread over several keys, and the most nodes that are.
 HUB_EDGES, MAX_HUBS = 4096, 100_000
@@ -58,7 +58,8 @@ def components(edges: DataFrame, max_rounds: int = 60, rows: int | None = None)
         if seen == before or not seen[0]:
             break
         before = seen
-        current = written(_small_star(_large_star(current, seen[0]), seen[0]), "edges", rows=seen[0])
+        last, current = current, written(_small_star(_large_star(current, seen[0]), seen[0]), "edges", rows=seen[0])
+        drop(last)
     else:
         raise RuntimeError(f"components did not settle in {max_rounds} rounds")
     roots = current.select(F.col("a").alias("node"), F.col("a").alias("component")).distinct()

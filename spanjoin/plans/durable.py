@@ -10,6 +10,7 @@ from __future__ import annotations
 import atexit
 import tempfile
 import uuid
+import weakref
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -18,6 +19,7 @@ from pyspark.sql import functions as F
 FILE_ROWS = 20_000
 _ROW_BITS = 33  # monotonically_increasing_id keeps the partition above these bits
 _written: list[tuple[SparkSession, str]] = []
+_home: weakref.WeakKeyDictionary[DataFrame, str] = weakref.WeakKeyDictionary()
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -52,12 +54,41 @@ def written(df: DataFrame, label: str, *partition_by: str, rows: int | None = No
     few = df if rows is None else df.coalesce(max(1, -(-rows // FILE_ROWS)))
     writer = few.write.option("compression", "zstd")
     (writer.partitionBy(*partition_by) if partition_by else writer).parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    table = df.sparkSession.read.schema(df.schema).parquet(path)
+    _home[table] = path
+    return table
+
+
+def is_kept(table: DataFrame) -> bool:
+    """Whether the files of a table that ``written`` returned are still there."""
+    path = table.sparkSession._jvm.org.apache.hadoop.fs.Path(_home[table])
+    return path.getFileSystem(table.sparkSession.sparkContext._jsc.hadoopConfiguration()).exists(path)
+
+
+def tables() -> set[str]:
+    """Paths of the tables that are written and not yet dropped."""
+    return {path for _, path in _written}
+
+
+def drop_since(before: set[str], *keep: DataFrame) -> None:
+    """Delete the tables written since ``tables()`` gave ``before``, but for those that the result still reads."""
+    kept = {_home[t] for t in keep}
+    _delete([x for x in _written if x[1] not in before and x[1] not in kept])
+
+
+def drop(*paths_or_tables: str | DataFrame) -> None:
+    """Delete written tables that no plan will read again."""
+    gone = {_home[x] if isinstance(x, DataFrame) else x for x in paths_or_tables}
+    _delete([x for x in _written if x[1] in gone])
 
 
 def release(spark: SparkSession | None = None) -> None:
     """Delete the tables written so far (those of ``spark``, or all)."""
-    for entry in [x for x in _written if spark is None or x[0] is spark]:
+    _delete([x for x in _written if spark is None or x[0] is spark])
+
+
+def _delete(entries: list[tuple[SparkSession, str]]) -> None:
+    for entry in entries:
         _written.remove(entry)
         try:
             path = entry[0]._jvm.org.apache.hadoop.fs.Path(entry[1])

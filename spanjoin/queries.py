@@ -302,10 +302,13 @@ register("measure_cache_model", _caches)
 
 def _seeks(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Sizes, tests, seek and scan lengths of every workload, the shorter list outside for the index."""
-    parts = []
+    parts, known = [], {}
+    for c in {w.corpus for w in SIMPLE.values()}:
+        terms = [t for w in SIMPLE.values() if w.corpus == c for t in (w.element, w.word)]
+        known |= {(c, r["kind"], r["term"]): r["postings"] for r in statistics(spark, sf_dir, c).where(F.col("term").isin(terms)).collect()}
     for name, w in SIMPLE.items():
-        x, known = corpus(spark, sf_dir, w.corpus), {(r["kind"], r["term"]): r["postings"] for r in statistics(spark, sf_dir, w.corpus).where(F.col("term").isin(w.element, w.word)).collect()}
-        words_outer = known.get(("word", w.word), 0) < known.get(("element", w.element), 0)
+        x = corpus(spark, sf_dir, w.corpus)
+        words_outer = known.get((w.corpus, "word", w.word), 0) < known.get((w.corpus, "element", w.element), 0)
         work = counters.merge_work(x.element(w.element), x.word(w.word), words_outer=words_outer)
         parts.append(work.select(F.lit(name).alias("query"), F.lit("words" if words_outer else "elements").alias("index_outer"), "*"))
     return reduce(DataFrame.union, parts)

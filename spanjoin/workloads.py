@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from spanjoin.operators import engines
 from spanjoin.operators.encode import Index, encode_catalog, encode_chat, encode_events, encode_prose, encode_trade, stored
 from spanjoin.operators.layouts import index_stats
-from spanjoin.plans.durable import written
+from spanjoin.plans.durable import is_kept, written
 from spanjoin.sources.pages import encode_pages
 
 
@@ -44,7 +44,7 @@ _stored: dict[tuple[str, str, str], Index] = {}
 def corpus(spark: SparkSession, sf_dir: str, name: str) -> Index:
     """A corpus encoded from the tables of a folder; encoded and written once a session, whatever queries follow."""
     key = (spark.sparkContext.applicationId, sf_dir, name)
-    if key not in _stored:
+    if key not in _stored or not is_kept(_stored[key].flat):
         _stored[key] = stored(encoded(spark, sf_dir, name))
     return _stored[key]
 
@@ -60,7 +60,7 @@ _statistics: dict[tuple[str, str, str], DataFrame] = {}
 def statistics(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """``index_stats`` of a corpus, written once a session."""
     key = (spark.sparkContext.applicationId, sf_dir, name)
-    if key not in _statistics:
+    if key not in _statistics or not is_kept(_statistics[key]):
         _statistics[key] = written(index_stats(corpus(spark, sf_dir, name)), "statistics")
     return _statistics[key]
 
