@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from spanjoin.llm.codepoints import char_shingles, chunks, distinct, distinct_pairs, mix, slide
 from spanjoin.plans.components import components
-from spanjoin.plans.durable import written
+from spanjoin.plans.durable import drop_since, tables, written
 from spanjoin.plans.skew import join_counted
 
 WIDTH = 9
@@ -323,7 +323,7 @@ def line_classes(docs: DataFrame) -> DataFrame:
     null and empty texts give no row, an empty table an empty result; other columns are not read.  A
     very long line is hashed in pieces; what a task holds of it is its shingle set.
     """
-    place = F.struct("doc_id", "version", "line_no")
+    place, before = F.struct("doc_id", "version", "line_no"), tables()
     listed = _each_line(docs, doc_id=F.col("doc_id").cast("long"), version=F.xxhash64("text"))
     lines = written(listed.select("doc_id", "version", "line_no", _key(F.col("line")), _rest(F.col("line"))), "lines")
     links, texts = _alike(docs)
@@ -333,6 +333,7 @@ def line_classes(docs: DataFrame) -> DataFrame:
     linked, alone = named.where("component IS NOT NULL"), named.where("component IS NULL").select("key", "rest", F.col("first").alias("head"), "n")
     heads = linked.groupBy("component").agg(F.min("first").alias("head"))
     keeper = written(linked.join(heads, "component").select("key", "rest", "head", "n").union(alone), "line-heads")
+    drop_since(before, lines, keeper)
     return join_counted(lines, keeper, ["key", "rest"], "n").select(
         "doc_id", "version", "line_no", F.col("head.doc_id").alias("class_doc"), F.col("head.line_no").alias("class_line"), (F.col("head") == place).alias("kept")
     )

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from spanjoin.llm.codepoints import distinct_pairs
 from spanjoin.plans.components import components
-from spanjoin.plans.durable import written
+from spanjoin.plans.durable import drop_since, tables, written
 from spanjoin.plans.skew import join_counted
 
 SHINGLE_WORDS = 4
@@ -147,12 +147,15 @@ def simhash_classes(docs: DataFrame) -> DataFrame:
     without an id link nothing and are in the class of their print, if a row with an id has it, else
     in none (null); an empty table gives an empty result; other columns are not read.
     """
+    before = tables()
     prints = written(docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(_fingerprints, "doc_id long, fp long"), "fingerprints")
     distinct = written(prints.groupBy("fp").agg(F.min("doc_id").alias("id"), F.count("*").alias("n")), "distinct-prints")
     rows = distinct.count()
     classes = components(near_links(distinct.where("id IS NOT NULL").select("fp", "id")), rows=rows)
     named = distinct.join(classes, F.col("id") == F.col("node"), "left").select("fp", F.coalesce("component", "id").alias("component_id"), "n")
-    joined = join_counted(prints, written(named, "named-prints", rows=rows), ["fp"], "n")
+    named = written(named, "named-prints", rows=rows)
+    drop_since(before, prints, named)
+    joined = join_counted(prints, named, ["fp"], "n")
     return joined.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
@@ -161,8 +164,10 @@ def keep_first_of_class(docs: DataFrame) -> DataFrame:
 
     Rows without an id stay; columns of any name pass through.
     """
+    before = tables()
     heads = simhash_classes(docs).where("doc_id = component_id").groupBy(F.col("doc_id").alias("_head")).agg(F.count("*").alias("_rows"))
     heads = written(heads, "heads")
+    drop_since(before, heads)
     boxed = docs.select(F.struct("*").alias("_row"), F.col("doc_id").cast("long").alias("_id"))
     kept = boxed.join(heads, F.col("_id") == F.col("_head"), "left").where("_head IS NOT NULL OR _id IS NULL")
     whole = [F.col("_row").getField(c).alias(c) for c in docs.columns]
