@@ -251,3 +251,54 @@ def test_generated_corpus(spark):
     top = [r["count"] for r in x.words.groupBy("term").count().orderBy(F.desc("count")).limit(2).collect()]
     assert top[0] > 1.2 * top[1]
     assert rows(layered_asof(x.element("e0"), x.word("w0"))) == rows(brute(x.element("e0"), x.word("w0")))
+
+
+def _numbered(x, elements, words):
+    from spanjoin.workloads import listed
+
+    return listed(x, elements, words)
+
+
+@pytest.mark.parametrize("piece", [3, 7, 1 << 20])
+def test_work_of_many_queries_in_one_pass(wild, piece):
+    """The counters of the merge, also where documents are counted in pieces, a list in many queries and a list empty."""
+    elements, words = ["a", "b", "none"], ["u", "v", "nothing"]
+    queries = [(e, w) for e in range(3) for w in range(3, 6)]
+    got = {r["query"]: tuple(r)[1:] for r in counters.work_by_query(_numbered(wild, elements, words), queries, piece).collect()}
+    for n, (e, w) in enumerate(queries):
+        wanted = counters.merge_work(wild.element(elements[e]), wild.word(words[w - 3]))
+        assert got[n] == tuple(wanted.select("n_outer", "n_inner", "result_rows", "merge_tests").first()), (e, w)
+    assert any(x[2] for x in got.values())
+
+
+def test_work_needs_no_stored_corpus(spark, sf, monkeypatch, tmp_path):
+    """Workloads are counted from their lists: no corpus is written whole, and what was written is dropped."""
+    import os
+
+    from spanjoin import workloads
+    from spanjoin.plans.durable import tables
+    from spanjoin.queries import QUERIES
+
+    os.symlink(sf, tmp_path / "sf")  # a path that no query has stored
+
+    def refused(*_):
+        raise AssertionError("a whole corpus was written")
+
+    monkeypatch.setattr(workloads, "stored", refused)
+    before = tables()
+    got = QUERIES["measure_work_by_query"](spark, str(tmp_path / "sf")).collect()
+    assert len(got) == len(workloads.SIMPLE) and tables() == before
+
+
+def test_trade_rows_serve_every_fan_in(spark, sf):
+    """Rows made once give the postings of each kind of document, customers without a nation included."""
+    from spanjoin.operators.encode import encode_trade, trade_rows
+    from spanjoin.workloads import table
+
+    customer, orders, lineitem, part, nation = (table(spark, sf, t) for t in ("customer", "orders", "lineitem", "part", "nation"))
+    customer = customer.withColumn("c_nationkey", F.when(F.col("c_custkey") % 5 > 0, F.col("c_nationkey")))
+    shared = trade_rows(customer, orders, lineitem, part)
+    for fanin in ("order", "customer", "nation"):
+        a, b = (encode_trade(customer, orders, lineitem, part, nation, fanin, rows) for rows in (None, shared))
+        for x, y in ((a.elements, b.elements), (a.words, b.words)):
+            assert x.count() and counters.same_rows(x, y).isEmpty(), fanin
