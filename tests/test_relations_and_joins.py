@@ -302,3 +302,17 @@ def test_trade_rows_serve_every_fan_in(spark, sf):
         a, b = (encode_trade(customer, orders, lineitem, part, nation, fanin, rows) for rows in (None, shared))
         for x, y in ((a.elements, b.elements), (a.words, b.words)):
             assert x.count() and counters.same_rows(x, y).isEmpty(), fanin
+
+
+def test_content_members_stand_for_all_pairs(wild, monkeypatch):
+    """Joining members by class gives the pairs of the same list, also where a content is heavy."""
+    from spanjoin.operators.joins import content_members
+    from spanjoin.plans import skew
+
+    left = wild.element("a")
+    wanted = sorted(map(tuple, same_content(left, left, wild.words).collect()))
+    for least in (skew.LEAST_ROWS, 2):
+        monkeypatch.setattr(skew.join_counted, "__defaults__", (least, skew.MOST_KEYS))
+        found = [tuple(r) for r in content_members(left, wild.words).collect()]
+        assert len(found) < len(wanted) and len({r[:2] for r in found}) == len(found)
+        assert sorted((a[0], a[1], b[0], b[1], a[2]) for a in found for b in found if a[3:] == b[3:]) == wanted
