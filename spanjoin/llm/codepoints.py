@@ -20,9 +20,12 @@ WORD_CHARS = 100_000
 
 def mix(x: np.ndarray) -> np.ndarray:
     """Scramble 64-bit numbers, one to one."""
-    x = (x ^ (x >> np.uint64(30))) * _STEPS[0]
-    x = (x ^ (x >> np.uint64(27))) * _STEPS[1]
-    return x ^ (x >> np.uint64(31))
+    x = x ^ (x >> np.uint64(30))
+    x *= _STEPS[0]
+    x ^= x >> np.uint64(27)
+    x *= _STEPS[1]
+    x ^= x >> np.uint64(31)
+    return x
 
 
 def distinct(x: np.ndarray) -> np.ndarray:
@@ -42,6 +45,37 @@ def distinct_pairs(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray
     return a[first], b[first], np.diff(np.append(np.flatnonzero(first), len(a)))
 
 
+def _by_prefix(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Places of 64-bit numbers in the order of their leading bits, then as they stand, and whether each has the bits of the one before.
+
+    The place stands in the bits that are left, so one sort of plain numbers does.
+    """
+    bits = np.uint64(max(1, int(len(x)).bit_length()))
+    keys = x >> bits
+    keys <<= bits
+    keys |= np.arange(len(x), dtype=np.uint64)
+    keys.sort()
+    places = (keys & ((np.uint64(1) << bits) - np.uint64(1))).view(np.int64)
+    keys >>= bits
+    return places, keys[1:] == keys[:-1]
+
+
+def sorted_places(x: np.ndarray) -> np.ndarray:
+    """Stable argsort of 64-bit numbers whose leading bits nearly always differ where they differ."""
+    places, like = _by_prefix(x)
+    ordered = x[places]
+    return np.argsort(x, kind="stable") if (like & (ordered[1:] != ordered[:-1])).any() else places
+
+
+def with_like_prefix(x: np.ndarray) -> np.ndarray:
+    """Which numbers have the leading bits of another one: all that occur twice, hardly any else."""
+    places, like = _by_prefix(x)
+    out = np.zeros(len(x), bool)
+    out[places[1:][like]] = True
+    out[places[:-1][like]] = True
+    return out
+
+
 @functools.lru_cache(maxsize=2)
 def _powers(bits: int) -> tuple[np.ndarray, np.ndarray]:
     up, down = (np.cumprod(np.concatenate([np.ones(1, np.uint64), np.full((1 << bits) - 1, m, np.uint64)])) for m in (np.uint64(_MULTIPLIER), np.uint64(_INVERSE)))
@@ -62,12 +96,17 @@ class RangeHash:
     def __init__(self, numbers: np.ndarray):
         up, self._down = _powers(max(16, int(len(numbers)).bit_length()))
         self._sums = np.zeros(len(numbers) + 1, np.uint64)
-        np.cumsum((numbers.astype(np.uint64) + np.uint64(1)) * up[: len(numbers)], out=self._sums[1:])
+        terms = numbers.astype(np.uint64)
+        terms += np.uint64(1)
+        terms *= up[: len(numbers)]
+        np.cumsum(terms, out=self._sums[1:])
 
     def windows(self, width: int) -> np.ndarray:
         """Hashes of all ranges of ``width`` numbers, in order."""
         count = max(0, len(self._sums) - width)
-        return mix((self._sums[width:] - self._sums[:count]) * self._down[:count])
+        found = self._sums[width:] - self._sums[:count]
+        found *= self._down[:count]
+        return mix(found)
 
     def of(self, start: np.ndarray, end: np.ndarray) -> np.ndarray:
         return mix((self._sums[end] - self._sums[start]) * self._down[start])
@@ -78,6 +117,8 @@ def lowered(texts: Sequence[str]) -> tuple[np.ndarray, np.ndarray]:
     codes = np.frombuffer("\n".join([*texts, ""]).encode("utf-32-le", "surrogatepass"), "<u4")
     begin = np.concatenate([[0], np.cumsum(np.fromiter((len(t) + 1 for t in texts), np.int64, len(texts)))])
     lower, _ = _classes()
+    if not len(codes) or codes.max() < _TABLE:
+        return lower[codes], begin
     small = codes < _TABLE
     return np.where(small, lower[np.where(small, codes, 0)], codes), begin
 

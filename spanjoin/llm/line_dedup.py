@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import functools
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -10,7 +11,7 @@ import pyarrow.compute  # noqa: F401  binds pa.compute
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from spanjoin.llm.codepoints import char_shingles, chunks, distinct, distinct_pairs, mix, slide
+from spanjoin.llm.codepoints import CHUNK_CHARS, char_shingles, chunks, distinct, distinct_pairs, mix, slide, sorted_places, with_like_prefix
 from spanjoin.plans.components import components
 from spanjoin.plans.durable import drop_since, tables, written
 from spanjoin.plans.skew import join_counted
@@ -28,10 +29,21 @@ _WORD = r"[^\p{IsWhite_Space}\x1C-\x1F]"
 _BINS = BANDS * ROWS
 _EMPTY = np.uint32(0xFFFFFFFF)
 _MAP_BITS = (20, 28)
-#: Keys that a task remembers as banded, and rows of one band that it holds.
+#: Keys that a task remembers as banded, and rows of a bucket of bands that it holds before it looks for heavy ones.
 _SEEN_KEYS, _RUN_ROWS = 200_000, 2_000_000
+#: Rows of bands that a task gathers before it sends them, and the most that go as one packed row.
+_SENT_ROWS, _PACK_ROWS = 1 << 20, 256
+#: About how many rows of bands a bucket has, the fewest buckets, and the most until buckets grow with the input.
+_BUCKET_ROWS, _BUCKETS = 1 << 15, (1 << 10, 1 << 16)
 #: Bytes of text of whole tiles whose shingles are held at once.
-_TILE_CHARS = 1_000_000
+_TILE_CHARS = 200_000
+
+
+@functools.cache
+def _lenders() -> np.ndarray:
+    """For each attempt and bin, the bin that an empty one borrows from."""
+    column = np.arange(_BINS, dtype=np.uint64) * np.uint64(64)
+    return np.stack([(mix(column + np.uint64(attempt)) % np.uint64(_BINS)).astype(np.int64) for attempt in range(64)])
 
 
 def signatures(texts: list[str]) -> np.ndarray:
@@ -51,17 +63,21 @@ def signatures(texts: list[str]) -> np.ndarray:
         bins += owner[a:b][found.owner] * _BINS
         np.minimum.at(flat, bins, halves[::2] & np.uint32(0xFFFFFFFE))
     first = flat.reshape(-1, _BINS)
-    out, row, column = first.copy(), *np.nonzero(first == _EMPTY)
-    for attempt in range(1, 64):
-        if not len(row):
+    empty = first == _EMPTY
+    single = empty.sum(axis=1) >= _BINS - 1  # all bins of such a row borrow one number
+    out = np.where(single[:, None], first.min(axis=1)[:, None], first)
+    at = np.flatnonzero(empty & ~single[:, None])
+    column = at % _BINS
+    base, filled = at - column, out.reshape(-1)
+    for lender in _lenders()[1:]:
+        if not len(at):
             break
-        source = (mix(column.astype(np.uint64) * np.uint64(64) + np.uint64(attempt)) % np.uint64(_BINS)).astype(np.int64)
-        value = first[row, source]
+        value = flat[base + lender[column]]
         got = value != _EMPTY
-        out[row[got], column[got]] = value[got]
-        row, column = row[~got], column[~got]
-    if len(row):
-        out[row, column] = first.min(axis=1)[row]
+        filled[at[got]] = value[got]
+        at, base, column = at[~got], base[~got], column[~got]
+    if len(at):
+        filled[at] = first.min(axis=1)[at // _BINS]
     return out
 
 
@@ -96,8 +112,25 @@ def jaccard(a: np.ndarray, b: np.ndarray) -> float:
     return shared / (len(a) + len(b) - shared)
 
 
-def _alike_sets(a: np.ndarray, b: np.ndarray) -> bool:
-    return len(a) >= JACCARD * len(b) and len(b) >= JACCARD * len(a) and jaccard(a, b) >= JACCARD
+def shingle_numbers(texts: list[str]) -> tuple[list[np.ndarray], int]:
+    """The distinct shingles of each text as numbers from 0, equal shingles of all texts the same one, and how many there are."""
+    if max(map(len, texts)) > CHUNK_CHARS:
+        sets = shingle_sets(texts)
+        hashes, owners = np.concatenate(sets), np.repeat(np.arange(len(sets)), [len(x) for x in sets])
+    else:
+        found = [(a, char_shingles(texts[a:b], WIDTH)) for a, b in chunks(texts)]
+        hashes, owners = np.concatenate([x.hashes for _, x in found]), np.concatenate([x.owner + a for a, x in found])
+    at = sorted_places(hashes)
+    new = np.ones(len(at), bool)
+    ordered = hashes[at]
+    np.not_equal(ordered[1:], ordered[:-1], out=new[1:])
+    numbers = np.empty(len(at), np.int64)
+    numbers[at] = np.cumsum(new) - 1
+    by = owners[at]
+    keep = np.ones(len(at), bool)
+    keep[at[1:][~new[1:] & (by[1:] == by[:-1])]] = False
+    numbers, cuts = numbers[keep], np.searchsorted(owners[keep], np.arange(len(texts) + 1))
+    return [numbers[x:y] for x, y in zip(cuts, cuts[1:], strict=False)], int(new.sum())
 
 
 def _key(line: Column) -> Column:
@@ -119,19 +152,52 @@ def _each_line(docs: DataFrame, **carried: Column) -> DataFrame:
     return texts.select(*carried, F.posexplode(F.split("text", "\n", -1)).alias("line_no", "line")).where(F.col("line").rlike(_WORD))
 
 
-def _band(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Band keys of lines, once for equal lines that a task has met lately."""
-    seen: set[int] = set()
-    for batch in batches:
-        keys, at = np.unique(batch.column(0).to_numpy(), return_index=True)
-        at = at[[k not in seen for k in keys.tolist()]]
-        hashes, texts = batch.column(0).to_numpy()[at], batch.column(1).take(pa.array(at)).to_pylist()
-        if len(seen) > _SEEN_KEYS:
-            seen.clear()
-        seen.update(hashes.tolist())
-        for a, b in chunks(texts):
-            found = band_keys(signatures(texts[a:b])).view(np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array(found.ravel()), pa.array(np.repeat(hashes[a:b], BANDS))], names=["band", "key"])
+def _band(buckets: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """Band keys of lines, once for equal lines that a task has met lately, as packed rows of a bucket."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen: set[int] = set()
+        held: list[np.ndarray] = []
+        for batch in batches:
+            keys, at = np.unique(batch.column(0).to_numpy(), return_index=True)
+            at = at[[k not in seen for k in keys.tolist()]]
+            hashes, texts = batch.column(0).to_numpy()[at], batch.column(1).take(pa.array(at)).to_pylist()
+            if len(seen) > _SEEN_KEYS:
+                seen.clear()
+            seen.update(hashes.tolist())
+            for a, b in chunks(texts):
+                bands = band_keys(signatures(texts[a:b])).ravel()
+                held.append(np.column_stack([bands, np.repeat(hashes[a:b].view(np.uint64), BANDS)]))
+                if sum(map(len, held)) >= _SENT_ROWS:
+                    yield _packed(np.concatenate(held), buckets)
+                    held = []
+        if held:
+            yield _packed(np.concatenate(held), buckets)
+
+    return run
+
+
+def _packed(rows: np.ndarray, buckets: int) -> pa.RecordBatch:
+    """``bucket, rows``: pairs of band and key by the bucket of the band, at most ``_PACK_ROWS`` in a row."""
+    bucket = (rows[:, 0] % np.uint64(buckets)).astype(np.min_scalar_type(buckets - 1))
+    order = np.argsort(bucket, kind="stable")
+    bucket, rows = bucket[order], rows[order]
+    start = np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1]]))
+    inside = np.arange(len(rows)) - np.repeat(start, np.diff(start, append=len(rows)))
+    cut = np.flatnonzero(inside % _PACK_ROWS == 0)
+    ends = np.append(cut, len(rows)).astype(np.int32) * np.int32(16)
+    packs = pa.Array.from_buffers(pa.binary(), len(cut), [None, pa.py_buffer(ends), pa.py_buffer(rows)])
+    return pa.RecordBatch.from_arrays([pa.array(bucket[cut].astype(np.int64)), packs], names=["bucket", "rows"])
+
+
+def _unpacked(packs: pa.ChunkedArray) -> np.ndarray:
+    """The pairs of packed rows."""
+    found = [np.zeros(0, "<u8")]
+    for part in packs.chunks:
+        _, offsets, data = part.buffers()
+        ends = np.frombuffer(offsets, np.int32)[part.offset : part.offset + len(part) + 1]
+        found.append(np.frombuffer(data, "<u8", (ends[-1] - ends[0]) // 8, ends[0]))
+    return np.concatenate(found).reshape(-1, 2)
 
 
 def _runs(batches: Iterator[pa.RecordBatch], limit: int | None = None) -> Iterator[tuple[pa.Table, np.ndarray]]:
@@ -167,26 +233,49 @@ def _starts(parts: list[pa.RecordBatch]) -> tuple[pa.Table, np.ndarray]:
 
 
 def _groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows sorted by band in; the distinct lines of each band key that has two or more out.
+    """Packed rows sorted by bucket in; the distinct lines of each band key that has two or more out.
 
     The group is named by a hash of its members, so that the bands that two lines share name one
-    group; a band of more rows than a task holds comes in pieces and is named by its key.
+    group.  Where a bucket has more rows than a task holds, a band with a large part of them comes
+    in pieces from then on and is named by its key; the rows of the others wait for the bucket's end.
     """
-    open_band = None
-    for table, _ in _runs(batches, _RUN_ROWS):
-        bands, keys = (table.column(n).to_numpy() for n in ("band", "key"))
-        rows, last = len(bands), bands[-1]
-        bands, keys, _ = distinct_pairs(bands, keys)
-        starts = np.flatnonzero(np.concatenate([[True], bands[1:] != bands[:-1]]))
-        size = np.diff(starts, append=len(bands))
-        names = mix(np.add.reduceat(mix(keys.view(np.uint64)), starts) + size.astype(np.uint64))
-        if rows >= _RUN_ROWS and len(starts) == 1:
-            open_band = last
-        pieces = np.zeros(len(starts), bool) if open_band is None else bands[starts] == open_band
-        names = np.where(pieces, bands[starts].view(np.uint64), names)
-        many = np.repeat((size > 1) | pieces, size)
-        group, line = np.repeat(names, size)[many].view(np.int64), keys[many]
-        yield pa.RecordBatch.from_arrays([pa.array(x) for x in distinct_pairs(group, line)[:2]], names=["group", "key"])
+    none = np.zeros((0, 2), np.uint64)
+    held, of, heavy, bound = none, None, none[:, 0], _RUN_ROWS
+    limit = max(1, _RUN_ROWS // _PACK_ROWS)
+    for table, starts in _runs(batches, limit):
+        if len(held) and table.column("bucket")[0] != of:
+            yield _named(held, heavy)
+            held, bound = none, _RUN_ROWS
+        held, of = np.concatenate([held, _unpacked(table.column("rows"))]), table.column("bucket")[0]
+        if table.num_rows < limit or len(starts) > 2:
+            yield _named(held, heavy)
+            held, bound = none, _RUN_ROWS
+        elif len(held) >= bound:
+            held = np.column_stack(distinct_pairs(held[:, 0], held[:, 1])[:2])
+            bands, size = np.unique(held[:, 0], return_counts=True)
+            heavy = np.union1d(heavy, bands[size >= max(2, _RUN_ROWS // 64)])
+            apart = np.isin(held[:, 0], heavy)
+            yield _named(held[apart], heavy)
+            held = held[~apart]
+            bound = max(bound, 2 * len(held))
+    yield _named(held, heavy)
+
+
+def _named(rows: np.ndarray, heavy: np.ndarray) -> pa.RecordBatch:
+    """``group, key`` of the bands with two or more lines, and of all rows of heavy bands."""
+    repeated = with_like_prefix(rows[:, 0])
+    if len(heavy):
+        repeated |= np.isin(rows[:, 0], heavy)
+    bands, keys, _ = distinct_pairs(rows[repeated, 0], rows[repeated, 1])
+    if not len(bands):
+        return pa.RecordBatch.from_arrays([pa.array([], pa.int64())] * 2, names=["group", "key"])
+    starts = np.flatnonzero(np.concatenate([[True], bands[1:] != bands[:-1]]))
+    size = np.diff(starts, append=len(bands))
+    pieces = np.isin(bands[starts], heavy)
+    names = np.where(pieces, bands[starts], mix(np.add.reduceat(mix(keys), starts) + size.astype(np.uint64)))
+    many = np.repeat((size > 1) | pieces, size)
+    found = distinct_pairs(np.repeat(names, size)[many].view(np.int64), keys[many].view(np.int64))[:2]
+    return pa.RecordBatch.from_arrays([pa.array(x) for x in found], names=["group", "key"])
 
 
 def _tiles(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[pa.Table, np.ndarray]]:
@@ -210,16 +299,27 @@ def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """
     for table, starts in _tiles(batches):
         ids, known, texts = (table.column(n).to_pylist() for n in ("id", "known", "text"))
-        left, right, sets = [], [], shingle_sets(texts)
+        left, right, (sets, count) = [], [], shingle_numbers(texts)
+        size, marked = [len(x) for x in sets], np.zeros(count, bool)
+
+        def alike(a: int, b: int, size=size, sets=sets, marked=marked) -> bool:
+            """Whether two lines are alike; the shingles of ``b`` are marked."""
+            if size[a] < JACCARD * size[b] or size[b] < JACCARD * size[a]:
+                return False
+            shared = np.count_nonzero(marked[sets[a]])
+            return shared / (size[a] + size[b] - shared) >= JACCARD
+
         for a, b in zip(starts, starts[1:], strict=False):
             classes: list[list[int]] = []
             home: dict[int, list[int]] = {}
             for i in range(a, b):
                 joined = home.get(known[i])
-                for members in list(classes):
+                if earlier := list(classes):
+                    marked[sets[i]] = True
+                for members in earlier:
                     if members is joined:
                         continue
-                    near = next((m for m in members if _alike_sets(sets[m], sets[i])), None)
+                    near = next((m for m in members if alike(m, i)), None)
                     if near is None:
                         continue
                     left.append(ids[near])
@@ -234,6 +334,8 @@ def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                     joined = []
                     classes.append(joined)
                 joined.append(i)
+                if earlier:
+                    marked[sets[i]] = False
                 if known[i] is not None:
                     home[known[i]] = joined
         yield pa.RecordBatch.from_arrays([pa.array(left, pa.int64()), pa.array(right, pa.int64())], names=["a", "b"])
@@ -277,16 +379,17 @@ def _tile(block: Column) -> Column:
     return F.xxhash64("group", block)
 
 
-def _alike(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """Verified links ``a, b`` between distinct lines, and the lines that the ids stand for.
+def _alike(docs: DataFrame, count: int) -> tuple[DataFrame, DataFrame]:
+    """Verified links ``a, b`` between distinct lines, of ``count`` in all, and the lines that the ids stand for.
 
     A group that one task can compare is one tile.  A larger one is cut into blocks that compare
     their own lines and a few heads of the group; then only the lines that are still outside the
     group's main class are compared with all its blocks.  So a group of a million copies costs a few
     comparisons a line, and no two lines of a group are left unjoined that are alike.
     """
-    bands = _each_line(docs).select(_key(F.col("line")), "line").mapInArrow(_band, "band long, key long")
-    met = bands.repartition("band").sortWithinPartitions("band").mapInArrow(_groups, "group long, key long")
+    buckets = int(np.clip(count * BANDS // _BUCKET_ROWS, *_BUCKETS))
+    bands = _each_line(docs).select(_key(F.col("line")), "line").mapInArrow(_band(buckets), "bucket long, rows binary")
+    met = bands.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_groups, "group long, key long")
     groups = written(met.dropDuplicates(["group", "key"]), "line-groups")
     rows = groups.count()
     texts, lines = _texts_of(docs, groups.select("key").distinct())
@@ -326,7 +429,7 @@ def line_classes(docs: DataFrame) -> DataFrame:
     place, before = F.struct("doc_id", "version", "line_no"), tables()
     listed = _each_line(docs, doc_id=F.col("doc_id").cast("long"), version=F.xxhash64("text"))
     lines = written(listed.select("doc_id", "version", "line_no", _key(F.col("line")), _rest(F.col("line"))), "lines")
-    links, texts = _alike(docs)
+    links, texts = _alike(docs, lines.count())
     classes = components(links, rows=links.count()).join(texts.select("id", "key", "rest"), F.col("node") == F.col("id")).select("key", "rest", "component")
     firsts = lines.groupBy("key", "rest").agg(F.min(place).alias("first"), F.count("*").alias("n"))
     named = written(firsts.join(classes, ["key", "rest"], "left"), "first-lines")
